@@ -1,7 +1,74 @@
-"""Duplicate checks."""
+"""Duplicate checks before and after a fetch, and near copies of documents."""
 
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions import urls
+from ..functions.text import tokens
+
+c = F.col
+#: Level -> key: the URL itself, the resource on its host, the size on its host.
+LEVELS = {1: ("url_key",), 2: ("host", "resource"), 3: ("host", "n_bytes")}
+
+
+def fingerprinted(pages: DataFrame, identity: str = "hash") -> DataFrame:
+    """page_id, url_key, host, resource, n_bytes; www, m and blog of a name are one address."""
+    host = F.regexp_replace(urls.host(c("url")), r"^(www|m|blog)\.", "")
+    return pages.select(
+        "page_id", urls.url_key(c("url"), identity).alias("url_key"), host.alias("host"),
+        F.regexp_replace(urls.path(c("url")), r"(\.html|/)$", "").alias("resource"), F.length("html").cast("long").alias("n_bytes"),
+    )
+
+
+def deduplicate(candidates: DataFrame, visited: DataFrame | None, level: int = 3) -> DataFrame:
+    """Candidates that no visited page equals at any level up to `level`; of equal candidates the lowest page_id stays.
+
+    The cheapest test comes first, so later joins see less.
+    """
+    left = candidates
+    for n in range(1, level + 1):
+        keys = list(LEVELS[n])
+        if visited is not None:
+            left = left.join(visited.select(*keys).distinct(), keys, "left_anti")
+        left = left.withColumn("r", F.row_number().over(W.partitionBy(*keys).orderBy("page_id"))).where("r = 1").drop("r")
+    return left
+
+
+# What a type may weigh at most.
+MIME_RULES = [("text/html", True, 6_000), ("text/plain", True, 20_000), ("video/mpeg", False, 0)]
+
+
+def type_ok(pages: DataFrame, rules: DataFrame, declared: str = "declared", actual: str = "n_bytes") -> DataFrame:
+    """Pages of an allowed type whose declared and real size keep the type's ceiling. pages (…, mime, declared, n_bytes)."""
+    size = F.greatest(F.coalesce(c(declared), F.lit(0)), c(actual))
+    return pages.join(F.broadcast(rules), "mime").where(c("allowed") & (size <= c("max_bytes"))).drop("allowed", "max_bytes")
+
+
+def minhash_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, bands: int = 16, rows: int = 4, text: str = "text") -> DataFrame:
+    """a, b, similarity: documents whose sets of word shingles are this similar, found by MinHash bands and verified.
+
+    Exact copies are one class before bands are made, so a large group of copies costs one row. Minima of a 64-bit hash
+    under different multipliers stand for permutations.
+    """
+    base = docs.select("doc_id", tokens(c(text)).alias("ws"))
+    shingles = F.transform(F.sequence(F.lit(1), F.greatest(F.size("ws") - words + 1, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice(c("ws"), i, words), " ")))
+    sets = base.where(F.size("ws") > 0).select("doc_id", F.array_sort(F.array_distinct(shingles)).alias("s"))
+    classes = sets.groupBy("s").agg(F.min("doc_id").alias("doc_id"))
+    n = bands * rows
+    odd = [(2 * i + 1) * 0x9E3779B97F4A7C15 % (1 << 64) for i in range(n)]
+    signed = [x - (1 << 64) if x >= 1 << 63 else x for x in odd]
+
+    def least(m: int):
+        return F.array_min(F.transform("s", lambda h: F.xxhash64(h.bitwiseXOR(F.lit(m)))))
 
-def minhash_copies(docs):
-    raise NotImplementedError
+    signed_bands = F.array(*[F.struct(F.lit(i).alias("band"), F.xxhash64(*[least(m) for m in signed[i * rows : (i + 1) * rows]]).alias("key")) for i in range(bands)])
+    keyed = classes.select("doc_id", F.explode(signed_bands).alias("x")).select("doc_id", "x.band", "x.key")
+    a, b = keyed.withColumnRenamed("doc_id", "a"), keyed.withColumnRenamed("doc_id", "b")
+    pairs = a.join(b, ["band", "key"]).where("a < b").select("a", "b").distinct()
+    sa, sb = classes.select(c("doc_id").alias("a"), c("s").alias("sa")), classes.select(c("doc_id").alias("b"), c("s").alias("sb"))
+    both = pairs.join(sa, "a").join(sb, "b")
+    shared = F.size(F.array_intersect("sa", "sb"))
+    return both.select("a", "b", (shared / (F.size("sa") + F.size("sb") - shared)).alias("similarity")).where(c("similarity") >= similarity)

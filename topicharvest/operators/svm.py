@@ -103,14 +103,19 @@ def train_dual(x: DataFrame, C: float = 1.0, max_epochs: int = 200) -> Trained:
 
 
 def train_subgradient(x: DataFrame, C: float = 0.05, epochs: int = 5) -> Trained:  # noqa: N803
-    """Full-batch sub-gradient steps in joins and aggregates, w0 = 0, step 1/(lambda t) with lambda = 1/(Cn)."""
+    """Full-batch sub-gradient steps in joins and aggregates, w0 = 0, step 1/(lambda t) with lambda = 1/(Cn).
+
+    Both classes weigh the same in a step, since a topic has few positives and all its siblings' documents as negatives.
+    """
+    sizes = x.where(c("feature") == BIAS).groupBy("topic", "space").agg(F.count(F.lit(1)).alias("all"), F.count_if(c("y") == 1).alias("pos"))
+    x = x.join(F.broadcast(sizes), ["topic", "space"]).withColumn("k", c("all") / (2.0 * F.when(c("y") == 1, c("pos")).otherwise(c("all") - c("pos")))).drop("all", "pos")
     x = cut(x)
-    w = x.groupBy("topic", "space", "feature").agg((C * F.sum(c("y") * c("w"))).alias("v"))
+    w = x.groupBy("topic", "space", "feature").agg((C * F.sum(c("k") * c("y") * c("w"))).alias("v"))
     for t in range(2, epochs + 1):
         w = cut(w)
         f = x.join(w, ["topic", "space", "feature"]).groupBy("topic", "space", "doc_id").agg(F.sum(c("w") * c("v")).alias("f"))
         against = x.join(f, ["topic", "space", "doc_id"]).where(F.round(c("y") * c("f"), 9) < 1)
-        g = against.groupBy("topic", "space", "feature").agg(F.sum(c("y") * c("w")).alias("g"))
+        g = against.groupBy("topic", "space", "feature").agg(F.sum(c("k") * c("y") * c("w")).alias("g"))
         w = w.join(g, ["topic", "space", "feature"], "left").select("topic", "space", "feature", ((1 - 1 / t) * c("v") + C / t * F.coalesce("g", F.lit(0.0))).alias("v"))
     return _split(cut(w), x, epochs)
 
@@ -171,7 +176,7 @@ def decide(vectors: DataFrame, trained: Trained, docs: DataFrame, scorer: str =
 
 def _finish(sums: DataFrame) -> DataFrame:
     f = c("s") + c("b")
-    return sums.select("doc_id", "topic", "space", f.alias("f"), F.when(c("norm_w") > 0, f / c("norm_w")).otherwise(0.0).alias("confidence"), F.when(f > 0, 1).otherwise(-1).alias("res"))
+    return sums.select("doc_id", "topic", "space", f.alias("f"), F.when(c("norm_w") > 0, f / c("norm_w")).otherwise(0.0).alias("confidence"), F.when(F.round(f, 9) > 0, 1).otherwise(-1).alias("res"))
 
 
 def _by_join(vectors, trained, docs):
@@ -222,6 +227,6 @@ def _by_arrow(vectors, trained, docs):
 
 def score_training(x: DataFrame, trained: Trained) -> DataFrame:
     """Confidence of the training examples under their own model."""
-    s = x.where(c("feature") != BIAS).join(F.broadcast(trained.model.withColumnRenamed("w", "v")), ["topic", "space", "feature"], "left").groupBy("topic", "space", "doc_id", "y").agg(F.sum(c("w") * F.coalesce("v", F.lit(0.0))).alias("s"))
+    s = x.join(F.broadcast(trained.model.withColumnRenamed("w", "v")), ["topic", "space", "feature"], "left").groupBy("topic", "space", "doc_id", "y").agg(F.sum(c("w") * F.coalesce("v", F.lit(0.0))).alias("s"))
     out = s.join(F.broadcast(trained.meta), ["topic", "space"])
     return out.select("topic", "space", "doc_id", "y", ((c("s") + c("b")) / c("norm_w")).alias("confidence"))

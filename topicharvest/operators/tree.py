@@ -38,7 +38,7 @@ def classify_tree(vectors: DataFrame, trained: Trained, topics: DataFrame, docs:
         f = c("s") + c("b")
         scored = scored.select("doc_id", "node", "topic", f.alias("f"), F.when(c("norm_w") > 0, f / c("norm_w")).otherwise(0.0).alias("conf"))
         best = scored.groupBy("doc_id", "node").agg(
-            F.min(F.when(c("f") > 0, F.struct((-F.round("conf", 9)).alias("k"), "topic", "conf"))).alias("yes"), F.max("conf").alias("most"))
+            F.min(F.when(F.round("f", 9) > 0, F.struct((-F.round("conf", 9)).alias("k"), "topic", "conf"))).alias("yes"), F.max("conf").alias("most"))
         placed = cut(best.select("doc_id", F.coalesce("yes.topic", F.concat("node", F.lit(f"/{OTHERS}"))).alias("topic"), F.coalesce("yes.conf", "most").alias("confidence"), F.lit(level).alias("level"), c("yes").isNotNull().alias("ok")))
         parents = {topic for p in parents for topic in tree.get(p, []) if topic in tree}
         further = c("ok") & c("topic").isin(*parents) if parents else F.lit(False)

@@ -23,7 +23,8 @@ QUERY_TEXT = "the ouver schti onder reand"
 
 
 def rounded(df, *names):
-    return df.withColumns({n: F.round(n, 6) for n in names})
+    """Six places, and no negative zero."""
+    return df.withColumns({n: F.round(n, 6) + 0.0 for n in names})
 
 
 def training_lang(t, n: int = b.N_TRAIN):

@@ -1 +1,256 @@
-"""Queries."""
+"""Training, decisions, estimates, tree descent and combined decisions, as queries."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from ..operators import baselines, estimate, features, meta, svm, tree
+from ..operators.weights import doc_freq, idf, tfidf
+from ..session import cut
+from . import sqlbase as b
+from .analysis import postings, rounded, training_lang, training_toxic
+from .registry import query
+
+c = F.col
+SELECT, PRE, EPOCHS, COST = 200, 500, 5, 0.05
+
+
+# ---- the corpus prepared once per query
+
+
+def prepared(t, training=None):
+    """(unit vectors of all documents, training, features of each topic)."""
+    p = cut(postings(t))
+    v = cut(tfidf(p, idf(doc_freq(p), t("documents").count()), norm=True))
+    trn = cut(training_lang(t).unionByName(training_toxic(t)) if training is None else training)
+    chosen = cut(features.select_features(features.mutual_information(p, trn), SELECT, pre=PRE))
+    return v, trn, chosen
+
+
+def subgradient(t):
+    v, trn, chosen = prepared(t)
+    x = svm.examples(v, trn, chosen)
+    return v, trn, chosen, x, svm.train_subgradient(x, COST, EPOCHS)
+
+
+_TRAIN = f"""{b.UNIT}, {b.TRAIN_LANG.replace('training AS', 'train1 AS')}, {b.TRAIN_TOXIC.replace('training AS', 'train2 AS')}, training AS (SELECT * FROM train1 UNION ALL SELECT * FROM train2), {b.MI},
+sel AS (SELECT parent, topic, term FROM (SELECT *, row_number() OVER (PARTITION BY parent, topic ORDER BY round(mi, 12) DESC, term) AS rank FROM (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY parent, topic ORDER BY tf DESC, term) AS r FROM mis) WHERE r <= {PRE})) WHERE rank <= {SELECT}),
+topics AS (SELECT DISTINCT parent, topic FROM training), ex AS (SELECT *, count(*) OVER (PARTITION BY topic) / (2.0 * count(*) OVER (PARTITION BY topic, y)) AS k FROM (SELECT s.topic, t.doc_id, CASE WHEN t.topic = s.topic THEN 1 ELSE -1 END AS y FROM topics s JOIN training t USING (parent))),
+x AS (SELECT ex.topic, ex.doc_id, y, k, feature, w FROM ex JOIN uvec USING (doc_id) JOIN sel ON sel.topic = ex.topic AND term = feature UNION ALL SELECT topic, doc_id, y, k, '(bias)', 1.0 FROM ex),
+w1 AS (SELECT topic, feature, {COST} * sum(k * y * w) AS v FROM x GROUP BY ALL)"""
+for _k in range(2, EPOCHS + 1):
+    _TRAIN += f""", f{_k} AS (SELECT topic, doc_id, sum(w * v) AS f FROM x JOIN w{_k - 1} USING (topic, feature) GROUP BY ALL), g{_k} AS (SELECT topic, feature, sum(k * y * w) AS g FROM x JOIN f{_k} USING (topic, doc_id) WHERE round(y * f, 9) < 1 GROUP BY ALL),
+w{_k} AS (SELECT topic, feature, (1 - 1.0 / {_k}) * v + {COST} / {_k} * coalesce(g, 0) AS v FROM w{_k - 1} LEFT JOIN g{_k} USING (topic, feature))"""
+_TRAIN += f""", model AS (SELECT topic, feature, v AS w FROM w{EPOCHS} WHERE feature <> '(bias)'), mm AS (SELECT topic, sum(v) FILTER (feature = '(bias)') AS b, sqrt(sum(v * v) FILTER (feature <> '(bias)')) AS norm_w FROM w{EPOCHS} GROUP BY topic)"""
+_SCORES = _TRAIN + ", hits AS (SELECT doc_id, topic, sum(uvec.w * model.w) AS s FROM uvec JOIN model USING (feature) GROUP BY ALL), scores AS (SELECT d.doc_id, mm.topic, coalesce(s, 0) + b AS f, (coalesce(s, 0) + b) / norm_w AS confidence FROM documents d CROSS JOIN mm LEFT JOIN hits USING (doc_id, topic))"
+
+
+@query("svm_subgradient", f"WITH {_TRAIN} SELECT topic, feature, round(w, 6) + 0 AS w FROM model")
+def _(t):
+    return rounded(subgradient(t)[4].model.drop("space"), "w")
+
+
+def _decide(scorer):
+    def run(t):
+        v, _, _, _, trained = subgradient(t)
+        return rounded(svm.decide(v, trained, t("documents"), scorer).drop("space"), "f", "confidence")
+
+    return run
+
+
+_DECIDE = f"WITH {_SCORES} SELECT doc_id, topic, round(f, 6) + 0 AS f, round(confidence, 6) + 0 AS confidence, CASE WHEN round(f, 9) > 0 THEN 1 ELSE -1 END AS res FROM scores"
+query("decide_join", _DECIDE)(_decide("join"))
+query("decide_packed", _DECIDE)(_decide("packed"))
+query("decide_arrow", _DECIDE)(_decide("arrow"))
+
+
+@query("score_training", f"WITH {_SCORES} SELECT topic, doc_id, y, round(confidence, 6) + 0 AS confidence FROM ex JOIN scores USING (topic, doc_id)")
+def _(t):
+    """A document's features outside the topic's selection carry no weight, so training scores equal decisions."""
+    _, _, _, x, trained = subgradient(t)
+    return rounded(svm.score_training(x, trained).drop("space"), "confidence")
+
+
+_LEVEL1 = "l1 AS (SELECT doc_id, coalesce(min_by(topic, (-round(confidence, 9), topic)) FILTER (round(f, 9) > 0), 'ROOT/OTHERS') AS topic, coalesce(max(confidence) FILTER (round(f, 9) > 0), max(confidence)) AS confidence, 1 AS level FROM scores JOIN topics USING (topic) WHERE parent = 'ROOT' GROUP BY doc_id)"
+_LEVEL2 = "l2 AS (SELECT s.doc_id, coalesce(min_by(s.topic, (-round(s.confidence, 9), s.topic)) FILTER (round(f, 9) > 0), any_value(l1.topic) || '/OTHERS') AS topic, coalesce(max(s.confidence) FILTER (round(f, 9) > 0), max(s.confidence)) AS confidence, 2 AS level FROM scores s JOIN topics t ON t.topic = s.topic JOIN l1 ON l1.doc_id = s.doc_id AND l1.topic = t.parent GROUP BY s.doc_id)"
+TREE_SQL = f"{_SCORES}, {_LEVEL1}, {_LEVEL2}, assigned AS (SELECT * FROM l1 WHERE topic NOT IN (SELECT parent FROM topics) UNION ALL SELECT * FROM l2)"
+
+
+def assigned(t):
+    v, trn, _, _, trained = subgradient(t)
+    return tree.classify_tree(v, trained, trn.select("topic", "parent").distinct(), t("documents"))
+
+
+@query("tree_assign", f"WITH {TREE_SQL} SELECT doc_id, topic, round(confidence, 6) + 0 AS confidence, level FROM assigned")
+def _(t):
+    return rounded(assigned(t), "confidence")
+
+
+@query("single_topic", "SELECT * FROM (VALUES ('de', 'ROOT', 1, false), ('OTHERS', 'ROOT', 1, true)) v(topic, parent, level, is_others)")
+def _(t):
+    return tree.single_topic(t.spark, "de")
+
+
+# ---- catch-all populations
+
+_OTHER_DF = f"WITH {b.TFIDF}, dfv AS (SELECT feature, count(*) AS df FROM vec GROUP BY feature) SELECT doc_id FROM vec JOIN dfv USING (feature) GROUP BY doc_id ORDER BY round(avg(df), 6) DESC, doc_id LIMIT 50"
+
+
+@query("others_common", _OTHER_DF)
+def _(t):
+    from .analysis import tfidf as vectors
+
+    return tree.others_sample(t("documents"), "common", vectors=vectors(t))
+
+
+@query("others_siblings", f"WITH {b.TRAIN_LANG} SELECT DISTINCT doc_id FROM training WHERE topic <> 'de' ORDER BY doc_id LIMIT 50")
+def _(t):
+    return tree.others_sample(t("documents"), "siblings", training=training_lang(t).where("topic <> 'de'"))
+
+
+@query("others_arbitrary")
+def _(t):
+    return tree.others_sample(t("documents"), "arbitrary")
+
+
+# ---- solvers that SQL doesn't express; tests compare them with plain versions
+
+
+def toxic_examples(t, space="t"):
+    v, trn, chosen = prepared(t, training_toxic(t))
+    return v, trn, chosen, svm.examples(v, trn, chosen, space)
+
+
+@query("svm_dual")
+def _(t):
+    _, _, _, x = toxic_examples(t)
+    return rounded(svm.train_dual(x).meta, "b", "norm_w", "r2")
+
+
+@query("svm_primal")
+def _(t):
+    v, trn, chosen = prepared(t, training_lang(t))
+    return rounded(svm.train_primal(svm.examples(v, trn, chosen)).meta, "b", "norm_w", "r2")
+
+
+@query("xi_alpha")
+def _(t):
+    _, _, _, x = toxic_examples(t)
+    trained = svm.train_dual(x)
+    return rounded(estimate.xi_alpha(trained.duals, trained.meta), "err", "rec", "prec", "f1")
+
+
+@query("leave_one_out")
+def _(t):
+    v, trn, chosen = prepared(t, training_lang(t))
+    return rounded(estimate.leave_one_out(svm.examples(v, trn, chosen), max_epochs=30), "err", "rec", "prec")
+
+
+def spaces(t):
+    """Examples of several spaces for the toxicity of each language: terms, pairs of selected terms' windows, shapes, all together."""
+    v, trn, chosen, x = toxic_examples(t)
+    docs = t("documents")
+    pairs = features.space_pairs(docs)
+    p = pairs.select("doc_id", c("feature").alias("term"), c("w").alias("tf"))
+    chosen_pairs = features.select_features(features.mutual_information(p, trn), SELECT, pre=PRE)
+    kept = pairs.join(F.broadcast(chosen_pairs.select(c("term").alias("feature")).distinct()), "feature", "left_semi")
+    from ..operators.weights import unit
+
+    pv = cut(unit(kept))
+    sv = cut(unit(features.space_shapes(docs)))
+    xs = {"t": x, "p": svm.examples(pv, trn, chosen_pairs, "p"), "s": svm.examples(sv, trn, None, "s")}
+    terms = v.join(F.broadcast(chosen.select(c("term").alias("feature")).distinct()), "feature", "left_semi")
+    joined = features.combine(terms, pv, sv)
+    both = features.combine(chosen.select("topic", "term"), chosen_pairs.select("topic", "term"), trn.select("topic").distinct().crossJoin(F.broadcast(sv.select(c("feature").alias("term")).distinct())))
+    xs["c"] = svm.examples(joined, trn, both, "c")
+    return {"t": v, "p": pv, "s": sv, "c": joined}, xs, trn
+
+
+def voted(t):
+    """(votes on all documents in every space, estimates)."""
+    vs, xs, _ = spaces(t)
+    trained = svm.train_dual(features.combine(*xs.values()))
+    votes = None
+    for space, v in vs.items():
+        own = svm.Trained(trained.model.where(c("space") == space), trained.meta.where(c("space") == space))
+        some = svm.decide(v, own, t("documents"))
+        votes = some if votes is None else votes.unionByName(some)
+    return cut(votes), cut(estimate.xi_alpha(trained.duals, trained.meta))
+
+
+@query("best_space")
+def _(t):
+    _, est = voted(t)
+    return estimate.best_space(est)
+
+
+@query("tune_feature_count")
+def _(t):
+    v, trn, _ = prepared(t, training_toxic(t))
+    p = cut(postings(t))
+    mi = cut(features.mutual_information(p, trn))
+    x = None
+    for k in (50, 100, 200, 400):
+        some = svm.examples(v, trn, features.select_features(mi, k, pre=1000), str(k))
+        x = some if x is None else x.unionByName(some)
+    trained = svm.train_dual(x)
+    est = estimate.xi_alpha(trained.duals, trained.meta).withColumn("k", c("space").cast("int"))
+    return rounded(estimate.ranked_grid(est), "prec")
+
+
+# ---- combined decisions over a literal table of votes: every pattern of three voters, doc = its number
+
+_VOTES = "votes AS (SELECT d AS doc_id, s AS space, CASE WHEN (d // CAST(pow(2, i) AS BIGINT)) % 2 = 1 THEN 1 ELSE -1 END AS res, 0.1 * (i + 1) + d AS confidence FROM range(8) r(d), (VALUES (0, 'a', 0.9), (1, 'b', 0.5), (2, 'c', 0.45)) v(i, s, p)), prec AS (SELECT * FROM (VALUES ('a', 0.9), ('b', 0.5), ('c', 0.45)) v(space, p))"
+
+
+def literal_votes(t):
+    rows = [(d, "T", s, 1 if d >> i & 1 else -1, 0.1 * (i + 1) + d) for d in range(8) for i, s in enumerate("abc")]
+    votes = t.spark.createDataFrame(rows, "doc_id long, topic string, space string, res int, confidence double")
+    return votes, t.spark.createDataFrame([("T", "a", 0.9), ("T", "b", 0.5), ("T", "c", 0.45)], "topic string, space string, prec double")
+
+
+def _meta(name, weight, t1, t2, make):
+    sql = f"WITH {_VOTES} SELECT doc_id, 'T' AS topic, round(s, 6) AS s, CASE WHEN s > {t1} THEN 1 WHEN s < {t2} THEN -1 ELSE 0 END AS res, round(confidence, 6) + 0 AS confidence FROM (SELECT doc_id, round(sum({weight} * res), 9)::DOUBLE AS s, avg(confidence)::DOUBLE AS confidence FROM votes JOIN prec USING (space) GROUP BY doc_id)"
+    query(f"meta_{name}", sql)(lambda t: rounded(make(*literal_votes(t)), "s", "confidence"))
+
+
+_meta("unanimous", "1.0", 2.5, -2.5, lambda v, e: meta.meta_unanimous(v, 3))
+_meta("majority", "1.0", 0, 0, lambda v, e: meta.meta_majority(v))
+_meta("weighted", "p", 0, 0, lambda v, e: meta.meta_weighted(v, e))
+_meta("thresholds", "p", 1, -0.5, lambda v, e: meta.meta(v, e.withColumnRenamed("prec", "weight"), 1, -0.5))
+
+
+@query("meta_policy", "SELECT * FROM (VALUES ('learning', false, 'unanimous'), ('harvesting', false, 'weighted'), ('learning', true, 'unanimous'), ('harvesting', true, 'best')) v(phase, critical, rule)")
+def _(t):
+    rows = [(p, k, meta.MetaPolicy(k).rule(p)) for k in (False, True) for p in ("learning", "harvesting")]
+    return t.spark.createDataFrame(rows, "phase string, critical boolean, rule string")
+
+
+# ---- baselines
+
+_NB = f"""WITH {b.POSTINGS}, {b.TRAIN_LANG}, ct AS (SELECT topic, term, sum(tf) AS n FROM postings JOIN training USING (doc_id) GROUP BY ALL), voc AS (SELECT count(DISTINCT term) AS v FROM ct),
+tt AS (SELECT topic, sum(n) + (SELECT v FROM voc) AS z FROM ct GROUP BY topic), dd AS (SELECT topic, count(*) AS d, sum(count(*)) OVER () AS a FROM training GROUP BY topic),
+kn AS (SELECT doc_id, term, tf FROM postings WHERE term IN (SELECT term FROM ct)),
+nb AS (SELECT doc_id, tt.topic, ln(CAST(any_value(d) AS DOUBLE) / any_value(a)) + sum(tf * ln((coalesce(n, 0) + 1.0) / z)) AS logp FROM kn CROSS JOIN tt JOIN dd ON dd.topic = tt.topic LEFT JOIN ct ON ct.topic = tt.topic AND ct.term = kn.term GROUP BY doc_id, tt.topic)"""
+
+
+@query("baseline_naive_bayes", f"{_NB} SELECT doc_id, topic, round(logp, 3) AS logp FROM nb")
+def _(t):
+    return baselines.naive_bayes(cut(postings(t)), training_lang(t).select("topic", "doc_id")).withColumn("logp", F.round("logp", 3))
+
+
+@query("baseline_naive_bayes_topic", f"{_NB} SELECT doc_id, topic FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(logp, 6) DESC, topic) AS r FROM nb) WHERE r = 1")
+def _(t):
+    return baselines.best_topic(baselines.naive_bayes(cut(postings(t)), training_lang(t).select("topic", "doc_id")))
+
+
+@query("baseline_max_entropy")
+def _(t):
+    v, trn, chosen = prepared(t, training_lang(t))
+    return baselines.max_entropy(v, trn.select("topic", "doc_id"), chosen)
+
+
+@query("baseline_single_terms", f"WITH {TREE_SQL} SELECT topic, count(*) AS n FROM assigned GROUP BY topic")
+def _(t):
+    """One classifier over single terms."""
+    return assigned(t).groupBy("topic").agg(F.count(F.lit(1)).alias("n"))
