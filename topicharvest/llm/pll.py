@@ -29,8 +29,9 @@ CLASSES = 128
 ENDINGS = 32  # of the classes; they hold the words outside the vocabulary
 HIDDEN, STEPS, RATE = 24, 160, 0.03
 EDGE = 0
-_FLUSH_WORDS = 300_000
-_FLUSH_TOKENS = 1 << 20
+_FLUSH_WORDS = 100_000
+_FLUSH_TOKENS = 1 << 18
+_KEPT_WORDS = 100_000
 
 
 def words_of(text: str | None) -> list[str]:
@@ -46,7 +47,7 @@ class Numbers(dict):
 
     def __missing__(self, word: str) -> int:
         n = self.first + zlib.crc32(word[-2:].encode("utf-8", "surrogatepass")) % self.endings
-        if len(self) > 400_000:
+        if len(self) > _KEPT_WORDS:
             for w in list(self)[self.known :]:
                 del self[w]
         self[word] = n
@@ -72,7 +73,8 @@ def vocabulary(docs: DataFrame, text: str = "text", size: int = CLASSES - ENDING
         yield out()
 
     each = arrow(docs.select(text), run, "word string, n long")
-    top = each.groupBy("word").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "word").limit(size)
+    # each task sends a word once or a few times, so there is nothing to gain from summing before the shuffle
+    top = each.repartition("word").groupBy("word").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "word").limit(size)
     return [r.word for r in top.collect()]
 
 
@@ -95,8 +97,8 @@ def counts(docs: DataFrame, words: list[str], text: str = "text", classes: int =
     def run(batches):
         numbers, total, wait, held = Numbers(words, classes, endings), np.zeros(classes**3, dtype=np.int64), [], 0
         for batch in batches:
-            for at in range(0, len(batch), 500):
-                code, _ = _codes(numbers, batch.column(0).slice(at, 500), classes)
+            for at in range(0, len(batch), 200):
+                code, _ = _codes(numbers, batch.column(0).slice(at, 200), classes)
                 wait.append(code)
                 held += len(code)
                 if held > _FLUSH_TOKENS:
@@ -105,11 +107,11 @@ def counts(docs: DataFrame, words: list[str], text: str = "text", classes: int =
         if held:
             total += np.bincount(np.concatenate(wait), minlength=classes**3)
         seen = np.flatnonzero(total)
-        for at in range(0, len(seen), 200_000):
-            part = seen[at : at + 200_000]
+        for at in range(0, len(seen), 50_000):
+            part = seen[at : at + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array(total[part])], names=["code", "n"])
 
-    return arrow(docs.select(text), run, "code int, n long").groupBy("code").agg(F.sum("n").alias("n"))
+    return arrow(docs.select(text), run, "code int, n long").repartition("code").groupBy("code").agg(F.sum("n").alias("n"))
 
 
 @dataclass
@@ -192,8 +194,8 @@ def scored(docs: DataFrame, words: list[str], net: Network, key: str = "doc_id",
         numbers, logp = Numbers(words, classes, ENDINGS), table.value
         for batch in batches:
             sizes, sums = [], []
-            for at in range(0, len(batch), 500):
-                code, size = _codes(numbers, batch.column(1).slice(at, 500), classes)
+            for at in range(0, len(batch), 200):
+                code, size = _codes(numbers, batch.column(1).slice(at, 200), classes)
                 sizes.append(size)
                 sums.append(np.bincount(np.repeat(np.arange(len(size)), size), logp[code].astype(np.float64), len(size)))
             size, total = (np.concatenate(x) if x else np.zeros(0, t) for x, t in ((sizes, np.int64), (sums, np.float64)))
