@@ -10,8 +10,9 @@ piece scores of a unigram model. Ids therefore equal those of the library with t
 switch the type in memory and compare), not those of its merge procedure; both decode to the same text.
 
 Where two neighbouring characters stand side by side in no piece, no piece spans them, and every path has a boundary
-there; `▁` after another character is always such a place. So texts are cut before `▁` and the ids of a segment are kept in
-a bounded table.
+there. In this vocabulary `▁` after another character is such a place, and so is the step between a letter and any other
+character; both are read off the pieces when the file is loaded. Texts are cut there and the ids of a segment are kept in
+a bounded table; a segment too long for one window goes through the streaming search.
 
 Defined results: null text is empty and has no ids; repeated rows stay repeated; a text's own `▁` decodes to a space, so
 round_trip is false for it; other columns are not read.
@@ -22,8 +23,10 @@ from __future__ import annotations
 import hashlib
 import os
 import re
+from array import array
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -33,8 +36,7 @@ MODEL = "piece_bpe_32k.model"
 SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
 NO_SCORE = -1e6
-MEMO = 200_000
-_SEGMENT = re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
+MEMO = 300_000
 _NORMAL, _UNKNOWN, _BYTE, _USER = 1, 2, 6, 4
 
 
@@ -48,16 +50,33 @@ class Lexicon:
         self.unknown = next((i for i, (_, _, kind) in enumerate(pieces) if kind == _UNKNOWN), 0)
         self.unknown_score = min(s for _, s in self.scores.values()) - UNKNOWN_PENALTY
         self.pairs = {p[i : i + 2] for p in self.scores for i in range(len(p) - 1)}
+        # every beginning of a piece: (id, score) if it is a piece itself, else None; a miss means that no longer one follows
+        self.table: dict[str, tuple[int, float] | None] = {}
+        for p in self.scores:
+            for i in range(1, len(p)):
+                self.table.setdefault(p[:i], None)
+        self.table.update(self.scores)
         self.back = [bytes([int(p[3:5], 16)]) if kind == _BYTE else p.encode() if kind in (_NORMAL, _USER) else b"" for p, _, kind in pieces]
-        self.cuts_before_space = not any(SPACE in p.lstrip(SPACE) for p in self.scores)
-        self.memo: dict[str, tuple[int, ...]] = {}
+        self.segment = self._segments()
+        self.memo = _Packed(self)
+        sizes = np.array([len(b) for b in self.back], dtype=np.int64)
+        self.blob, self.sizes, self.places = np.frombuffer(b"".join(self.back), dtype=np.uint8), sizes, np.cumsum(sizes) - sizes
+
+    def _segments(self) -> re.Pattern:
+        """Splits a text only where the vocabulary proves a boundary: before a space sign, and between letters and others."""
+        letters = "".join(sorted({c for p in self.pairs for c in p if c.isalpha()}))
+        if any(b == SPACE != a for a, b in self.pairs):
+            return re.compile("(?s).+")
+        if any((a in letters) != (b in letters) and a != SPACE for a, b in self.pairs):
+            return re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
+        return re.compile(f"{SPACE}*[{re.escape(letters)}]+|{SPACE}*[^{re.escape(letters)}{SPACE}]+|{SPACE}+")
 
     def _fallback(self, char: str) -> list[int]:
         return [self.bytes[b] for b in char.encode()] if self.bytes else [self.unknown]
 
     def search(self, text: str, window: int = 0):
         """Ids of text, handed out a tuple at a time. window: positions to gather before looking for a common boundary."""
-        get, longest, n = self.scores.get, self.longest, len(text)
+        get, longest, n = self.table.get, self.longest, len(text)
         window = max(window, 2 * longest)
         base, score, back = 0, [0.0], [None]  # of position base + k: best sum, (start, id or None)
         for i in range(n):
@@ -68,7 +87,9 @@ class Lexicon:
                 back.append(None)
             single = False
             for size in range(1, top + 1):
-                known = get(text[i : i + size])
+                known = get(text[i : i + size], 0)
+                if known == 0:
+                    break
                 if known is None:
                     continue
                 single = single or size == 1
@@ -106,25 +127,60 @@ class Lexicon:
             end = start
         return tuple(x for part in reversed(out) for x in part)
 
-    def encode(self, text: str) -> list[int]:
+    def short(self, text: str) -> tuple[int, ...]:
+        """The same search for a text that fits into one window."""
+        get, n = self.table.get, len(text)
+        score: list[float | None] = [0.0] + [None] * n
+        back: list = [None] * (n + 1)
+        for i in range(n):
+            here, single = score[i], False
+            for k in range(i + 1, n + 1):
+                known = get(text[i:k], 0)
+                if known == 0:
+                    break
+                if known is not None:
+                    single = single or k == i + 1
+                    s = here + known[1]
+                    if score[k] is None or s > score[k]:
+                        score[k], back[k] = s, (i, known[0])
+            if not single and (score[i + 1] is None or here + self.unknown_score > score[i + 1]):
+                score[i + 1], back[i + 1] = here + self.unknown_score, (i, None)
+        return self._path(text, 0, n, back)
+
+    def packed(self, text: str) -> bytes:
+        """The ids as 32-bit numbers in machine order."""
         if not text:
-            return []
+            return b""
         whole = SPACE + text.replace(" ", SPACE)
-        memo, out = self.memo, []
-        for part in _SEGMENT.findall(whole) if self.cuts_before_space else [whole]:
-            ids = memo.get(part)
-            if ids is None:
-                ids = tuple(x for some in self.search(part) for x in some)
-                if len(part) <= 64:
-                    if len(memo) >= MEMO:
-                        memo.clear()
-                    memo[part] = ids
-            out.extend(ids)
-        return out
-
-    def decode(self, ids: list[int]) -> str:
-        text = b"".join([self.back[i] for i in ids]).decode("utf-8", "replace").replace(SPACE, " ")
-        return text.removeprefix(" ")
+        memo = self.memo
+        if len(memo) > MEMO:
+            memo.clear()
+        return b"".join([memo[part] for part in self.segment.findall(whole)])
+
+    def encode(self, text: str) -> list[int]:
+        return np.frombuffer(self.packed(text), dtype=np.int32).tolist()
+
+    def decode(self, ids) -> str:
+        ids = np.asarray(ids, dtype=np.int64)
+        sizes = self.sizes[ids]
+        ends = np.cumsum(sizes)
+        at = np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.places[ids] - ends + sizes, sizes)
+        return self.blob[at].tobytes().decode("utf-8", "replace").replace(SPACE, " ").removeprefix(" ")
+
+
+class _Packed(dict):
+    """segment -> packed ids, worked out when first asked for; long segments aren't kept."""
+
+    def __init__(self, lexicon: Lexicon):
+        super().__init__()
+        self.lexicon = lexicon
+
+    def __missing__(self, part: str) -> bytes:
+        lex = self.lexicon
+        if len(part) <= 2 * lex.longest:
+            ids = self[part] = array("i", lex.short(part)).tobytes()
+            return ids
+        return b"".join(np.array(some, dtype=np.int32).tobytes() for some in lex.search(part))
 
 
 @lru_cache(maxsize=2)
@@ -149,13 +205,14 @@ def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str
     def run(batches):
         lex = lexicon(model)
         for batch in batches:
-            sizes, ids, good = [], [], []
+            sizes, ids, good = [], [], []  # ids stay packed until Arrow takes them
             for value in batch.column(batch.schema.get_field_index(text)):
                 t = value.as_py() or ""
                 sizes.append(len(t))
-                ids.append(lex.encode(t))
-                good.append(lex.decode(ids[-1]) == t)
-            yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in names), pa.array(sizes, pa.int64()), pa.array(list(map(len, ids)), pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(good, pa.bool_())], names=[*names, "n_chars", "n_ids", "ids", "round_trip"])
+                ids.append(lex.packed(t))
+                good.append(lex.decode(np.frombuffer(ids[-1], dtype=np.int32)) == t)
+            counts = np.array([len(x) // 4 for x in ids], dtype=np.int64)
+            yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in names), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64()), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32()), pa.array(np.frombuffer(b"".join(ids), dtype=np.int32))), pa.array(good, pa.bool_())], names=[*names, "n_chars", "n_ids", "ids", "round_trip"])
 
     return arrow(docs.select(*dict.fromkeys([*names, text])), run, f"{typed}, n_chars long, n_ids long, ids array<int>, round_trip boolean")
 
