@@ -1 +1,315 @@
-"""Queries."""
+"""The experiments, re-expressed on the given tables."""
+
+from __future__ import annotations
+
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from ..functions import urls
+from ..operators import archetypes, baselines, cluster, crawl, estimate, evaluate, features, focus, links, meta, search, svm, tree, weights
+from ..session import cut
+from ..sources import graphs
+from . import sqlbase as b
+from .analysis import _Q, _parts, postings, query_vectors, rounded, training_lang, training_toxic
+from .classification import prepared, spaces
+from .crawling import german, reach_sql, run_crawl
+from .linkage import SEED2_SQL, hits_sql, seed_pages, web
+from .measures import CUT_SQL
+from .registry import query
+
+c = F.col
+
+
+# ---- the portal: two seeds, negatives from elsewhere, learning without the gate, then harvest
+
+
+def portal(t, lang: str = "de", others: int = 400, batch: int = 300):
+    """(crawl state after harvest, training after learning): pages are documents, classified by a trained model as they arrive."""
+    w = cut(web(t))
+    keys = cut(graphs.page_keys(t("pages")))
+    pages = cut(keys.select(c("page_id").alias("node"), "host"))
+    seeds = cut(seed_pages(t, w, lang))
+    texts = t("pages").select(c("page_id").alias("doc_id"), "html")
+    from ..functions.htmlparse import html_text
+
+    p = cut(weights.term_freq(html_text(texts)))
+    v = cut(weights.tfidf(p, weights.idf(weights.doc_freq(p), t("pages").count()), norm=True))
+    negative = keys.where(c("lang") != lang).select(c("page_id").alias("doc_id")).orderBy("doc_id").limit(others)
+    training = seeds.select(F.lit(0).alias("epoch"), F.lit(lang).alias("topic"), c("node").alias("doc_id"), F.lit("seed").alias("origin"))
+    training = cut(training.unionByName(negative.select(F.lit(0).alias("epoch"), F.lit("OTHERS").alias("topic"), "doc_id", F.lit("others").alias("origin"))))
+    topics = t.spark.createDataFrame([(lang, "ROOT")], "topic string, parent string")
+
+    def fitted(trn):
+        labelled = trn.select(F.lit("ROOT").alias("parent"), "topic", "doc_id")
+        chosen = features.select_features(features.mutual_information(p, labelled), 200, pre=500)
+        x = svm.examples(v, labelled, chosen).where(c("topic") == lang)
+        return svm.train_subgradient(x, 0.05, 5)
+
+    domains = cut(seeds.join(pages, "node").select(urls.domain(c("host")).alias("domain")).distinct())
+    state = crawl.seed_state(seeds.withColumn("topic", F.lit(lang)), pages)
+    state = crawl.crawl(state, pages, w, crawl.by_model(v, fitted(training), topics), crawl.CrawlConfig.learning(domains, batch=batch))
+    found = state.visited.where("accepted").select("topic", c("node").alias("doc_id"), "confidence")
+    nobody = t.spark.createDataFrame([], "topic string, node long, rank long")
+    training = cut(archetypes.promote(training, found, nobody, gate=False))
+    harvest = crawl.CrawlConfig(batch=batch, max_rounds=state.round + 60)
+    state = crawl.crawl(crawl.CrawlState(crawl.seed_state(seeds.withColumn("topic", F.lit(lang)), pages).frontier, state.visited.limit(0), state.log, state.round), pages, w, crawl.by_model(v, fitted(training), topics), harvest)
+    return state, training, keys
+
+
+@query("workload_portal")
+def _(t):
+    """node, topic, confidence, depth, accepted, on_topic after the harvest."""
+    state, _, keys = portal(t)
+    depth = state.log.where("phase = 'harvesting'").groupBy("node").agg(F.min("depth").alias("depth"))
+    k = keys.select(c("page_id").alias("node"), (c("lang") == "de").alias("on_topic"))
+    return rounded(state.visited.join(depth, "node").join(k, "node").select("node", "topic", "confidence", "depth", "accepted", "on_topic"), "confidence")
+
+
+
+
+@query("workload_two_budgets", reach_sql(2, "SELECT 'exhausted' AS budget, count(*) AS visited, count(*) FILTER (tunnel = 0) AS positive FROM (SELECT node, min(tunnel) AS tunnel FROM r GROUP BY node) UNION ALL SELECT 'tenth', greatest(count(*) // 10, 1), NULL FROM pages"))
+def _(t):
+    """A tenth of the pages, then to exhaustion from the saved state; the summary at both points."""
+    tenth = max(1, t("pages").count() // 10)
+    first = run_crawl(t, crawl.CrawlConfig(batch=10, max_pages=tenth))
+    last = run_crawl(t, crawl.CrawlConfig(batch=300), first)
+    a = evaluate.crawl_summary(first.log).select(F.lit("tenth").alias("budget"), "visited", F.lit(None).cast("long").alias("positive"))
+    return evaluate.crawl_summary(last.log).select(F.lit("exhausted").alias("budget"), "visited", "positive").unionByName(a)
+
+
+@query("workload_session_cuts", "WITH z AS (SELECT min(ts) AS t0 FROM events) SELECT part, count(*) AS visited, count(DISTINCT user_id) AS hosts, count(*) FILTER (event_type <> 'error') AS stored FROM (SELECT e.*, unnest(CASE WHEN ts <= t0 + INTERVAL 90 HOUR THEN ['short', 'long'] ELSE ['long'] END) AS part FROM events e, z) GROUP BY part")
+def _(t):
+    """The log cut at an eighth of its time and at its end: counters grow as the session does."""
+    e = t("events").withColumn("us", F.unix_micros(c("ts").cast("timestamp")))
+    start = F.broadcast(e.agg(F.min("us").alias("t0")))
+    part = F.when(c("us") <= c("t0") + 90 * 3_600_000_000, F.array(F.lit("short"), F.lit("long"))).otherwise(F.array(F.lit("long")))
+    return e.crossJoin(start).select("*", F.explode(part).alias("part")).groupBy("part").agg(F.count(F.lit(1)).alias("visited"), F.count_distinct("user_id").alias("hosts"), F.count_if(c("event_type") != "error").alias("stored"))
+
+
+@query("workload_authorities_found", CUT_SQL)
+def _(t):
+    """Directories of the yardstick found within the best 5, 15 and all results."""
+    from .measures import CUTS, results
+
+    return evaluate.cut_table(results(t), baselines.authority_list(graphs.page_keys(t("pages"))), CUTS, 20)
+
+
+_TRADE_CUTS = "WITH r AS (SELECT o_custkey AS node, count(*) AS n FROM orders GROUP BY 1), a AS (SELECT *, row_number() OVER (ORDER BY n DESC, node) AS rank FROM r), z AS (SELECT c_custkey AS node, row_number() OVER (ORDER BY c_acctbal DESC, c_custkey) AS r, count(*) OVER () AS total FROM customer), k AS (SELECT * FROM (VALUES (0, 0.05), (1, 0.25), (2, 1.0)) v(cut, share)) SELECT cut, count(*) FILTER (r <= share * total AND rank <= total * 0.1) AS found_top, count(*) FILTER (r <= share * total) AS found_all FROM a JOIN z USING (node) CROSS JOIN k GROUP BY cut"
+
+
+@query("workload_authorities_trade", _TRADE_CUTS)
+def _(t):
+    """Customers by orders are the yardstick, by balance the crawl's confidence; cuts at 5, 25 and 100 per cent."""
+    a = t("orders").groupBy(c("o_custkey").alias("node")).agg(F.count(F.lit(1)).alias("n"))
+    a = a.withColumn("rank", F.row_number().over(W.partitionBy(F.lit(0)).orderBy(c("n").desc(), "node")))
+    z = t("customer").select(c("c_custkey").alias("node"), "c_acctbal")
+    n = z.count()
+    z = z.withColumn("r", F.row_number().over(W.partitionBy(F.lit(0)).orderBy(c("c_acctbal").desc(), "node")))
+    cuts = F.explode(F.array(*[F.struct(F.lit(i).alias("cut"), F.lit(s * n).alias("upto")) for i, s in enumerate((0.05, 0.25, 1.0))]))
+    both = a.join(z, "node").select("*", cuts.alias("k"))
+    return both.groupBy(c("k.cut").alias("cut")).agg(F.count_if((c("r") <= c("k.upto")) & (c("rank") <= 0.1 * n)).alias("found_top"), F.count_if(c("r") <= c("k.upto")).alias("found_all"))
+
+
+# ---- the expert query
+
+_EXPERT = f"WITH RECURSIVE {b.TFIDF}, {_Q}, {b.COPY}, top AS (SELECT doc_id FROM cos WHERE item_id = 0 ORDER BY round(score, 6) DESC, doc_id LIMIT 7), r(node, depth) AS (SELECT doc_id, 0 FROM top UNION SELECT dst, depth + 1 FROM r JOIN copy ON src = node WHERE depth < 7), near AS (SELECT node, min(depth) AS depth FROM r GROUP BY node)"
+
+
+def expert(t):
+    """(documents within seven links of the seven best hits, the vectors, the idf)."""
+    v, idf_ = _parts(t)
+    hits = baselines.keyword_top(v, query_vectors(t, idf_).where("item_id = 0").select("feature", "w"), 7)
+    near = baselines.crawl_unfocused(cut(graphs.copy_links(t("documents"))), hits.select(c("doc_id").alias("node")), 7)
+    return near, v, idf_
+
+
+@query("workload_expert_crawl", f"{_EXPERT} SELECT node, depth FROM near")
+def _(t):
+    return expert(t)[0]
+
+
+@query("workload_expert_filter", f"{_EXPERT} SELECT doc_id, round(score, 6) AS score FROM cos WHERE item_id = 1 AND doc_id IN (SELECT node FROM near) ORDER BY round(score, 6) DESC, doc_id LIMIT 10")
+def _(t):
+    """A second passage searched within what the crawl kept, best ten by cosine."""
+    near, v, idf_ = expert(t)
+    inside = v.join(near.select(c("node").alias("doc_id")), "doc_id", "left_semi")
+    s = cut(weights.cosine(query_vectors(t, idf_).where("item_id = 1"), inside, "item_id", "doc_id").select("doc_id", "score"))
+    return search.rank_by(s, s, n=10).select("doc_id", "score")
+
+
+@query("workload_target_rank", f"WITH {b.TFIDF}, {_Q}, ranked AS (SELECT item_id, doc_id, row_number() OVER (PARTITION BY item_id ORDER BY round(score, 6) DESC, doc_id) AS rank FROM cos), hit AS (SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)) SELECT item_id, doc_id, rank FROM ranked JOIN hit USING (item_id, doc_id)")
+def _(t):
+    """Where the documents that really hold a passage stand in the plain ranking."""
+    v, idf_ = _parts(t)
+    s = weights.cosine(query_vectors(t, idf_), v, "item_id", "doc_id")
+    ranked = s.withColumn("rank", F.row_number().over(W.partitionBy("item_id").orderBy(F.round("score", 6).desc(), "doc_id")).cast("long"))
+    holds = t("documents").select("doc_id", "text").join(F.broadcast(t("benchmark").select("item_id", c("text").alias("passage"))), F.contains(c("text"), c("passage")))
+    return ranked.join(holds.select("item_id", "doc_id"), ["item_id", "doc_id"]).select("item_id", "doc_id", "rank")
+
+
+@query("workload_human_effort", "SELECT 37::BIGINT AS links_inspected, 13.7::DOUBLE AS minutes")
+def _(t):
+    return evaluate.human_cost(t.spark, 20, 17, 10.0)
+
+
+# ---- ablations
+
+
+@query("workload_feature_example", f"WITH {b.POSTINGS}, {b.TRAIN_TOXIC}, {b.MI} SELECT topic, string_agg(term, ' ' ORDER BY rank) AS terms FROM (SELECT topic, term, row_number() OVER (PARTITION BY parent, topic ORDER BY round(mi, 12) DESC, term) AS rank FROM (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY parent, topic ORDER BY tf DESC, term) AS r FROM mis) WHERE r <= 5000)) WHERE rank <= 9 GROUP BY topic")
+def _(t):
+    """The nine best terms of each toxicity class among its siblings."""
+    top = features.select_features(features.mutual_information(postings(t), training_toxic(t)), 9)
+    return top.groupBy("topic").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("rank", "term"))), lambda x: x["term"]), " ").alias("terms"))
+
+
+def _held_out(t, label):
+    held = t("documents").join(t("labels"), "doc_id").where((c("doc_id") % 5 == 0) & c(label).isNotNull())
+    return held.select("doc_id", c("lang").alias("parent"), F.concat("lang", F.when(c("toxic") == 1, "/toxic").otherwise("/civil")).alias("is"))
+
+
+@query("workload_meta_vs_single")
+def _(t):
+    """rule, n, yes, precision, recall, abstained on the held-out fold: each space alone and the three combinations."""
+    vs, xs, trn = spaces(t)
+    trained = svm.train_dual(features.combine(*xs.values()))
+    est = cut(estimate.xi_alpha(trained.duals, trained.meta))
+    held = cut(_held_out(t, "toxic"))
+    votes = None
+    for space, v in vs.items():
+        own = svm.Trained(trained.model.where(c("space") == space), trained.meta.where(c("space") == space))
+        some = svm.decide(v.join(held.select("doc_id"), "doc_id", "left_semi"), own, held.select("doc_id"))
+        votes = some if votes is None else votes.unionByName(some)
+    votes = cut(votes)
+    truth = held.join(F.broadcast(trn.select("topic", "parent").distinct()), "parent").select("doc_id", "topic", F.when(c("is") == c("topic"), 1).otherwise(-1).alias("y"))
+    out = votes.select("doc_id", "topic", "res", c("space").alias("rule"))
+    for name, rule in (("unanimous", meta.meta_unanimous(votes, len(vs))), ("majority", meta.meta_majority(votes)), ("weighted", meta.meta_weighted(votes, est))):
+        out = out.unionByName(rule.select("doc_id", "topic", "res", F.lit(name).alias("rule")))
+    return rounded(evaluate.decisions(out, truth, ["rule"]), "precision", "recall", "abstained")
+
+
+@query("workload_archetype_gate")
+def _(t):
+    """gate, epoch, n, purity: how training changes over three epochs with and without the gate."""
+    v, trn, chosen = prepared(t, training_lang(t, 5))
+    truth = t("documents").select("doc_id", c("lang").alias("truth"))
+    rows = None
+    for gate in (True, False):
+        training = cut(trn.select(F.lit(0).alias("epoch"), "topic", "doc_id", F.lit("seed").alias("origin")))
+        history = training
+        for _ in range(2):
+            labelled = training.select(F.lit("ROOT").alias("parent"), "topic", "doc_id")
+            trained = svm.train_subgradient(svm.examples(v, labelled, chosen), 0.05, 4)
+            said = cut(svm.decide(v, trained, t("documents")).where("res = 1").select("topic", "doc_id", "confidence"))
+            nobody = t.spark.createDataFrame([], "topic string, node long, rank long")
+            training = cut(archetypes.promote(training, said, nobody, gate=gate))
+            history = history.unionByName(training)
+        one = history.join(truth, "doc_id").groupBy("epoch").agg(F.count(F.lit(1)).alias("n"), F.avg((c("truth") == c("topic")).cast("double")).alias("purity")).withColumn("gate", F.lit(gate))
+        rows = one if rows is None else rows.unionByName(one)
+    return rounded(rows, "purity")
+
+
+@query("workload_catch_all")
+def _(t):
+    """strategy, precision, recall of a German classifier against three populations of the catch-all class."""
+    v, trn, _ = prepared(t, training_lang(t))
+    p = cut(postings(t))
+    positive = trn.where("topic = 'de'")
+    out = None
+    truth = t("documents").select("doc_id", F.when(c("lang") == "de", 1).otherwise(-1).alias("y"), F.lit("de").alias("topic"))
+    for strategy in ("siblings", "arbitrary", "common"):
+        pool = t("documents").where("lang <> 'de'")
+        other = tree.others_sample(pool, strategy, 50, v, trn.where("topic <> 'de'")).select(F.lit("ROOT").alias("parent"), F.lit("OTHERS").alias("topic"), "doc_id")
+        both = cut(positive.unionByName(other))
+        chosen = features.select_features(features.mutual_information(p, both), 200, pre=500)
+        x = svm.examples(v, both, chosen).where("topic = 'de'")
+        res = svm.decide(v, svm.train_subgradient(x, 0.05, 5), t("documents"))
+        one = evaluate.decisions(res, truth, ["topic"]).select(F.lit(strategy).alias("strategy"), "precision", "recall")
+        out = one if out is None else out.unionByName(one)
+    return rounded(out, "precision", "recall")
+
+
+_ABLATION = f"WITH RECURSIVE {b.WEB}, {SEED2_SQL}, r(node, tunnel, most) AS (SELECT node, 0, m FROM seeds, (VALUES (0), (1), (2)) v(m) UNION SELECT dst, CASE WHEN k.lang = 'de' THEN 0 ELSE tunnel + 1 END, most FROM r JOIN web ON src = node JOIN keys k ON k.page_id = dst WHERE tunnel <= most) SELECT most AS tunnel_max, count(DISTINCT node) AS visited, count(DISTINCT node) FILTER (lang = 'de') AS german FROM r JOIN keys ON page_id = node GROUP BY most"
+
+
+@query("workload_tunnels", _ABLATION)
+def _(t):
+    """Pages visited and German pages found with tunnels of 0, 1 and 2 steps."""
+    w, out = cut(web(t)), None
+    seeds, kinds = cut(seed_pages(t, w)), cut(german(t))
+    for n in (0, 1, 2):
+        one = focus.reach(w, kinds, seeds, "soft", n).join(kinds, "node").agg(F.count(F.lit(1)).alias("visited"), F.count_if(c("topic") == "de").alias("german")).withColumn("tunnel_max", F.lit(n))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("workload_feature_counts")
+def _(t):
+    """k, estimated precision and held-out precision of the toxicity classifiers."""
+    v, trn, _ = prepared(t, training_toxic(t))
+    mi = cut(features.mutual_information(cut(postings(t)), trn))
+    x = None
+    for k in (250, 500, 1000, 2000):
+        some = svm.examples(v, trn, features.select_features(mi, k), str(k))
+        x = some if x is None else x.unionByName(some)
+    trained = svm.train_dual(x)
+    est = estimate.xi_alpha(trained.duals, trained.meta).groupBy(c("space").alias("k")).agg(F.avg("prec").alias("estimated"))
+    held = cut(_held_out(t, "toxic"))
+    truth = held.join(F.broadcast(trn.select("topic", "parent").distinct()), "parent").select("doc_id", "topic", F.when(c("is") == c("topic"), 1).otherwise(-1).alias("y"))
+    votes = svm.decide(v.join(held.select("doc_id"), "doc_id", "left_semi"), trained, held.select("doc_id")).withColumnRenamed("space", "k")
+    return rounded(est.join(evaluate.decisions(votes, truth, ["k"]).select("k", "precision"), "k"), "estimated", "precision")
+
+
+@query("workload_sub_classes")
+def _(t):
+    """k, impurity, chosen for the English documents over their languages' best terms."""
+    v, _, chosen = prepared(t, training_lang(t))
+    names = [r[0] for r in chosen.where("topic = 'en'").orderBy("rank").limit(40).select("term").collect()]
+    en = t("documents").where("lang = 'en'").select("doc_id")
+    packed = v.join(en, "doc_id", "left_semi").where(c("feature").isin(names)).groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("feature", "w"))).alias("m"))
+    points = cut(en.join(packed, "doc_id", "left").select(c("doc_id").alias("id"), F.array(*[F.coalesce(F.try_element_at("m", F.lit(n)), F.lit(0.0)) for n in names]).alias("v")))
+    terms = v.join(en, "doc_id", "left_semi").where(c("feature").isin(names)).select(c("doc_id").alias("id"), c("feature").alias("label"), c("w").alias("weight"))
+    return cluster.choose_k(points, cut(terms), (2, 3, 4), 3)
+
+
+_TRADE_EDGES = "SELECT topic, src, dst, 1.0::DOUBLE AS wa, 1.0::DOUBLE AS wh FROM trade"
+
+
+@query("workload_trade_hits", f"WITH {b.TRADE}, {hits_sql(_TRADE_EDGES, 3)}, half AS (SELECT topic, node, round(authority, 6) AS authority FROM a3x) SELECT topic, count(*) AS n, round(max(authority), 6) AS most FROM half GROUP BY topic".replace("a3x", "(SELECT topic, node, x AS authority FROM a3)"))
+def _(t):
+    """Hub and authority scores of customers and parts in all part types at once; the largest authority of each type."""
+    e = graphs.trade_links(t)
+    # customers and parts are numbered apart: negative ids are customers
+    e = e.select("topic", (-c("src") - 1).alias("src"), "dst")
+    s = links.hubs_authorities(links.weighted(e), 3).where("node >= 0")
+    return s.groupBy("topic").agg(F.count(F.lit(1)).alias("n"), F.round(F.max("authority"), 6).alias("most"))
+
+
+@query("workload_portal_directory", "SELECT p_type AS topic, p_brand AS brand, count(*) AS n FROM part GROUP BY ROLLUP (p_type, p_brand)")
+def _(t):
+    return t("part").rollup(c("p_type").alias("topic"), c("p_brand").alias("brand")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("workload_dialogue", f"WITH u AS (SELECT conv_id, unnest({b.words('text')}) AS term FROM conversations WHERE role = 'user'), a AS (SELECT conv_id, unnest({b.words('text')}) AS term FROM conversations WHERE role = 'assistant'), ud AS (SELECT DISTINCT * FROM u), ad AS (SELECT DISTINCT * FROM a) SELECT conv_id, count(*) AS shared FROM ud JOIN ad USING (conv_id, term) GROUP BY conv_id")
+def _(t):
+    """User turns as queries, assistant turns as candidates: words that a conversation's two sides share."""
+    words = lambda role: weights.term_freq(t("conversations").where(c("role") == role), key="conv_id").drop("tf")
+    return words("user").join(words("assistant"), ["conv_id", "term"]).groupBy("conv_id").agg(F.count(F.lit(1)).alias("shared"))
+
+
+@query("workload_feedback_round")
+def _(t):
+    """One round of relevance feedback on the German hits: verdicts from the quality labels, retraining, and the hits judged anew."""
+    v, trn, chosen = prepared(t, training_lang(t))
+    training = cut(trn.select(F.lit(0).alias("epoch"), "topic", "doc_id", F.lit("seed").alias("origin")))
+    hits = t("documents").where("lang in ('de', 'en')")
+    fb = t("labels").join(hits.select("doc_id", c("lang").alias("topic")), "doc_id").where("doc_id % 10 = 0").select("doc_id", "topic", c("quality").alias("verdict"))
+
+    def retrain(new):
+        return svm.train_subgradient(svm.examples(v, new.select(F.lit("ROOT").alias("parent"), "topic", "doc_id"), chosen), 0.05, 5)
+
+    def judge(model, docs):
+        return svm.decide(v.join(docs, "doc_id", "left_semi"), model, docs)
+
+    return rounded(search.refine(hits, training, fb, retrain, judge).select("doc_id", "topic", "confidence", "res"), "confidence")
+
+
