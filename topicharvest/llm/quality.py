@@ -151,7 +151,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     if not by:
         return train(np.zeros((0, len(NAMES))), np.zeros(0))
     small = docs.sparkSession.createDataFrame([(k,) for k in by], f"l {docs.schema[key].dataType.simpleString()}")
-    rows = _measured(docs.join(F.broadcast(small), F.col(key) == F.col("l"), "left_semi"), key, text).collect()
+    rows = _measured(docs.select(key, text).join(F.broadcast(small.withColumnRenamed("l", key)), key, "left_semi"), key, text).collect()
     rows.sort(key=lambda r: (r.k, r.x))
     x = [(r.x, y) for r in rows for y in by[r.k]]
     if not x:

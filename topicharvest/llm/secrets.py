@@ -108,13 +108,13 @@ def digest(scanned: DataFrame, key: str = "doc_id") -> DataFrame:
 
 def redact(docs: DataFrame, scanned: DataFrame, key: str = "doc_id", text: str = "text", mask: str = MASK) -> DataFrame:
     """docs with every span of `scanned` masked. Only rows whose text can hold a span are joined; the others pass by."""
-    may = F.expr(" or ".join(f"coalesce({text}, '') rlike {_quoted(p)}" for p in (ASSIGN, ACCESS, HEX, TOKEN)))
-    marks = scanned.where(F.size("spans") > 0).select(F.col(key).alias("mark_key"), F.col("text_key").alias("mark_text"), "spans").dropDuplicates(["mark_key", "mark_text"])
-    some = docs.where(may).join(marks, F.col(key).eqNullSafe(F.col("mark_key")) & (F.xxhash64(text_or_empty(text)) == F.col("mark_text")), "left")
-    masked = f"""aggregate(spans, named_struct('at', 0, 'out', ''),
+    may = F.expr(" or ".join(f"coalesce(`{text}`, '') rlike {_quoted(p)}" for p in (ASSIGN, ACCESS, HEX, TOKEN)))
+    marks = scanned.where(F.size("spans") > 0).select(F.col(key).alias("__mark_key"), F.col("text_key").alias("__mark_text"), F.col("spans").alias("__spans")).dropDuplicates(["__mark_key", "__mark_text"])
+    some = docs.where(may).join(marks, F.col(key).eqNullSafe(F.col("__mark_key")) & (F.xxhash64(text_or_empty(text)) == F.col("__mark_text")), "left")
+    masked = f"""aggregate(__spans, named_struct('at', 0, 'out', ''),
         (a, s) -> if(s.start >= a.at,
-            named_struct('at', s.end, 'out', concat(a.out, substring({text}, a.at + 1, s.start - a.at), '{mask}')),
+            named_struct('at', s.end, 'out', concat(a.out, substring(`{text}`, a.at + 1, s.start - a.at), '{mask}')),
             named_struct('at', greatest(a.at, s.end), 'out', a.out)),
-        a -> concat(a.out, substring({text}, a.at + 1)))"""
-    some = some.withColumn(text, F.expr(f"if(spans is null, {text}, {masked})")).select(docs.columns)
+        a -> concat(a.out, substring(`{text}`, a.at + 1)))"""
+    some = some.withColumn(text, F.expr(f"if(__spans is null, `{text}`, {masked})")).select(docs.columns)
     return docs.where(~may).select(docs.columns).unionByName(some)
