@@ -36,7 +36,7 @@ MODEL = "piece_bpe_32k.model"
 SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
 NO_SCORE = -1e6
-MEMO = 300_000
+MEMO = 350_000
 _NORMAL, _UNKNOWN, _BYTE, _USER = 1, 2, 6, 4
 
 
@@ -127,25 +127,39 @@ class Lexicon:
             end = start
         return tuple(x for part in reversed(out) for x in part)
 
-    def short(self, text: str) -> tuple[int, ...]:
+    def short(self, text: str) -> list[int]:
         """The same search for a text that fits into one window."""
         get, n = self.table.get, len(text)
-        score: list[float | None] = [0.0] + [None] * n
-        back: list = [None] * (n + 1)
+        score: list = [None] * (n + 1)
+        origin, piece = [0] * (n + 1), [None] * (n + 1)
+        score[0], unknown = 0.0, self.unknown_score
         for i in range(n):
-            here, single = score[i], False
-            for k in range(i + 1, n + 1):
-                known = get(text[i:k], 0)
-                if known == 0:
+            here, k = score[i], i + 1
+            known = get(text[i:k], 0)
+            if not known:
+                # no piece of one character: byte pieces stand in
+                if score[k] is None or here + unknown > score[k]:
+                    score[k], origin[k], piece[k] = here + unknown, i, None
+            while known != 0:
+                if known:
+                    best = here + known[1]
+                    old = score[k]
+                    if old is None or best > old:
+                        score[k], origin[k], piece[k] = best, i, known[0]
+                k += 1
+                if k > n:
                     break
-                if known is not None:
-                    single = single or k == i + 1
-                    s = here + known[1]
-                    if score[k] is None or s > score[k]:
-                        score[k], back[k] = s, (i, known[0])
-            if not single and (score[i + 1] is None or here + self.unknown_score > score[i + 1]):
-                score[i + 1], back[i + 1] = here + self.unknown_score, (i, None)
-        return self._path(text, 0, n, back)
+                known = get(text[i:k], 0)
+        out = []
+        while n:
+            i = origin[n]
+            if piece[n] is None:
+                out += self._fallback(text[i:n])[::-1]
+            else:
+                out.append(piece[n])
+            n = i
+        out.reverse()
+        return out
 
     def packed(self, text: str) -> bytes:
         """The ids as 32-bit numbers in machine order."""
