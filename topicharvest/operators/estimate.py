@@ -34,7 +34,7 @@ def leave_one_out(x: DataFrame, C: float = 1.0, max_epochs: int = 200) -> DataFr
     docs = x.where(c("feature") == BIAS).select("topic", "space", c("doc_id").alias("left_out"), c("y").alias("truth"))
     folds = docs.join(x, ["topic", "space"])
 
-    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         topic, space, out = key
         pdf = pdf.sort_values(["doc_id", "feature"], kind="stable")
         names, column = np.unique(pdf.feature.to_numpy(dtype=str), return_inverse=True)

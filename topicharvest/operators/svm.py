@@ -68,7 +68,7 @@ _DUAL_SCHEMA = "topic string, space string, kind string, feature string, doc_id
 
 
 def _dual_group(C: float, max_epochs: int):  # noqa: N803
-    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         topic, space = key
         pdf = pdf.sort_values(["doc_id", "feature"], kind="stable")
         names, column = np.unique(pdf.feature.to_numpy(dtype=str), return_inverse=True)

@@ -107,7 +107,7 @@ def two_epochs(t):
     return s.unionByName(archetypes.promote(s, cut(_confidence(t)), _authorities(t), 10, 8))
 
 
-@query("measure_archetype_log", f"WITH {PROMOTE_SQL} SELECT 1 AS epoch, topic, count(*) AS added, 0::BIGINT AS removed FROM added GROUP BY topic")
+@query("measure_archetype_log", f"WITH {PROMOTE_SQL} SELECT 1 AS epoch, topic, count(a.doc_id) AS added, 0::BIGINT AS removed FROM (SELECT topic FROM training UNION SELECT topic FROM added) LEFT JOIN added a USING (topic) GROUP BY topic")
 def _(t):
     return evaluate.archetype_log(two_epochs(t))
 
