@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..session import cut
+from .ranking import global_rank
 
 c = F.col
 
@@ -82,7 +83,7 @@ def vicinity(links: DataFrame, seeds: DataFrame, hops: int = 2) -> DataFrame:
 def authority_list(keys: DataFrame) -> DataFrame:
     """host, lang, prefix, n_pub, rank: the yardstick, (host, language) directories by their pages."""
     n = keys.groupBy("host", "lang").agg(F.count(F.lit(1)).alias("n_pub")).withColumn("prefix", F.concat("host", F.lit("/"), "lang", F.lit("/")))
-    return n.withColumn("rank", F.row_number().over(W.orderBy(c("n_pub").desc(), "prefix")).cast("long"))  # one row a directory of the yardstick
+    return global_rank(n, [c("n_pub").desc(), c("prefix")])
 
 
 def global_authority(links: DataFrame, kind: str = "indegree", iters: int = 10, damping: float = 0.85) -> DataFrame:

@@ -9,6 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.urls import prefixes
+from .ranking import global_rank
 
 c = F.col
 
@@ -40,8 +41,7 @@ def cut_table(results: DataFrame, authority: DataFrame, cuts: list[int], top: in
 
     results (node, host, path, confidence). Each authority's best result decides from which cut on it is found.
     """
-    order = W.orderBy(F.round("confidence", 9).desc(), "node")
-    ranked = results.withColumn("r", F.row_number().over(order))
+    ranked = global_rank(results.withColumn("key", F.round("confidence", 9)), [c("key").desc(), c("node")], "r")
     first = ranked.select(F.explode(F.transform(prefixes(c("path")), lambda p: F.concat(c("host"), p))).alias("prefix"), "r").groupBy("prefix").agg(F.min("r").alias("first"))
     met = authority.join(first, "prefix")
     rows = F.explode(F.array(*[F.struct(F.lit(i).alias("cut"), F.lit(n).alias("n_results")) for i, n in enumerate(cuts)]))

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .ranking import global_rank
+
 c = F.col
 BLOCK = 256
 
@@ -27,7 +29,7 @@ def rank_by(hits: DataFrame, scores: DataFrame, score: str = "score", n: int | N
     if n is not None:
         some = some.orderBy(*order).limit(n)
         return some.withColumn("rank", F.row_number().over(W.orderBy(*order)).cast("long"))  # n rows
-    return some.withColumn("rank", F.row_number().over(W.partitionBy(F.lit(0)).orderBy(*order)).cast("long"))
+    return global_rank(some, order)
 
 
 def combine_ranks(parts: dict[str, tuple[DataFrame, float]]) -> DataFrame:

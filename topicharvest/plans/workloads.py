@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import urls
 from ..operators import archetypes, baselines, cluster, crawl, estimate, evaluate, features, focus, links, meta, search, svm, tree, weights
+from ..operators.ranking import global_rank
 from ..session import cut
 from ..sources import graphs
 from . import sqlbase as b
@@ -101,10 +102,10 @@ _TRADE_CUTS = "WITH r AS (SELECT o_custkey AS node, count(*) AS n FROM orders GR
 def _(t):
     """Customers by orders are the yardstick, by balance the crawl's confidence; cuts at 5, 25 and 100 per cent."""
     a = t("orders").groupBy(c("o_custkey").alias("node")).agg(F.count(F.lit(1)).alias("n"))
-    a = a.withColumn("rank", F.row_number().over(W.partitionBy(F.lit(0)).orderBy(c("n").desc(), "node")))
+    a = global_rank(a, [c("n").desc(), c("node")])
     z = t("customer").select(c("c_custkey").alias("node"), "c_acctbal")
     n = z.count()
-    z = z.withColumn("r", F.row_number().over(W.partitionBy(F.lit(0)).orderBy(c("c_acctbal").desc(), "node")))
+    z = global_rank(z, [c("c_acctbal").desc(), c("node")], "r")
     cuts = F.explode(F.array(*[F.struct(F.lit(i).alias("cut"), F.lit(s * n).alias("upto")) for i, s in enumerate((0.05, 0.25, 1.0))]))
     both = a.join(z, "node").select("*", cuts.alias("k"))
     return both.groupBy(c("k.cut").alias("cut")).agg(F.count_if((c("r") <= c("k.upto")) & (c("rank") <= 0.1 * n)).alias("found_top"), F.count_if(c("r") <= c("k.upto")).alias("found_all"))
