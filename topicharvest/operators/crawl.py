@@ -75,6 +75,8 @@ def seed_state(seeds: DataFrame, hosts: DataFrame) -> CrawlState:
 def crawl(state: CrawlState, pages: DataFrame, links: DataFrame, classify: Callable[[DataFrame], DataFrame], config: CrawlConfig) -> CrawlState:
     """Goes on from `state` until the queues are empty or the page budget is used up.
 
+    The log grows by a table a round and isn't rewritten; visited pages and queues are.
+
     pages (node, host): the store. links (src, dst). classify(batch with node) -> (node, topic, confidence) for what was
     fetched; a topic ending in OTHERS rejects.
     """
@@ -119,7 +121,7 @@ def crawl(state: CrawlState, pages: DataFrame, links: DataFrame, classify: Calla
             merged = merged.join(seen, "node", "left").where(c("had").isNull() | ((c("had") > 0) & (c("tunnel") + 1 < c("had")))).drop("had")
         else:
             merged = merged.join(seen, "node", "left_anti")
-        state = replace(state, frontier=cut(queue.cap_queues(merged, config.queues.incoming_cap).select(*_names(_FRONTIER))), visited=visited, log=cut(state.log.unionByName(log.select(*_names(_LOG)))), round=state.round + 1)
+        state = replace(state, frontier=cut(queue.cap_queues(merged, config.queues.incoming_cap).select(*_names(_FRONTIER))), visited=visited, log=state.log.unionByName(cut(log.select(*_names(_LOG)))), round=state.round + 1)
         if config.feedback is not None and config.feedback_after is not None and state.round == config.feedback_after:
             state = config.feedback(state)
     return state
