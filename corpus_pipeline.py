@@ -1,4 +1,11 @@
-"""A training-data pipeline over `documents`: five stages, each written as Parquet and reread as the next one's input."""
+"""A training-data pipeline over `documents`: five stages, each written as Parquet and reread as the next one's input.
+
+Every stage works on all rows of its input and hands on the columns of documents alone, so further columns, whatever their
+names, end with the first stage. Null text counts as empty: the classifier scores it like any other text, SimHash gives it
+fingerprint zero (one such document of a group stays), it can't be contaminated or hold secrets, and it has no ids. Rows
+without a doc_id pass the near-duplicate stage unless their text is contaminated; of rows that repeat a kept doc_id
+one stays. An empty table gives an empty table of the same columns.
+"""
 
 from __future__ import annotations
 
