@@ -41,9 +41,10 @@ def examples(vectors: DataFrame, training: DataFrame, features: DataFrame | None
 
 
 def solve_dual(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, width: int, C: float = 1.0, max_epochs: int = 200, tol: float = 1e-4, seed: int = 5):  # noqa: N803
-    """Dual coordinate descent: (w, alpha, epochs). Each row is (indices, values)."""
+    """Dual coordinate descent: (w, alpha, epochs). Each row is (indices, values); C may differ from row to row."""
     rng, n = np.random.default_rng(seed), len(rows)
     w, alpha = np.zeros(width), np.zeros(n)
+    cost = np.broadcast_to(np.asarray(C, dtype=float), n)
     square = np.array([float(v @ v) for _, v in rows])
     epoch = 0
     for epoch in range(1, max_epochs + 1):
@@ -53,10 +54,10 @@ def solve_dual(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, width:
                 continue
             at, v = rows[i]
             g = y[i] * float(w[at] @ v) - 1
-            pg = min(g, 0.0) if alpha[i] == 0 else max(g, 0.0) if alpha[i] == C else g
+            pg = min(g, 0.0) if alpha[i] == 0 else max(g, 0.0) if alpha[i] == cost[i] else g
             most, least = max(most, pg), min(least, pg)
             if abs(pg) > 1e-12:
-                new = min(max(alpha[i] - g / square[i], 0.0), C)
+                new = min(max(alpha[i] - g / square[i], 0.0), cost[i])
                 w[at] += (new - alpha[i]) * y[i] * v
                 alpha[i] = new
         if most - least < tol:
@@ -67,7 +68,7 @@ def solve_dual(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, width:
 _DUAL_SCHEMA = "topic string, space string, kind string, feature string, doc_id long, y int, a double, b double, c double, n long"
 
 
-def _dual_group(C: float, max_epochs: int):  # noqa: N803
+def _dual_group(C: float, max_epochs: int, balance: bool):  # noqa: N803
     def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         topic, space = key
         pdf = pdf.sort_values(["doc_id", "feature"], kind="stable")
@@ -77,7 +78,8 @@ def _dual_group(C: float, max_epochs: int):  # noqa: N803
         values = pdf.w.to_numpy(dtype=float)
         y = pdf.y.to_numpy()[start]
         rows = [(column[s:e], values[s:e]) for s, e in zip(start, ends, strict=True)]
-        w, alpha, epochs = solve_dual(rows, y, len(names), C, max_epochs)
+        cost = np.where(y == 1, C * len(y) / (2 * max(1, (y == 1).sum())), C * len(y) / (2 * max(1, (y == -1).sum()))) if balance else C
+        w, alpha, epochs = solve_dual(rows, y, len(names), cost, max_epochs)
         xi = np.array([max(0.0, 1 - yi * float(w[at] @ v)) for (at, v), yi in zip(rows, y, strict=True)])
         r2 = max((float(v @ v) for _, v in rows), default=0.0)
         bias = float(w[names == BIAS].sum())
@@ -90,11 +92,12 @@ def _dual_group(C: float, max_epochs: int):  # noqa: N803
     return run
 
 
-def train_dual(x: DataFrame, C: float = 1.0, max_epochs: int = 200) -> Trained:  # noqa: N803
+def train_dual(x: DataFrame, C: float = 1.0, max_epochs: int = 200, balance: bool = False) -> Trained:  # noqa: N803
+    """balance=True gives both classes the same total cost, for topics that are rare among their siblings."""
     most = x.where(c("feature") == BIAS).groupBy("topic", "space").count().agg(F.max("count")).first()[0] or 0
     if most > DUAL_EXAMPLES:
         raise ValueError(f"{most} examples of one topic; the dual solver takes {DUAL_EXAMPLES}, the primal one any number")
-    out = cut(x.groupBy("topic", "space").applyInPandas(_dual_group(C, max_epochs), _DUAL_SCHEMA))
+    out = cut(x.groupBy("topic", "space").applyInPandas(_dual_group(C, max_epochs, balance), _DUAL_SCHEMA))
     return Trained(
         out.where("kind = 'w'").select("topic", "space", "feature", c("a").alias("w")),
         out.where("kind = 'm'").select("topic", "space", c("a").alias("b"), c("b").alias("norm_w"), c("c").alias("r2"), "n", c("y").alias("epochs")),

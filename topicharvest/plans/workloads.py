@@ -170,9 +170,12 @@ def _held_out(t, label):
 
 @query("workload_meta_vs_single")
 def _(t):
-    """rule, n, yes, precision, recall, abstained on the held-out fold: each space alone and the three combinations."""
+    """rule, n, yes, precision, recall, abstained on the held-out fold: each space alone and the three combinations.
+
+    For all topics together (part "all") and for the rare, toxic ones alone (part "toxic").
+    """
     vs, xs, trn = spaces(t)
-    trained = svm.train_dual(features.combine(*xs.values()))
+    trained = svm.train_dual(features.combine(*xs.values()), balance=True)
     est = cut(estimate.xi_alpha(trained.duals, trained.meta))
     held = cut(_held_out(t, "toxic"))
     votes = None
@@ -185,7 +188,8 @@ def _(t):
     out = votes.select("doc_id", "topic", "res", c("space").alias("rule"))
     for name, rule in (("unanimous", meta.meta_unanimous(votes, len(vs))), ("majority", meta.meta_majority(votes)), ("weighted", meta.meta_weighted(votes, est))):
         out = out.unionByName(rule.select("doc_id", "topic", "res", F.lit(name).alias("rule")))
-    return rounded(evaluate.decisions(out, truth, ["rule"]), "precision", "recall", "abstained")
+    out = out.withColumn("part", F.explode(F.when(c("topic").endswith("/toxic"), F.array(F.lit("all"), F.lit("toxic"))).otherwise(F.array(F.lit("all")))))
+    return rounded(evaluate.decisions(cut(out), truth, ["part", "rule"]), "precision", "recall", "abstained")
 
 
 @query("workload_archetype_gate")
