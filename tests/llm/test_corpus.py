@@ -95,7 +95,7 @@ def test_mined_rules(spark):
 # ---- SimHash and components
 
 
-def plain_components(fps):
+def plain_components(fps, distance=4):
     names = list(range(len(fps)))
 
     def find(i):
@@ -105,7 +105,7 @@ def plain_components(fps):
 
     for i in range(len(fps)):
         for j in range(i):
-            if bin(fps[i] ^ fps[j]).count("1") <= 4:
+            if bin((fps[i] ^ fps[j]) & (2**64 - 1)).count("1") <= distance:
                 a, b = find(i), find(j)
                 names[max(a, b)] = min(a, b)
     return [find(i) for i in range(len(fps))]
@@ -136,6 +136,26 @@ def test_simhash_links_at_every_distance(spark):
     assert got == want
 
 
+@pytest.mark.parametrize("distance", [1, 4, 5])
+def test_simhash_crowds_keep_their_components(spark, distance):
+    rng = np.random.default_rng(distance)
+    fps = {int(x) for x in rng.integers(0, 2**64, 20, dtype=np.uint64)}
+    for b in sorted(fps)[:3]:
+        fps |= {b ^ sum(1 << int(i) for i in rng.choice(64, int(d), replace=False)) for d in rng.integers(1, 8, 60)}
+        walk = b
+        for _ in range(15):
+            walk ^= sum(1 << int(i) for i in rng.choice(64, distance, replace=False))
+            fps.add(walk)
+    signed = sorted(x - (1 << 64) if x >> 63 else x for x in fps)
+    classes = spark.createDataFrame([(x,) for x in signed], "fp long")
+    want = plain_components(signed, distance)
+    for crowd in (3, 20):
+        links = common.cut(simhash.links(classes, distance=distance, crowd=crowd))
+        assert all(r.a < r.b and bin((r.a ^ r.b) & (2**64 - 1)).count("1") <= distance for r in links.collect())
+        part = {r.node: r.component for r in graph.components(links).collect()}
+        assert [part.get(x, x) for x in signed] == [signed[i] for i in want]
+
+
 def test_one_of_each_group_stays(spark):
     t = "alpha beta gamma delta epsilon"
     docs = spark.createDataFrame([(5, t, 0), (3, t, 0), (3, t, 0), (None, "zeta", 1), (9, "other words stand here now", 2)], "doc_id long, text string, fp int")

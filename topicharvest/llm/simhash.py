@@ -7,16 +7,24 @@ only those within the distance, each under the first variant that it shares, so
 
 Copies share a fingerprint and are one class before anything is paired, so the join sees different fingerprints alone.
 
+Where many different fingerprints share a segment (a huge family of near copies, or a corpus so large that segments
+recur by chance) pairs would grow with the square. Values of a segment that more than CROWD fingerprints have are counted
+first, and the variants they fall under are not paired. Their fingerprints are listed under all points at half the
+distance instead: two fingerprints are linked exactly if they share such a point, so linking each point's members to the
+least of them gives the same components, in work that grows with the number of fingerprints alone.
+
 Defined results: null or wordless text has fingerprint zero, linked like any other; repeated rows are repeated in the
 result; rows without a key get no say in a component's name unless no other row has one; other columns are not read.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import ASCII_LOWER, arrow, cut
@@ -26,6 +34,7 @@ SHINGLE = 4
 DISTANCE = 4
 SEED = 42
 SEGMENTS = ((0, 21), (21, 21), (42, 22))  # lowest bit, length
+CROWD = 2_000  # fingerprints with one segment in common, above which the segment's variants are not paired
 _PART = 20_000
 
 
@@ -81,22 +90,61 @@ def _first_shared(x: str) -> str:
     return f"case {' '.join(arms)} end"
 
 
-def links(classes: DataFrame, fp: str = "fp", distance: int = DISTANCE) -> DataFrame:
-    """a < b: the pairs of different fingerprints that differ in at most `distance` bits."""
+def _crowded(classes: DataFrame, fp: str, crowd: int) -> DataFrame:
+    """variant, rest of every value of a segment that more than `crowd` fingerprints have.
+
+    Segments have 2^21 + 2^21 + 2^22 values at most, so what is counted is summed before the shuffle at any size.
+    """
+    parts = ", ".join(f"struct({i} as part, shiftrightunsigned(`{fp}`, {low}) & {(1 << size) - 1}L as value)" for i, (low, size) in enumerate(SEGMENTS))
+    counted = classes.select(F.expr(f"explode(array({parts}))").alias("s")).groupBy("s.part", "s.value").count().where(F.col("count") > crowd)
+    arms, number = [], 0
+    for i, (_, size) in enumerate(SEGMENTS):
+        arms.append(f"when {i} then transform(sequence(0, {size - 1}), j -> struct(cast({number} + j as int) as variant, value & ~shiftleft(1L, j) as rest))")
+        number += size
+    return counted.select(F.expr(f"explode(case part {' '.join(arms)} end)").alias("v")).select("v.variant", "v.rest").distinct()
+
+
+def _by_midpoints(prints: DataFrame, distance: int) -> DataFrame:
+    """a < b: links enough to connect all of `prints` (f) that links within the distance connect.
+
+    A link has a point at half its length (rounded down) from one end and the remainder from the other. Each point's
+    members are linked to the least of those within the smaller radius. A point has no more members than its ball has
+    points (2,081 for distance 4), so no window grows with the data.
+    """
+    inner, outer = distance // 2, distance - distance // 2
+    ball = [sum(1 << i for i in bits) for n in range(outer + 1) for bits in combinations(range(64), n)]
+    masks = F.lit(np.array(ball, dtype=np.uint64).view(np.int64))
+    near = prints.select("f", F.explode(masks).alias("mask")).select("f", F.col("f").bitwiseXOR(F.col("mask")).alias("point"), (F.bit_count("mask") <= inner).alias("inside"))
+    least = near.withColumn("least", F.min(F.when(F.col("inside"), F.col("f"))).over(Window.partitionBy("point")))
+    return least.where(F.col("least") != F.col("f")).select(F.least("least", "f").alias("a"), F.greatest("least", "f").alias("b")).distinct()
+
+
+def links(classes: DataFrame, fp: str = "fp", distance: int = DISTANCE, crowd: int | None = CROWD) -> DataFrame:
+    """a < b: pairs of different fingerprints that differ in at most `distance` bits.
+
+    All such pairs with crowd=None. Otherwise fingerprints under crowded variants come with as many links as connect them.
+    """
     most = 2 * len(SEGMENTS) - 1
     if distance > most:
         raise ValueError(f"with {len(SEGMENTS)} segments the distance can be {most} at most")
     listed = classes.select(F.col(fp).alias("f")).select("f", F.explode(F.expr(_variants("f"))).alias("v")).select("f", "v.variant", "v.rest")
+    through = None
+    if crowd is not None:
+        crowded = cut(_crowded(classes, fp, crowd))
+        if not crowded.isEmpty():
+            through = _by_midpoints(listed.join(crowded, ["variant", "rest"], "left_semi").select("f").distinct(), distance)
+            listed = listed.join(crowded, ["variant", "rest"], "left_anti")
     a, b = listed.withColumnRenamed("f", "a"), listed.withColumnRenamed("f", "b")
     near = F.expr(f"a < b and bit_count(a ^ b) <= {distance} and variant = {_first_shared('(a ^ b)')}")
-    return a.join(b, ["variant", "rest"]).where(near).select("a", "b")
+    pairs = a.join(b, ["variant", "rest"]).where(near).select("a", "b")
+    return pairs if through is None else pairs.unionByName(through)
 
 
-def groups(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
+def groups(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE, distance: int = DISTANCE, crowd: int = CROWD) -> DataFrame:
     """key, fp, component_id (the smallest key reachable over links, itself included)."""
     prints = cut(fingerprints(docs, key, text, shingle))
     classes = cut(prints.groupBy("fp").agg(F.min(key).alias("least")))
-    parts = components(links(classes, "fp", distance))
+    parts = components(links(classes, "fp", distance, crowd))
     named = classes.join(parts, classes.fp == parts.node, "left").withColumn("part", F.coalesce("component", "fp")).select("fp", "least", "part")
     least = named.groupBy("part").agg(F.min("least").alias("component_id"))
     by_print = cut(named.join(least, "part").select("fp", "component_id"))
