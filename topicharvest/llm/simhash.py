@@ -35,6 +35,7 @@ DISTANCE = 4
 SEED = 42
 SEGMENTS = ((0, 21), (21, 21), (42, 22))  # lowest bit, length
 CROWD = 2_000  # fingerprints with one segment in common, above which the segment's variants are not paired
+SALT = 32
 _PART = 20_000
 
 
@@ -145,9 +146,12 @@ def groups(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: in
     prints = cut(fingerprints(docs, key, text, shingle))
     classes = cut(prints.groupBy("fp").agg(F.min(key).alias("least")))
     parts = components(links(classes, "fp", distance, crowd))
-    named = classes.join(parts, classes.fp == parts.node, "left").withColumn("part", F.coalesce("component", "fp")).select("fp", "least", "part")
-    least = named.groupBy("part").agg(F.min("least").alias("component_id"))
-    by_print = cut(named.join(least, "part").select("fp", "component_id"))
+    named = classes.join(parts, classes.fp == parts.node, "left").select("fp", "least", "component")
+    linked = named.where("component is not null")
+    # a component may hold much of the corpus, so its members meet its least key under SALT keys
+    least = linked.groupBy("component").agg(F.min("least").alias("component_id")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    joined = linked.withColumn("salt", F.pmod(F.xxhash64("fp"), F.lit(SALT)).cast("int")).join(least, ["component", "salt"]).select("fp", "component_id")
+    by_print = cut(named.where("component is null").select("fp", F.col("least").alias("component_id")).unionByName(joined))
     return prints.join(by_print, "fp").select(key, "fp", "component_id")
 
 
