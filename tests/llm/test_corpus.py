@@ -1,5 +1,6 @@
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -259,6 +260,32 @@ def test_empty_corpus(spark):
     assert pll.scored(docs, words, net).count() == 0
 
 
+@pytest.mark.parametrize("lookup", [0, 40, 50_000])
+def test_every_word_has_its_own_probability(spark, lookup):
+    rng = np.random.default_rng(5)
+    lines = [" ".join(f"w{int(x)}" for x in rng.zipf(1.3, 60) % 3000) for _ in range(60)]
+    lines += ["w1 zzxqing w2", "w1 fooing w2", "w1 FOOING w2", None, "", " "]
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(lines)] + [(None, lines[0]), (5, lines[5])], "doc_id long, text string")
+    words, net = pll.fit(docs)
+    texts = [r.text for r in docs.collect()]
+    counts = Counter(w for t in texts for w in pll.words_of(t))
+    numbers, totals = pll.Numbers(words), Counter()
+    for w, n in counts.items():
+        totals[numbers[w]] += n
+    want = []
+    for t, k in zip(texts, [r.doc_id for r in docs.collect()], strict=True):
+        ids = [0, *(numbers[w] for w in pll.words_of(t)), 0]
+        classes = sum(float(net.log_probabilities(np.array([a]), np.array([c]))[0, b]) for a, b, c in zip(ids, ids[1:], ids[2:], strict=False))
+        want.append((-1 if k is None else k, len(ids) - 2, classes + sum(np.log(counts[w] / totals[numbers[w]]) for w in pll.words_of(t))))
+    got = sorted((-1 if r.doc_id is None else r.doc_id, r.n_tokens, r.score) for r in pll.token_scored(docs, lookup=lookup).collect())
+    assert [x[:2] for x in got] == [x[:2] for x in sorted(want)]
+    assert np.allclose([x[2] for x in got], [x[2] for x in sorted(want)], rtol=1e-3, atol=1e-3)
+    by_id = {k: s for k, _, s in got}
+    # one class, but one word is twice as frequent as the other
+    assert numbers["zzxqing"] == numbers["fooing"] and abs(by_id[61] - by_id[60] - np.log(2)) < 1e-6 and by_id[61] == by_id[62]
+    assert pll.token_scored(docs.where("false")).count() == 0
+
+
 # ---- the pipeline
 
 

@@ -1,15 +1,19 @@
 """Document scores by masked pseudo-likelihood.
 
-Each token is predicted from the token on its left and the one on its right by a small network (two embeddings, one hidden
-layer, softmax) that numpy trains; a document's score is the sum of the logarithms of these conditional probabilities.
+The probability of a token is that of its class between the classes of its two neighbours, times that of the word within
+its class. A document's score is the sum of the logarithms of these conditional probabilities.
 
-The vocabulary, the most frequent words of the whole corpus plus classes of word endings for all others, and the counts
-of (left, token, right) come from every document. Because the network sees the neighbours only, these counts are all that
-training needs: CLASSES^3 cells at most, whatever the corpus, so one bounded table stands for every token there is, and
-each step is a full pass over the corpus. Likewise the trained network is CLASSES^3 log-probabilities, which workers look up.
+Classes (the most frequent words one by one, all others by their ending) are predicted by a small network (two embeddings,
+one hidden layer, softmax) that numpy trains. Its training set, the counts of (left, token, right) of every document, has
+CLASSES^3 cells at most, and so has the trained network, which workers look up.
+
+Words within a class have their share of the class's tokens in the whole corpus. These counts cover every word there is, so
+they grow with the corpus and stay a distributed table. Workers hold the LOOKUP most frequent words, and the other words of
+each document meet the table in a join; no word is left out, and no word of the join is frequent.
 
 Defined results: null text is empty; a text without words has score 0 and mean 0; repeated rows stay repeated; equal counts
-rank by word; an empty corpus gives a uniform network; other columns are not read.
+rank by word; an empty corpus gives a uniform network; words that the counts lack pass for words seen once; other columns
+are not read.
 """
 
 from __future__ import annotations
@@ -20,15 +24,17 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow
+from .common import arrow, cut
 
 CLASSES = 128
 ENDINGS = 32  # of the classes; they hold the words outside the vocabulary
 HIDDEN, STEPS, RATE = 24, 160, 0.03
 EDGE = 0
+LOOKUP = 50_000  # words whose counts every worker holds
 _FLUSH_WORDS = 100_000
 _FLUSH_TOKENS = 1 << 18
 _KEPT_WORDS = 100_000
@@ -54,8 +60,8 @@ class Numbers(dict):
         return n
 
 
-def vocabulary(docs: DataFrame, text: str = "text", size: int = CLASSES - ENDINGS - 1) -> list[str]:
-    """The most frequent words of all documents; size is fixed."""
+def word_counts(docs: DataFrame, text: str = "text") -> DataFrame:
+    """word, n of every word of all documents."""
 
     def run(batches):
         counts: Counter[str] = Counter()
@@ -74,8 +80,16 @@ def vocabulary(docs: DataFrame, text: str = "text", size: int = CLASSES - ENDING
 
     each = arrow(docs.select(text), run, "word string, n long")
     # each task sends a word once or a few times, so there is nothing to gain from summing before the shuffle
-    top = each.repartition("word").groupBy("word").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "word").limit(size)
-    return [r.word for r in top.collect()]
+    return each.repartition("word").groupBy("word").agg(F.sum("n").alias("n"))
+
+
+def most_frequent(counted: DataFrame, size: int) -> list[tuple[str, int]]:
+    return [(r.word, r.n) for r in counted.orderBy(F.desc("n"), "word").limit(size).collect()]
+
+
+def vocabulary(docs: DataFrame, text: str = "text", size: int = CLASSES - ENDINGS - 1) -> list[str]:
+    """The most frequent words of all documents, which are classes of their own; size is fixed."""
+    return [w for w, _ in most_frequent(word_counts(docs, text), size)]
 
 
 def _codes(numbers: Numbers, texts, classes: int) -> tuple[np.ndarray, np.ndarray]:
@@ -121,6 +135,7 @@ class Network:
     hidden: np.ndarray
     out: np.ndarray
     bias: np.ndarray
+    totals: np.ndarray | None = None  # tokens of each class in the training set
 
     def parameters(self) -> list[np.ndarray]:
         return [self.left, self.right, self.hidden, self.out, self.bias]
@@ -158,16 +173,17 @@ def loss_and_gradient(net: Network, l: np.ndarray, r: np.ndarray, target: np.nda
 def train(code: np.ndarray, n: np.ndarray, classes: int = CLASSES, hidden: int = HIDDEN, steps: int = STEPS, rate: float = RATE, seed: int = 7) -> Network:
     rng = np.random.default_rng(seed)
     f = np.float32
-    net = Network(*(rng.normal(0, 0.1, s).astype(f) for s in ((classes, hidden), (classes, hidden), (hidden,), (hidden, classes))), np.zeros(classes, dtype=f))
+    net = Network(*(rng.normal(0, 0.1, s).astype(f) for s in ((classes, hidden), (classes, hidden), (hidden,), (hidden, classes))), np.zeros(classes, dtype=f), np.zeros(classes))
     if not len(code):
         net.out[:] = 0
         return net
     left, token, right = code // classes**2, code // classes % classes, code % classes
     context, at = np.unique(left * classes + right, return_inverse=True)
+    net.totals = np.bincount(token, n, classes)
     target = np.zeros((len(context), classes), dtype=f)
     target[at, token] = n / n.sum()
     l, r = context // classes, context % classes  # noqa: E741
-    net.bias[:] = np.log((np.bincount(token, n, classes) + 0.5) / (n.sum() + 0.5 * classes))
+    net.bias[:] = np.log((net.totals + 0.5) / (n.sum() + 0.5 * classes))
     first, second = ([np.zeros_like(x) for x in net.parameters()] for _ in range(2))
     for step in range(1, steps + 1):
         _, gradient = loss_and_gradient(net, l, r, target)
@@ -178,14 +194,14 @@ def train(code: np.ndarray, n: np.ndarray, classes: int = CLASSES, hidden: int =
     return net
 
 
-def fit(docs: DataFrame, text: str = "text") -> tuple[list[str], Network]:
-    words = vocabulary(docs, text)
+def fit(docs: DataFrame, text: str = "text", words: list[str] | None = None) -> tuple[list[str], Network]:
+    words = vocabulary(docs, text) if words is None else words
     rows = counts(docs, words, text).toArrow().sort_by("code")
     return words, train(rows.column("code").to_numpy().astype(np.int64), rows.column("n").to_numpy().astype(np.float64))
 
 
 def scored(docs: DataFrame, words: list[str], net: Network, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """key, n_tokens, score (sum of log-probabilities) and mean_score."""
+    """key, n_tokens, score (sum of the log-probabilities of the tokens' classes) and mean_score."""
     kind = docs.schema[key].dataType.simpleString()
     classes = len(net.bias)
     table = docs.sparkSession.sparkContext.broadcast(net.table())
@@ -202,3 +218,53 @@ def scored(docs: DataFrame, words: list[str], net: Network, key: str = "doc_id",
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(size, pa.int64()), pa.array(total, pa.float64()), pa.array(total / np.maximum(size, 1), pa.float64())], names=[key, "n_tokens", "score", "mean_score"])
 
     return arrow(docs.select(key, text), run, f"`{key}` {kind}, n_tokens long, score double, mean_score double")
+
+
+def token_scored(docs: DataFrame, key: str = "doc_id", text: str = "text", lookup: int = LOOKUP) -> DataFrame:
+    """key, n_tokens, score (sum of the tokens' log-probabilities) and mean_score; docs are the corpus as well."""
+    counted = cut(word_counts(docs, text))
+    top = most_frequent(counted, max(lookup, CLASSES - ENDINGS - 1))
+    words, net = fit(docs, text, [w for w, _ in top[: CLASSES - ENDINGS - 1]])
+    return by_words(docs, words, net, counted, top[:lookup], key, text)
+
+
+def by_words(docs: DataFrame, words: list[str], net: Network, counted: DataFrame, top: list[tuple[str, int]], key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Scores of classes and of words within them. counted (word, n): all words; top: those that workers look up."""
+    kind = docs.schema[key].dataType.simpleString()
+    classes = len(net.bias)
+    table = docs.sparkSession.sparkContext.broadcast((net.table(), np.log(np.maximum(net.totals, 1)), {w: float(np.log(n)) for w, n in top}))
+
+    def run(batches):
+        numbers, (logp, log_totals, known) = Numbers(words, classes, ENDINGS), table.value
+        row = TaskContext.get().partitionId() << 40
+        for batch in batches:
+            for at in range(0, len(batch), 200):
+                keys, texts = batch.column(0).slice(at, 200), batch.column(1).slice(at, 200)
+                code, size = _codes(numbers, texts, classes)
+                each = logp[code] - log_totals[code // classes % classes]
+                score = np.bincount(np.repeat(np.arange(len(size)), size), each, len(size))
+                rest, owner, times = [], [], []
+                for i, t in enumerate(texts):
+                    for w, m in Counter(words_of(t.as_py())).items():
+                        x = known.get(w)
+                        if x is None:
+                            rest.append(w)
+                            owner.append(row + i)
+                            times.append(m)
+                        else:
+                            score[i] += m * x
+                rows, none = np.arange(row, row + len(size)), len(rest)
+                row += len(size)
+                # a space can't be in a word: documents' own rows meet no word, and no common key
+                columns = [
+                    pa.concat_arrays([pa.array([f" {r}" for r in rows], pa.string()), pa.array(rest, pa.string())]), pa.array(np.concatenate([rows, np.array(owner, dtype=np.int64)])), pa.array([0] * len(rows) + times, pa.int64()),
+                    pa.concat_arrays([keys, pa.nulls(none, keys.type)]), pa.concat_arrays([pa.array(size), pa.nulls(none, pa.int64())]), pa.concat_arrays([pa.array(score), pa.nulls(none, pa.float64())]),
+                ]
+                yield pa.RecordBatch.from_arrays(columns, names=["word", "row", "times", "key", "n_tokens", "of_classes"])
+
+    rows = arrow(docs.select(key, text), run, f"word string, row long, times long, key {kind}, n_tokens long, of_classes double")
+    # the logarithm of 1 is 0, so words seen once need no partner
+    both = rows.join(counted.where("n > 1").select("word", F.log("n").alias("log_n")), "word", "left")
+    total = F.sum(F.coalesce("of_classes", F.lit(0.0)) + F.coalesce(F.col("times") * F.col("log_n"), F.lit(0.0)))
+    out = both.groupBy("row").agg(F.first("key", True).alias(key), F.max("n_tokens").alias("n_tokens"), total.alias("score"))
+    return out.select(key, "n_tokens", "score", (F.col("score") / F.greatest("n_tokens", F.lit(1))).alias("mean_score"))

@@ -49,8 +49,7 @@ def op9_quality_score(spark, sf_dir):
 
 
 def op10_pseudo_likelihood(spark, sf_dir):
-    docs = read(spark, sf_dir, "documents")
-    return pll.scored(docs, *pll.fit(docs))
+    return pll.token_scored(read(spark, sf_dir, "documents"))
 
 
 QUERIES = {f.__name__: f for f in (op1_gif_media, op2_winnow_decontamination, op3_token_counts, op4_secret_scan, op5_url_rules, op6_chat_format, op7_sentencepiece, op8_simhash_components, op9_quality_score, op10_pseudo_likelihood)}
