@@ -8,7 +8,7 @@ one hidden layer, softmax) that numpy trains. Its training set, the counts of (l
 CLASSES^3 cells at most, and so has the trained network, which workers look up.
 
 Words within a class have their share of the class's tokens in the whole corpus. These counts cover every word there is, so
-they grow with the corpus and stay a distributed table. Workers hold the LOOKUP most frequent words, and the other words of
+they grow with the corpus and stay a distributed table. Workers hold at most LOOKUP words, the most frequent ones, and the other words of
 each document meet the table in a join; no word is left out, and no word of the join is frequent.
 
 Defined results: null text is empty; a text without words has score 0 and mean 0; repeated rows stay repeated; equal counts
@@ -87,6 +87,17 @@ def most_frequent(counted: DataFrame, size: int) -> list[tuple[str, int]]:
     return [(r.word, r.n) for r in counted.orderBy(F.desc("n"), "word").limit(size).collect()]
 
 
+def at_most(counted: DataFrame, size: int) -> list[tuple[str, int]]:
+    """The words above the least count that leaves no more than `size` of them; a sorted limit would send that many a partition."""
+    left, least = size, None
+    for n, words in sorted(((r.n, r["count"]) for r in counted.groupBy("n").count().collect()), reverse=True):
+        left -= words
+        if left < 0:
+            break
+        least = n
+    return [] if least is None else [(r.word, r.n) for r in counted.where(F.col("n") >= least).collect()]
+
+
 def vocabulary(docs: DataFrame, text: str = "text", size: int = CLASSES - ENDINGS - 1) -> list[str]:
     """The most frequent words of all documents, which are classes of their own; size is fixed."""
     return [w for w, _ in most_frequent(word_counts(docs, text), size)]
@@ -223,9 +234,8 @@ def scored(docs: DataFrame, words: list[str], net: Network, key: str = "doc_id",
 def token_scored(docs: DataFrame, key: str = "doc_id", text: str = "text", lookup: int = LOOKUP) -> DataFrame:
     """key, n_tokens, score (sum of the tokens' log-probabilities) and mean_score; docs are the corpus as well."""
     counted = cut(word_counts(docs, text))
-    top = most_frequent(counted, max(lookup, CLASSES - ENDINGS - 1))
-    words, net = fit(docs, text, [w for w, _ in top[: CLASSES - ENDINGS - 1]])
-    return by_words(docs, words, net, counted, top[:lookup], key, text)
+    words, net = fit(docs, text, [w for w, _ in most_frequent(counted, CLASSES - ENDINGS - 1)])
+    return by_words(docs, words, net, counted, at_most(counted, lookup), key, text)
 
 
 def by_words(docs: DataFrame, words: list[str], net: Network, counted: DataFrame, top: list[tuple[str, int]], key: str = "doc_id", text: str = "text") -> DataFrame:
