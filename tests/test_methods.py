@@ -200,6 +200,17 @@ def test_crawl_equals_fixpoint_and_keeps_its_bounds(spark):
     assert called == [2]
 
 
+def test_crawl_has_no_silent_round_limit(spark):
+    e, kinds = bridge(spark)
+    pages = spark.createDataFrame([(i, "h.example.org") for i in range(1, 9)], "node long, host string")
+    start = crawl.seed_state(spark.createDataFrame([(1, "T")], "node long, topic string"), pages)
+    start.round = 200  # as after a long first crawl
+    assert crawl.crawl(start, pages, e, crawl.by_table(kinds), crawl.CrawlConfig(batch=2)).visited.count() == 8
+    assert crawl.crawl(start, pages, e, crawl.by_table(kinds), crawl.CrawlConfig(batch=2, max_rounds=20)).visited.count() == 8
+    with pytest.raises(RuntimeError):
+        crawl.crawl(start, pages, e, crawl.by_table(kinds), crawl.CrawlConfig(batch=2, max_rounds=2))
+
+
 def test_frontier_invariants(spark):
     rng = random.Random(5)
     rows = [("T" if rng.random() < 0.7 else "U", rng.randrange(60), f"h{rng.randrange(4)}.d{rng.randrange(2)}.example.org", rng.random(), rng.randrange(5), 0, 1) for _ in range(300)]

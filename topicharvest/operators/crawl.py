@@ -32,7 +32,7 @@ class CrawlConfig:
     batch: int = 1_000
     max_pages: int | None = None
     max_depth: int | None = None
-    max_rounds: int = 200
+    max_rounds: int | None = None  # of this call; work left then is an error
     reopen: bool = True
     phase: str = "harvesting"
     domains: DataFrame | None = field(default=None, compare=False)
@@ -81,7 +81,8 @@ def crawl(state: CrawlState, pages: DataFrame, links: DataFrame, classify: Calla
     fetched; a topic ending in OTHERS rejects.
     """
     hosts = pages.select("node", "host")
-    while state.round < config.max_rounds:
+    first = state.round
+    while True:
         budget = config.batch
         if config.max_pages is not None:
             budget = min(budget, config.max_pages - state.visited.select("node").distinct().count())
@@ -94,6 +95,8 @@ def crawl(state: CrawlState, pages: DataFrame, links: DataFrame, classify: Calla
         batch = cut(one.select("node", "x.*").orderBy(F.round("priority", 9).desc(), "node").limit(budget))
         if batch.isEmpty():
             break
+        if config.max_rounds is not None and state.round - first >= config.max_rounds:
+            raise RuntimeError(f"{config.max_rounds} rounds have passed and the queues aren't empty")
         batch_ = F.broadcast(batch)  # at most `batch` rows
         known = state.visited.join(F.broadcast(batch.select("node")), "node", "left_semi").select("node", c("topic").alias("k_topic"), c("confidence").alias("k_conf"))
         fetched = hosts.join(F.broadcast(batch.select("node")), "node", "left_semi").join(known.select("node"), "node", "left_anti")

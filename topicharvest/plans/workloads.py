@@ -52,7 +52,7 @@ def portal(t, lang: str = "de", others: int = 400, batch: int = 300):
     found = state.visited.where("accepted").select("topic", c("node").alias("doc_id"), "confidence")
     nobody = t.spark.createDataFrame([], "topic string, node long, rank long")
     training = cut(archetypes.promote(training, found, nobody, gate=False))
-    harvest = crawl.CrawlConfig(batch=batch, max_rounds=state.round + 60)
+    harvest = crawl.CrawlConfig(batch=batch)
     state = crawl.crawl(crawl.CrawlState(crawl.seed_state(seeds.withColumn("topic", F.lit(lang)), pages).frontier, state.visited.limit(0), state.log, state.round), pages, w, crawl.by_model(v, fitted(training), topics), harvest)
     return state, training, keys
 
