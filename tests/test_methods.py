@@ -211,6 +211,14 @@ def test_crawl_has_no_silent_round_limit(spark):
         crawl.crawl(start, pages, e, crawl.by_table(kinds), crawl.CrawlConfig(batch=2, max_rounds=2))
 
 
+def test_a_line_of_many_documents_is_kept(spark):
+    from topicharvest.sources import graphs
+
+    docs = spark.createDataFrame([(i, f"a licence line that everybody has\nown text of the document {i}") for i in range(1, 71)], "doc_id long, text string")
+    rows = graphs.line_classes(docs).collect()
+    assert sorted(r.doc_id for r in rows) == list(range(1, 71)) and {(r.least_doc, r.n_docs) for r in rows} == {(1, 70)}
+
+
 def test_frontier_invariants(spark):
     rng = random.Random(5)
     rows = [("T" if rng.random() < 0.7 else "U", rng.randrange(60), f"h{rng.randrange(4)}.d{rng.randrange(2)}.example.org", rng.random(), rng.randrange(5), 0, 1) for _ in range(300)]

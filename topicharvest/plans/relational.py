@@ -677,6 +677,15 @@ def _(t):
     return copy_links(t("documents"))
 
 
+@query("op_near_copy_line_classes", """WITH l AS (SELECT DISTINCT doc_id, trim(line) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) >= 20)
+  SELECT md5(line) AS line, doc_id, least_doc, n_docs FROM (SELECT *, min(doc_id) OVER (PARTITION BY line) AS least_doc, count(*) OVER (PARTITION BY line) AS n_docs FROM l) WHERE n_docs > 1""")
+def _(t):
+    """The uncapped relation: two documents share a line exactly if they are members of one class."""
+    from ..sources.graphs import line_classes
+
+    return line_classes(t("documents"))
+
+
 @query("op_near_copy_minhash")
 def _(t):
     from ..operators.dedup import minhash_copies

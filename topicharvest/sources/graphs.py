@@ -2,6 +2,7 @@
 
 A word of a title, a line of a text or a directory links what shares it. Words in more than `limit` titles and lines in more
 than `most` documents link nothing; these bounds are part of the graphs' definition and keep the joins' fan-out fixed.
+`line_classes` has no bound: it holds every shared line as a class of its documents instead of as pairs.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from ..functions.text import tokens
 TITLE_LIMIT = 25
 LINE_MOST = 50
 LINE_CHARS = 20
+LINE_SALT = 32
 
 
 def page_keys(pages: DataFrame) -> DataFrame:
@@ -53,6 +55,21 @@ def copy_links(docs: DataFrame, least_chars: int = LINE_CHARS, most: int = LINE_
     return a.join(b, ["h1", "h2"]).where("src <> dst").select("src", "dst").distinct()
 
 
+def line_classes(docs: DataFrame, least_chars: int = LINE_CHARS) -> DataFrame:
+    """line (its MD5), doc_id, least_doc, n_docs: the members of every line that documents share, however many they are.
+
+    Two documents share a line exactly if they are members of one class; (doc_id, least_doc) are star links that connect
+    a class in as many rows as it has members.
+    """
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") >= least_chars)
+    lines = lines.select(F.md5(F.encode("line", "utf-8")).alias("line"), "doc_id").distinct()
+    shared = lines.groupBy("line").agg(F.min("doc_id").alias("least_doc"), F.count(F.lit(1)).alias("n_docs")).where("n_docs > 1")
+    # the members of a common line meet its class under LINE_SALT keys
+    salted = shared.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(LINE_SALT - 1))))
+    dealt = lines.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(LINE_SALT)).cast("int"))
+    return dealt.join(salted, ["line", "salt"]).select("line", "doc_id", "least_doc", "n_docs")
+
+
 def lifted(links: DataFrame, keys: DataFrame) -> DataFrame:
     """Document links as page links."""
     a = keys.select(F.col("doc_id").alias("src"), F.col("page_id").alias("a"))
