@@ -219,6 +219,30 @@ def test_a_line_of_many_documents_is_kept(spark):
     assert sorted(r.doc_id for r in rows) == list(range(1, 71)) and {(r.least_doc, r.n_docs) for r in rows} == {(1, 70)}
 
 
+def test_near_copies_are_exact_and_copies_are_kept(spark):
+    rng = np.random.default_rng(11)
+    texts = []
+    for _ in range(40):
+        ws = [f"{'abcdefghij'[int(x) % 10]}{'klmnopqrst'[int(x) // 10 % 10]}{'uvwxyzabcd'[int(x) // 100]}" for x in rng.integers(0, 1000, 40)]
+        texts.append(ws)
+        for _ in range(4):
+            other = list(ws)
+            other[int(rng.choice([0, 1, 2, 3, 39, 38]))] = "changed"
+            texts.append(other)
+    docs = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(texts)] + [(900 + i, " ".join(texts[0])) for i in range(30)], "doc_id long, text string")
+    sets = {i: {tuple(x[j : j + 5]) for j in range(len(x) - 4)} for i, x in enumerate(texts)}
+    least = {}
+    for i in sets:
+        least.setdefault(frozenset(sets[i]), i)
+    firsts = sorted(least.values())
+    want = {(a, b) for a in firsts for b in firsts if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    assert want and {(r.a, r.b) for r in dedup.minhash_copies(docs).collect()} == want
+    # one band of 40 rows finds almost nothing by itself
+    assert {(r.a, r.b) for r in dedup.minhash_copies(docs, bands=1, rows=40).collect()} == want
+    members = {r.doc_id: r.class_id for r in dedup.copy_classes(docs).collect()}
+    assert len(members) == docs.count() and all(members[900 + i] == 0 for i in range(30))
+
+
 def test_frontier_invariants(spark):
     rng = random.Random(5)
     rows = [("T" if rng.random() < 0.7 else "U", rng.randrange(60), f"h{rng.randrange(4)}.d{rng.randrange(2)}.example.org", rng.random(), rng.randrange(5), 0, 1) for _ in range(300)]

@@ -693,6 +693,14 @@ def _(t):
     return minhash_copies(t("documents"))
 
 
+@query("op_near_copy_classes")
+def _(t):
+    """The class of exact copies that each document is in; pairs of op_near_copy_minhash are between class_ids."""
+    from ..operators.dedup import copy_classes
+
+    return copy_classes(t("documents"))
+
+
 @query("op_explain_checks")
 def _(t):
     """What the plans of the main scans and joins show, as rows."""
