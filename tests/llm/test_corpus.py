@@ -93,6 +93,16 @@ def test_mined_rules(spark):
     assert urlrules.mine(spark.createDataFrame([], "url string, bad boolean")).count() == 0
 
 
+def test_mined_rules_need_rows_and_significance(spark):
+    # 8 purely bad pages among 3,000: fewer than 0.5 %, but no chance
+    rows = [(f"http://h{i % 50}.example.com/en/{i}", i % 10 == 0) for i in range(3000)] + [(f"http://pills.example.com/en/x{i}", True) for i in range(8)]
+    found = {tuple(r.rule_tokens) for r in urlrules.mine(spark.createDataFrame(rows, "url string, bad boolean")).collect()}
+    assert ("host=pills.example.com",) in found
+    # 5 bad of 6 where half of all are bad is chance
+    noise = [(f"http://a.example.com/de/{i}", i % 2 == 0) for i in range(60)] + [(f"http://b.example.com/en/{i}", i > 0) for i in range(6)]
+    assert urlrules.mine(spark.createDataFrame(noise, "url string, bad boolean")).count() == 0
+
+
 # ---- SimHash and components
 
 

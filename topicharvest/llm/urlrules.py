@@ -1,7 +1,9 @@
 """URL filters: fixed host rules first, association rules for what they don't cover.
 
-URLs become sets of tokens. FP-growth mines labelled URLs for token sets that go with the bad label; rules under the
-support or confidence asked for go, as do rules that hold a smaller rule. A rule is found by its rarest token (inverted
+URLs become sets of tokens. FP-growth mines labelled URLs for token sets that go with the bad label. A rule holds in a fixed
+number of rows at least, whatever the number of labelled URLs, and its share of bad URLs is so far above that
+of all URLs that labels dealt at random would give any such rule with a chance of at most ALPHA (a bound, over all token sets).
+Rules that hold a smaller rule go. A rule is found by its rarest token (inverted
 index) and then compared whole.
 
 Labels: at most MAX_LABELLED rows, those of the smallest hash, train the rules (a documented bound).
@@ -12,6 +14,8 @@ rows stay repeated; without labels nothing is mined; other columns are not read.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,10 +25,12 @@ from .common import ascii_lower, cut
 # Host, path, verdict.
 RULES = (("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow"))
 MAX_LABELLED = 50_000
-MIN_SUPPORT = 0.005
+MIN_SUPPORT = 0.0  # a further bound as a share of rows, for callers
 MIN_CONFIDENCE = 0.6
+ALPHA = 0.01  # chance of any rule where labels are dealt at random
 MIN_COUNT = 5  # rows that a rule must hold in, whatever the share
 BROADCAST_RULES = 10_000
+_RULES = "rule_tokens array<string>, index_token string, support double, confidence double"
 _BAD, _GOOD = "label=bad", "label=good"
 
 
@@ -74,10 +80,19 @@ def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: f
     sample = cut(sample.repartition(n))
     rows = sample.count()
     if not rows:
-        return spark.createDataFrame([], "rule_tokens array<string>, index_token string, support double, confidence double")
+        return spark.createDataFrame([], _RULES)
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(min_support, min_count / rows)), minConfidence=min_confidence, numPartitions=n).fit(sample)
     rules = model.associationRules.where(F.array_contains("consequent", _BAD)).select(F.array_sort("antecedent").alias("rule_tokens"), "support", "confidence")
     rules = cut(rules.where(~F.array_contains("rule_tokens", _GOOD)))
+    base = sample.where(F.array_contains("items", _BAD)).count() / rows
+    if not 0 < base < 1:
+        # nothing to be told apart: with one label alone, every rule has the base rate
+        return spark.createDataFrame([], _RULES)
+    sets = model.freqItemsets.where(~F.array_contains("items", _BAD) & ~F.array_contains("items", _GOOD)).count()
+    # Chernoff's bound on the chance that so many of a rule's rows are bad
+    n_held, q = F.round(F.col("support") * rows / F.col("confidence")), F.col("confidence")
+    good = F.when(q < 1, (1 - q) * F.log((1 - q) / (1 - base))).otherwise(0.0)
+    rules = rules.where((q > base) & (n_held * (q * F.log(q / base) + good) >= math.log(max(1, sets) / ALPHA)))
     single = model.freqItemsets.where(F.size("items") == 1).select(F.col("items")[0].alias("index_token"), "freq")
     rarest = rules.select("rule_tokens", F.explode("rule_tokens").alias("index_token")).join(single, "index_token").groupBy("rule_tokens").agg(F.min_by("index_token", F.struct("freq", "index_token")).alias("index_token"))
     rules = cut(rules.join(rarest, "rule_tokens"))
