@@ -4,7 +4,8 @@ Every stage works on all rows of its input and hands on the columns of documents
 names, end with the first stage. Null text counts as empty: the classifier scores it like any other text, SimHash gives it
 fingerprint zero (one such document of a group stays), it can't be contaminated or hold secrets, and it has no ids. Rows
 without a doc_id pass the near-duplicate stage unless their text is contaminated; of rows that repeat a kept doc_id
-one stays. An empty table gives an empty table of the same columns.
+one stays. An empty table gives an empty table of the same columns. Where no label
+can train the classifier (none, null ones, or all of held-out or absent documents), the first stage keeps every document.
 """
 
 from __future__ import annotations
@@ -21,8 +22,10 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def quality_classifier(spark, docs, sf_dir):
-    """Documents that the classifier rejects go; it learns from the labels of the input."""
+    """Documents that the classifier rejects go; it learns from the labels of the input. Without any to learn from, all stay."""
     forest = quality.fit(docs, read(spark, sf_dir, "labels"))
+    if not len(forest.feature):
+        return docs.select(*COLUMNS)
     return quality.scored(docs, forest, carry=COLUMNS).where(quality.predicted() == 1).select(*COLUMNS)
 
 

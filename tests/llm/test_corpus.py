@@ -331,6 +331,15 @@ def test_pipeline_stages(spark, small, staged):
     assert all(r["round_trip"] for r in pieces)
 
 
+def test_pipeline_without_labels_keeps_all(spark, small, tmp_path):
+    import corpus_pipeline
+
+    docs = common.read(spark, small, "documents")
+    spark.createDataFrame([(1, None, 0), (None, 1, 0), (-5, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = corpus_pipeline.quality_classifier(spark, docs, str(tmp_path))
+    assert kept.count() == docs.count() and kept.columns == list(corpus_pipeline.COLUMNS)
+
+
 def test_pipeline_run(spark, small, staged):
     import corpus_pipeline
 
