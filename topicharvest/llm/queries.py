@@ -88,7 +88,7 @@ base AS ({_found(0, _ASSIGN, 2)} UNION ALL {_found(1, "AKIA[A-Z0-9]{16,}", 0)} U
 long AS (SELECT * FROM ({_found(3, "[A-Za-z0-9+/_-]{20,}", 0)}) WHERE regexp_matches(v, '[0-9]') AND regexp_matches(v, '[A-Za-z]') AND len(list_distinct(string_split(v, ''))) >= 8),
 extra AS (SELECT * FROM long x WHERE NOT EXISTS (SELECT 1 FROM base b WHERE b.doc_id = x.doc_id AND b.s < x.e AND x.s < b.e)),
 cand AS (SELECT * FROM base UNION ALL SELECT * FROM extra),
-stats AS (SELECT v, count(DISTINCT owner) < 3 AS live FROM cand GROUP BY v),
+stats AS (SELECT v, NOT (count(DISTINCT owner) >= 3 OR (count(DISTINCT owner) > 1 AND count(DISTINCT (owner, doc_id)) >= 10)) AS live FROM cand GROUP BY v),
 judged AS (SELECT cand.*, live FROM cand JOIN stats USING (v)),
 shown AS (SELECT doc_id, s, e, kind, ['assign', 'access', 'hex', 'live'][kind + 1] || ':' || CAST(s AS BIGINT) || ':' || CAST(e AS BIGINT) AS txt, live FROM judged),
 agg AS (SELECT doc_id, count(*) FILTER (kind = 0) AS a, count(*) FILTER (kind = 1) AS c, count(*) FILTER (kind = 2) AS h,
