@@ -47,6 +47,21 @@ def test_gif_palette_transparency_disposal_interlace():
     assert lines == [0, 1, 2, 3, 4, 5, 6, 7, 8]
 
 
+def test_gif_that_announces_too_much_has_no_frames(spark):
+    huge = struct.pack("<HHBBB", 65535, 65535, 0, 0, 0)
+    small = struct.pack("<HHBBB", 2, 2, 0, 0, 0)
+    image = lambda w, h, bits: b"\x2c" + struct.pack("<HHHHB", 0, 0, w, h, 0) + bytes([bits]) + b"\x01\x44\x00"
+    bad = [b"GIF89a" + huge + image(1, 1, 2) + b"\x3b", b"GIF89a" + small + image(65535, 65535, 2) + b"\x3b", b"GIF89a" + small + image(2, 2, 200) + b"\x3b", None, b"", b"GIF89a"]
+    good = b"GIF89a" + small + image(2, 2, 2) + b"\x3b"
+    df = spark.createDataFrame([(i, m) for i, m in enumerate([*bad, good])], "`a b` int, media binary")
+    assert [r["a b"] for r in gif.frames(df, "a b").collect()] == [len(bad)]
+
+
+def test_gif_key_names_are_quoted(spark):
+    docs = spark.createDataFrame([(1, "x")], "`a b` long, text string")
+    assert gif.digests(gif.store(docs, "a b"), "a b").columns[0] == "a b" and gif.digests(gif.store(docs, "a b"), "a b").count() == 1
+
+
 def test_gif_operator_with_odd_rows(spark):
     texts = [None, "", "é" * 70, "same", "same", "x" * 70000]
     rows = {r.doc_id: r for r in gif.digests(gif.store(docs_of(spark, texts))).collect()}
@@ -171,6 +186,12 @@ def test_chat_operator(spark):
 # ---- pieces
 
 
+@pytest.mark.parametrize("source", ["{{ 'a' * 1000000000 }}", "{{ '%999999999d' % 1 }}", "{% set x = 'abcdefgh' * 1000000 %}{% set x = x ~ x ~ x %}{{ x }}", "{{ 1 % 0 }}", "{{ [1] + 'a' }}", "{{ 3 | length }}"])
+def test_templates_cannot_grow_or_format(source):
+    with pytest.raises(chat.TemplateError):
+        chat.compiled(source)({})
+
+
 @pytest.fixture(scope="module")
 def unigram():
     from topicharvest import _tokenizer_assets

@@ -6,6 +6,9 @@ loop.last), set, generation. Expressions: strings, numbers, true/false/none, lis
 only, + - * % ~, comparisons, in, and/or/not, a if b else c, filters. Nothing reaches Python attributes or functions.
 What a generation block renders is under the loss mask.
 
+A template can't make a value of more than MOST_CHARS parts (+ * ~), `%` takes numbers alone, and whatever fails while it
+renders is a TemplateError.
+
 Texts can't forge control strings: the filter `escape` puts a backslash before each of \\ < [ ], and `unescape` takes it
 away, so a bare < or [ in the output always comes from the template.
 
@@ -34,6 +37,7 @@ TEMPLATE = (
     "{% else %}<s>[ROLE {{ m.role | escape }}]{{ m.text | escape }}[/ROLE]"
     "{% endif %}{% endfor %}"
 )
+MOST_CHARS = 1 << 24  # of a value that a template makes by + * ~, and of a loop's turns
 _ESCAPED = re.compile(r"([\\<\[\]])")
 _MARKED = re.compile(r"\\([\\<\[\]])")
 
@@ -50,13 +54,38 @@ def unescape(text: str) -> str:
     return _MARKED.sub(r"\1", text)
 
 
+def _sized(size: int) -> None:
+    if size > MOST_CHARS:
+        raise TemplateError(f"a value of {size} parts; {MOST_CHARS} is the most")
+
+
+def _times(a, b):
+    for x, y in ((a, b), (b, a)):
+        if isinstance(x, (str, list)) and isinstance(y, int):
+            _sized(len(x) * max(y, 0))
+    return a * b
+
+
+def _joined(a, b):
+    if isinstance(a, (str, list)) and isinstance(b, (str, list)):
+        _sized(len(a) + len(b))
+    return a + b
+
+
+def _rest(a, b):
+    """The rest of a division; `%` on texts would be a formatting language of its own, with widths of any size."""
+    if isinstance(a, str):
+        raise TemplateError("% takes numbers")
+    return a % b
+
+
 FILTERS: dict[str, Callable] = {
     "escape": lambda x: escape(_show(x)), "trim": lambda x: _show(x).strip(), "upper": lambda x: _show(x).upper(), "lower": lambda x: _show(x).lower(),
     "length": len, "first": lambda x: x[0] if x else None, "last": lambda x: x[-1] if x else None, "default": lambda x, d="": d if x is None else x,
 }
 _BINARY = {
     "==": operator.eq, "!=": operator.ne, "<": operator.lt, ">": operator.gt, "<=": operator.le, ">=": operator.ge,
-    "+": operator.add, "-": operator.sub, "*": operator.mul, "%": operator.mod, "~": lambda a, b: _show(a) + _show(b),
+    "+": _joined, "-": operator.sub, "*": _times, "%": _rest, "~": lambda a, b: _joined(_show(a), _show(b)),
     "in": lambda a, b: a in b, "not in": lambda a, b: a not in b,
 }
 _LEVELS = (("==", "!=", "<", ">", "<=", ">=", "in", "not in"), ("~",), ("+", "-"), ("*", "%"))
@@ -205,7 +234,7 @@ def fold(node):
     if all(x[0] == "const" for x in inner):
         try:
             return ("const", evaluator(node)({}))
-        except (TypeError, ZeroDivisionError, LookupError):
+        except (TypeError, ValueError, ArithmeticError, LookupError):
             return node  # fails when it runs, not before
     if kind == "choose" and rest[0][0] == "const":
         return rest[1] if rest[0][1] else rest[2]
@@ -378,7 +407,12 @@ def compiled(source: str) -> Callable[[dict], tuple[str, list[tuple[int, int]]]]
 
     def render(data: dict):
         out: list[tuple[str, bool]] = []
-        run(dict(data), out, False)
+        try:
+            run(dict(data), out, False)
+        except TemplateError:
+            raise
+        except (TypeError, ValueError, ArithmeticError, LookupError) as e:
+            raise TemplateError(str(e)) from e
         at, spans = 0, []
         for text, masked in out:
             if masked:

@@ -5,8 +5,8 @@ palette); `parse` decodes any GIF87a/89a (LZW code streams, global and local pal
 `compose` applies palettes, transparency and the disposal rules and yields timed frames.
 
 Defined results: null text is the empty text; an empty text is one row of zero samples; equal texts give equal values;
-repeated rows stay repeated; an empty table gives an empty table; media that is null or no GIF has no frames; further
-columns of the input are not read. A code stream that ends early leaves index 0 in what it doesn't cover.
+repeated rows stay repeated; an empty table gives an empty table; media that is null, no GIF, or of a canvas or frame of more than
+MOST_PIXELS pixels has no frames; further columns of the input are not read. A code stream that ends early leaves index 0 in what it doesn't cover.
 """
 
 from __future__ import annotations
@@ -27,6 +27,8 @@ ROW = 64
 FRAME_ROWS = 1024
 DELAY_CS = 4
 _MAX_CODE = 4096
+#: A canvas or a frame of more pixels (32 million) is rejected: a few bytes can announce four thousand million.
+MOST_PIXELS = 1 << 25
 
 
 def _widths(first_free: int, n: int) -> np.ndarray:
@@ -151,12 +153,28 @@ class Frame:
     top: int
     width: int
     height: int
-    indices: np.ndarray
+    codes: bytes
+    min_size: int
+    interlaced: bool
     palette: np.ndarray
     transparent: int | None = None
     disposal: int = 0
     delay_ms: int = 0
 
+    @property
+    def indices(self) -> np.ndarray:
+        """The samples, decoded when asked for and not kept: a GIF takes the memory of its codes, one frame and the canvas."""
+        w, h = self.width, self.height
+        flat = np.zeros(w * h, dtype=np.uint8)
+        got = np.frombuffer(lzw_unpack(self.codes, self.min_size, w * h), dtype=np.uint8)
+        flat[: len(got)] = got
+        lines = flat.reshape(h, w)
+        if not self.interlaced:
+            return lines
+        straight = np.empty_like(lines)
+        straight[np.concatenate([np.arange(a, h, s) for a, s in ((0, 8), (4, 8), (2, 4), (1, 2))])] = lines
+        return straight
+
 
 @dataclass
 class Gif:
@@ -170,6 +188,8 @@ def parse(data: bytes) -> Gif:
     if data[:6] not in (b"GIF87a", b"GIF89a") or len(data) < 13:
         raise ValueError("not a GIF")
     width, height, flags, _, _ = struct.unpack_from("<HHBBB", data, 6)
+    if width * height > MOST_PIXELS:
+        raise ValueError(f"a canvas of {width} x {height} pixels")
     at, gif = 13, Gif(width, height)
 
     def palette(at: int, flags: int) -> tuple[np.ndarray, int]:
@@ -205,16 +225,9 @@ def parse(data: bytes) -> Gif:
                 colours, at = palette(at, flags)
             min_size = data[at]
             body, at = blocks(at + 1)
-            flat = np.zeros(w * h, dtype=np.uint8)
-            got = np.frombuffer(lzw_unpack(body, min_size, w * h), dtype=np.uint8)
-            flat[: len(got)] = got
-            lines = flat.reshape(h, w)
-            if flags & 0x40:
-                order = np.concatenate([np.arange(a, h, s) for a, s in ((0, 8), (4, 8), (2, 4), (1, 2))])
-                straight = np.empty_like(lines)
-                straight[order] = lines
-                lines = straight
-            gif.frames.append(Frame(left, top, w, h, lines, colours, *control))
+            if not 2 <= min_size <= 8 or w * h > MOST_PIXELS:
+                raise ValueError(f"a frame of {w} x {h} pixels of {min_size} bits")
+            gif.frames.append(Frame(left, top, w, h, body, min_size, bool(flags & 0x40), colours, *control))
             control = (None, 0, 0)
         else:
             break
@@ -271,7 +284,7 @@ def frames(df: DataFrame, key: str, media: str = "media") -> DataFrame:
             names = [key, *(x.split(" ")[0] for x in FRAME_SCHEMA.split(", "))]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=names)
 
-    return arrow(df.select(key, media), run, f"{key} {kind}, {FRAME_SCHEMA}")
+    return arrow(df.select(key, media), run, f"`{key}` {kind}, {FRAME_SCHEMA}")
 
 
 def payload_of(text: str | None) -> tuple[bytes, int]:
@@ -292,7 +305,7 @@ def store(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame
                 media.append(encode_payload(payload))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(media, pa.binary())], names=[key, "n_bytes", "media"])
 
-    return arrow(docs.select(key, text), run, f"{key} {kind}, n_bytes long, media binary")
+    return arrow(docs.select(key, text), run, f"`{key}` {kind}, n_bytes long, media binary")
 
 
 def restore(media: bytes) -> tuple[bytes, str]:
@@ -309,7 +322,7 @@ def restore(media: bytes) -> tuple[bytes, str]:
 def digests(stored: DataFrame, key: str = "doc_id") -> DataFrame:
     """Reads the stored bytes back; see the module's text for what the columns hold."""
     kind = stored.schema[key].dataType.simpleString()
-    schema = f"{key} {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    schema = f"`{key}` {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
     def run(batches):
         for batch in batches:
@@ -320,6 +333,6 @@ def digests(stored: DataFrame, key: str = "doc_id") -> DataFrame:
                 rows.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-ROW:]), len(media), hashlib.sha256(media).hexdigest(), feature))
             cols = list(zip(*rows, strict=True)) or [[] for _ in range(6)]
             types = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], names=[x.split(" ")[0] for x in schema.split(", ")])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], names=[key, *(x.split(" ")[0] for x in schema.split(", ")[1:])])
 
     return arrow(stored.select(key, "n_bytes", "media"), run, schema)
