@@ -215,12 +215,42 @@ def test_pieces_equal_the_library(unigram):
         assert lex.decode(lex.encode(w)) == w
 
 
-def test_streaming_search_commits_early_and_exactly():
+def test_streaming_search_commits_early_and_exactly(unigram):
     lex = spm.lexicon()
     text = "▁" + "thesexyzandmore" * 400
-    parts = list(lex.search(text))
-    assert len(parts) > 50
-    assert [i for p in parts for i in p] == [i for p in lex.search(text, window=10**9) for i in p] == lex.short(text)
+    whole = spm.Stream(lex).feed(text, True)
+    for part in (1, 7, 256):
+        stream, parts, held = spm.Stream(lex), [], 0
+        for at in range(0, len(text), part):
+            parts.append(stream.feed(text[at : at + part]))
+            held = max(held, len(stream.text))
+        parts.append(stream.feed("", True))
+        assert b"".join(parts) == whole and held < part + 6 * lex.longest and sum(map(bool, parts)) > min(50, len(parts) - 3)
+    assert np.frombuffer(whole, dtype=np.int32).tolist() == unigram.encode(text[1:])
+
+
+@pytest.mark.parametrize("window", [1, 2, 5, 33, 1000])
+def test_windows_change_nothing(unigram, window):
+    lex = spm.lexicon()
+    rng = random.Random(window)
+    for _ in range(30):
+        t = "".join(rng.choice(["the ", "a", "xyzzy" * 20, " ", "  ", "12", "é", "日本", "\n", "%&", "z" * 50, "word "]) for _ in range(rng.randrange(1, 40)))
+        got = np.frombuffer(b"".join(lex.pieces(t, window)), dtype=np.int32).tolist()
+        assert got == lex.encode(t) and lex.decode(got) == t
+        if not any(c in t for c in "é日%"):
+            assert got == unigram.encode(t)
+
+
+def test_op7_equals_the_library_on_whole_tables(spark, unigram):
+    """Every text of the middle table, through the registered query."""
+    from topicharvest.llm.queries import op7_sentencepiece
+
+    folder = "/root/testdata/sf0.01"
+    got = {r.doc_id: r for r in op7_sentencepiece(spark, folder).collect()}
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{folder}/documents.parquet").select("doc_id", "text").collect()}
+    assert got.keys() == texts.keys()
+    wrong = [i for i, t in texts.items() if got[i].ids_sha256 != spm.ids_digest(unigram.encode(t)) or got[i].n_chars != len(t) or not got[i].round_trip]
+    assert not wrong
 
 
 def test_piece_operator(spark):

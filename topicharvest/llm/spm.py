@@ -9,10 +9,12 @@ The public vocabulary file was trained by merging, and its piece scores are merg
 piece scores of a unigram model. Ids therefore equal those of the library with the same pieces under model type UNIGRAM (tests
 switch the type in memory and compare), not those of its merge procedure; both decode to the same text.
 
-Where two neighbouring characters stand side by side in no piece, no piece spans them, and every path has a boundary
-there. In this vocabulary `▁` after another character is such a place, and so is the step between a letter and any other
-character; both are read off the pieces when the file is loaded. Texts are cut there and the ids of a segment are kept in
-a bounded table; a segment too long for one window goes through the streaming search.
+Where two neighbouring characters stand side by side in no piece, no piece spans them, and all surviving paths converge
+there whatever follows. In this vocabulary `▁` after another character is such a place, and so is the step between a letter and
+any other character; both are read off the pieces when the file is loaded. A text is read in windows of bounded length and the
+ids of every span are committed at these places; those of short spans are remembered in a bounded table, since they can't
+depend on what stands around them. A span without such a place goes through the search in parts and commits wherever its
+paths converge by their scores.
 
 Defined results: null text is empty and has no ids; repeated rows stay repeated; a text's own `▁` decodes to a space, so
 round_trip is false for it; other columns are not read.
@@ -37,6 +39,9 @@ SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
 NO_SCORE = -1e6
 MEMO = 350_000
+WINDOW = 1 << 14  # characters of a text read at a time
+PART = 256  # characters of a long span fed at a time
+LONG = 2  # times the longest piece; spans above it are streams of their own
 _NORMAL, _UNKNOWN, _BYTE, _USER = 1, 2, 6, 4
 
 
@@ -58,7 +63,7 @@ class Lexicon:
         self.table.update(self.scores)
         self.back = [bytes([int(p[3:5], 16)]) if kind == _BYTE else p.encode() if kind in (_NORMAL, _USER) else b"" for p, _, kind in pieces]
         self.segment = self._segments()
-        self.memo = _Packed(self)
+        self.memo = _Committed(self)
         sizes = np.array([len(b) for b in self.back], dtype=np.int64)
         self.blob, self.sizes, self.places = np.frombuffer(b"".join(self.back), dtype=np.uint8), sizes, np.cumsum(sizes) - sizes
 
@@ -74,66 +79,75 @@ class Lexicon:
     def _fallback(self, char: str) -> list[int]:
         return [self.bytes[b] for b in char.encode()] if self.bytes else [self.unknown]
 
-    def search(self, text: str, window: int = 0):
-        """Ids of text, handed out a tuple at a time. window: positions to gather before looking for a common boundary."""
-        get, longest, n = self.table.get, self.longest, len(text)
-        window = max(window, 2 * longest)
-        base, score, back = 0, [0.0], [None]  # of position base + k: best sum, (start, id or None)
-        for i in range(n):
-            here = score[i - base]
-            top = min(longest, n - i)
-            while len(score) <= i - base + top:
-                score.append(None)
-                back.append(None)
-            single = False
-            for size in range(1, top + 1):
-                known = get(text[i : i + size], 0)
-                if known == 0:
-                    break
-                if known is None:
+    def pieces(self, text: str, window: int = WINDOW):
+        """Packed ids of text (32-bit numbers in machine order), handed out as they are committed.
+
+        The text is read a window at a time. Spans that end at a proven boundary are looked up among those committed before, or
+        searched; the open span at a window's end waits for the next, as a stream of its own once it is long.
+        """
+        memo, waiting, stream, last = self.memo, "", None, ""
+        for at in range(0, len(text), window):
+            some = text[at : at + window].replace(" ", SPACE)
+            if at == 0:
+                some = SPACE + some
+            if stream is not None:
+                more = self.segment.match(last + some).end() - 1  # as far as the open span goes on
+                yield stream.feed(some[:more])
+                if more == len(some):
+                    last = some[-1]
                     continue
-                single = single or size == 1
-                k = i - base + size
-                if score[k] is None or here + known[1] > score[k]:
-                    score[k], back[k] = here + known[1], (i, known[0])
-            if not single:
-                k = i - base + 1
-                if score[k] is None or here + self.unknown_score > score[k]:
-                    score[k], back[k] = here + self.unknown_score, (i, None)
-            if i + 1 - base >= window and (i + 1 - base) % longest == 0:
-                common = self._common(base, i + 1, score, back)
-                if common > base:
-                    yield self._path(text, base, common, back)
-                    del score[: common - base], back[: common - base]
-                    base = common
-        if n > base:
-            yield self._path(text, base, n, back)
-
-    @staticmethod
-    def _common(base: int, at: int, score: list, back: list) -> int:
-        """The last boundary that the best paths of all open positions share. Every later path goes through one of these."""
-        open_at = {base + k for k in range(at - base, len(score)) if score[k] is not None}
-        while len(open_at) > 1:
-            last = max(open_at)
-            open_at.discard(last)
-            open_at.add(back[last - base][0] if last > base else base)
-        return open_at.pop()
+                yield stream.feed("", True)
+                stream, some = None, some[more:]
+            spans = self.segment.findall(waiting + some)
+            waiting = spans.pop()
+            if len(memo) > MEMO:
+                memo.clear()
+            yield b"".join([memo[x] for x in spans])
+            if len(waiting) > LONG * self.longest:
+                stream, last = Stream(self), waiting[-1]
+                yield stream.feed(waiting)
+                waiting = ""
+        if stream is not None:
+            yield stream.feed("", True)
+        elif waiting:
+            yield memo[waiting]
 
-    def _path(self, text: str, base: int, end: int, back: list) -> tuple[int, ...]:
-        out = []
-        while end > base:
-            start, piece = back[end - base]
-            out.append([piece] if piece is not None else self._fallback(text[start:end]))
-            end = start
-        return tuple(x for part in reversed(out) for x in part)
-
-    def short(self, text: str) -> list[int]:
-        """The same search for a text that fits into one window."""
-        get, n = self.table.get, len(text)
-        score: list = [None] * (n + 1)
-        origin, piece = [0] * (n + 1), [None] * (n + 1)
-        score[0], unknown = 0.0, self.unknown_score
-        for i in range(n):
+    def packed(self, text: str) -> bytes:
+        return b"".join(self.pieces(text))
+
+    def encode(self, text: str) -> list[int]:
+        return np.frombuffer(self.packed(text), dtype=np.int32).tolist()
+
+    def decode(self, ids) -> str:
+        ids = np.asarray(ids, dtype=np.int64)
+        sizes = self.sizes[ids]
+        ends = np.cumsum(sizes)
+        at = np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.places[ids] - ends + sizes, sizes)
+        return self.blob[at].tobytes().decode("utf-8", "replace").replace(SPACE, " ").removeprefix(" ")
+
+
+class Stream:
+    """The search over a text that arrives in parts. Only what follows the last committed boundary is held."""
+
+    __slots__ = ("lexicon", "text", "at", "score", "origin", "piece")
+
+    def __init__(self, lexicon: Lexicon):
+        self.lexicon, self.text, self.at = lexicon, "", 0
+        self.score, self.origin, self.piece = [0.0], [0], [None]  # best sum of each position, where its last piece begins, its id
+
+    def feed(self, more: str, end: bool = False) -> bytes:
+        """The ids that `more` allows to commit; at the end, all that are left."""
+        lex = self.lexicon
+        text = self.text = self.text + more
+        get, n, unknown = lex.table.get, len(text), lex.unknown_score
+        score, origin, piece = self.score, self.origin, self.piece
+        grow = n + 1 - len(score)
+        score += [None] * grow
+        origin += [0] * grow
+        piece += [None] * grow
+        # a position is gone through once the longest piece from it is in sight
+        upto = n if end else max(self.at, n - lex.longest + 1)
+        for i in range(self.at, upto):
             here, k = score[i], i + 1
             known = get(text[i:k], 0)
             if not known:
@@ -150,51 +164,53 @@ class Lexicon:
                 if k > n:
                     break
                 known = get(text[i:k], 0)
-        out = []
-        while n:
-            i = origin[n]
-            if piece[n] is None:
-                out += self._fallback(text[i:n])[::-1]
+        self.at = upto
+        if end:
+            return self._ids(n)
+        common = self._common()
+        ids = self._ids(common)
+        if common:
+            self.text, self.at = text[common:], upto - common
+            del score[:common], origin[:common], piece[:common]
+            self.origin = [max(0, x - common) for x in origin]
+        return ids
+
+    def _common(self) -> int:
+        """The last boundary on which the best paths of all open positions converge; every later path goes through one of these."""
+        open_at = {k for k in range(self.at, len(self.score)) if self.score[k] is not None}
+        while len(open_at) > 1:
+            last = max(open_at)
+            open_at.discard(last)
+            open_at.add(self.origin[last])
+        return open_at.pop()
+
+    def _ids(self, upto: int) -> bytes:
+        out, k, text, origin, piece = [], upto, self.text, self.origin, self.piece
+        while k:
+            i = origin[k]
+            if piece[k] is None:
+                out += self.lexicon._fallback(text[i:k])[::-1]
             else:
-                out.append(piece[n])
-            n = i
+                out.append(piece[k])
+            k = i
         out.reverse()
-        return out
-
-    def packed(self, text: str) -> bytes:
-        """The ids as 32-bit numbers in machine order."""
-        if not text:
-            return b""
-        whole = SPACE + text.replace(" ", SPACE)
-        memo = self.memo
-        if len(memo) > MEMO:
-            memo.clear()
-        return b"".join([memo[part] for part in self.segment.findall(whole)])
-
-    def encode(self, text: str) -> list[int]:
-        return np.frombuffer(self.packed(text), dtype=np.int32).tolist()
-
-    def decode(self, ids) -> str:
-        ids = np.asarray(ids, dtype=np.int64)
-        sizes = self.sizes[ids]
-        ends = np.cumsum(sizes)
-        at = np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.places[ids] - ends + sizes, sizes)
-        return self.blob[at].tobytes().decode("utf-8", "replace").replace(SPACE, " ").removeprefix(" ")
+        return array("i", out).tobytes()
 
 
-class _Packed(dict):
-    """segment -> packed ids, worked out when first asked for; long segments aren't kept."""
+class _Committed(dict):
+    """span between proven boundaries -> packed ids, searched when first met; long spans aren't kept."""
 
     def __init__(self, lexicon: Lexicon):
         super().__init__()
         self.lexicon = lexicon
 
-    def __missing__(self, part: str) -> bytes:
-        lex = self.lexicon
-        if len(part) <= 2 * lex.longest:
-            ids = self[part] = array("i", lex.short(part)).tobytes()
+    def __missing__(self, span: str) -> bytes:
+        if len(span) <= LONG * self.lexicon.longest:
+            ids = self[span] = Stream(self.lexicon).feed(span, True)
             return ids
-        return b"".join(np.array(some, dtype=np.int32).tobytes() for some in lex.search(part))
+        stream = Stream(self.lexicon)
+        parts = [stream.feed(span[at : at + PART]) for at in range(0, len(span), PART)]
+        return b"".join([*parts, stream.feed("", True)])
 
 
 @lru_cache(maxsize=2)
