@@ -3,6 +3,10 @@
 A round takes the best links of each topic, drops duplicates, fetches, classifies, decides by focus and tunnel, and puts the
 new links into the queues. Only a round number and a few counts are on the driver; every table of the state can be saved
 after a round and a crawl goes on from there.
+
+What a round reads and writes follows its batch: visited pages, fingerprints and the log grow by a table a round (joined together
+every COMPACT rounds) and aren't rewritten; a `Store` lays pages and links out by buckets of the node, of which a batch reads
+its own; the batch grows with the queues (`share`), so that a large crawl takes few rounds.
 """
 
 from __future__ import annotations
@@ -11,17 +15,24 @@ from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..session import cut
+from ..functions import urls
+from ..session import cut, shared_folder
+from . import dedup, hosts
 from . import focus as rules
 from . import frontier as queue
 
 c = F.col
-STATE = ("frontier", "visited", "log")
+STATE = ("frontier", "visited", "log", "prints", "hosts")
+COMPACT = 12
+NOTHING = "ROOT/OTHERS"
 _FRONTIER = "topic string, node long, host string, priority double, depth int, tunnel int, src long"
-_VISITED = "node long, state int, topic string, confidence double, accepted boolean"
-_LOG = "round int, phase string, node long, host string, via string, topic string, confidence double, accepted boolean, depth int, tunnel int, n_links long"
+_VISITED = "node long, state int, topic string, confidence double, accepted boolean, outcome string"
+_LOG = "round int, phase string, node long, host string, via string, topic string, confidence double, accepted boolean, depth int, tunnel int, n_links long, outcome string, slot int"
+_PRINTS = "url_key long, site string, resource string, n_bytes long"
+_HOSTS = "host string, failures int, bad boolean"
 
 
 @dataclass(frozen=True)
@@ -30,6 +41,7 @@ class CrawlConfig:
     tunnel_max: int = 2
     order: str = "prioritised_breadth"
     batch: int = 1_000
+    share: float = 0.0  # of the queued links that a batch takes at least
     max_pages: int | None = None
     max_depth: int | None = None
     max_rounds: int | None = None  # of this call; work left then is an error
@@ -37,8 +49,10 @@ class CrawlConfig:
     phase: str = "harvesting"
     domains: DataFrame | None = field(default=None, compare=False)
     locked: tuple[str, ...] = ()
-    per_host: int | None = None
+    per_host: int | None = None  # pages of a host (and of a domain) at the same time; a round has `slots` times after each other
     per_domain: int | None = None
+    slots: int = 1
+    max_retry: int = hosts.MAX_RETRY
     queues: queue.FrontierConfig = queue.FrontierConfig()
     feedback_after: int | None = None
     feedback: Callable[["CrawlState"], "CrawlState"] | None = field(default=None, compare=False)
@@ -48,13 +62,28 @@ class CrawlConfig:
         """Sharp focus, deep first, at most depth 4, on the seeds' domains."""
         return cls(**{"focus": "sharp", "order": "depth_first", "max_depth": 4, "domains": domains, "phase": "learning", **other})
 
+    @classmethod
+    def polite(cls, **other) -> "CrawlConfig":
+        """Harvesting with the access limits of the frontier's configuration."""
+        q = queue.FrontierConfig()
+        return cls(**{"per_host": q.per_host, "per_domain": q.per_domain, "slots": 32, **other})
+
 
 @dataclass
 class CrawlState:
     frontier: DataFrame
-    visited: DataFrame
+    visited: DataFrame  # may hold a page more than once while a crawl runs; its least state counts
     log: DataFrame
     round: int = 0
+    prints: DataFrame | None = None  # fingerprints of stored pages
+    hosts: DataFrame | None = None
+
+    def __post_init__(self):
+        spark = self.frontier.sparkSession
+        if self.prints is None:
+            self.prints = spark.createDataFrame([], _PRINTS)
+        if self.hosts is None:
+            self.hosts = spark.createDataFrame([], _HOSTS)
 
     def save(self, path: str) -> None:
         for name in STATE:
@@ -62,72 +91,198 @@ class CrawlState:
 
     @classmethod
     def load(cls, spark: SparkSession, path: str, round_: int) -> "CrawlState":
-        return cls(*(spark.read.parquet(f"{path}/round={round_}/{name}") for name in STATE), round_)
+        tables = {name: spark.read.parquet(f"{path}/round={round_}/{name}") for name in STATE}
+        return cls(round=round_, **tables)
+
+
+class Store:
+    """Pages, links and postings on disk in buckets of the node; of each the buckets are read that a set of nodes falls into."""
+
+    def __init__(self, pages: DataFrame, links: DataFrame, postings: DataFrame | None = None, buckets: int = 64):
+        self.buckets, self.spark = buckets, pages.sparkSession
+        self.at = shared_folder(self.spark, "crawl-store")
+        self.pages, self.links = self._lay_out("pages", pages, "node"), self._lay_out("links", links, "src")
+        self.all_postings = None if postings is None else self._lay_out("postings", postings, "doc_id")
+
+    def _lay_out(self, name: str, df: DataFrame, key: str) -> DataFrame:
+        typed = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)
+        df.withColumn("bucket", self.bucket(c(key))).repartition("bucket").write.partitionBy("bucket").parquet(f"{self.at}/{name}")
+        return self.spark.read.schema(f"{typed}, bucket int").parquet(f"{self.at}/{name}")
 
+    def postings(self, docs: DataFrame) -> DataFrame:
+        """The postings of docs (doc_id)."""
+        some = [r[0] for r in docs.select(self.bucket(c("doc_id"))).distinct().collect()]  # as many numbers as buckets at most
+        table = self.all_postings if len(some) == self.buckets else self.all_postings.where(c("bucket").isin(some))
+        return table.drop("bucket").join(docs.select("doc_id").distinct(), "doc_id", "left_semi")
 
-def seed_state(seeds: DataFrame, hosts: DataFrame) -> CrawlState:
-    """seeds (node, topic); hosts (node, host). Seeds have priority 1, depth 0."""
+    def bucket(self, node):
+        return F.pmod(F.xxhash64(node), F.lit(self.buckets)).cast("int")
+
+    def of(self, name: str, nodes: DataFrame, rows: int) -> DataFrame:
+        """pages or links without the buckets that none of the `rows` nodes is in; many nodes are in all of them."""
+        table = getattr(self, name)
+        if rows >= 2 * self.buckets:
+            return table.drop("bucket")
+        some = [r[0] for r in nodes.select(self.bucket(c("node"))).distinct().collect()]  # as many numbers as buckets at most
+        return table.where(c("bucket").isin(some)).drop("bucket")
+
+
+class _Tables:
+    """Pages and links as plain DataFrames, read whole."""
+
+    def __init__(self, pages: DataFrame, links: DataFrame):
+        self.pages, self.links = pages, links
+
+    def of(self, name: str, nodes: DataFrame, rows: int) -> DataFrame:
+        return getattr(self, name)
+
+
+def seed_state(seeds: DataFrame, hosts_: DataFrame) -> CrawlState:
+    """seeds (node, topic); hosts_ (node, host). Seeds have priority 1, depth 0."""
     spark = seeds.sparkSession
-    f = seeds.join(hosts, "node").select("topic", "node", "host", F.lit(1.0).alias("priority"), F.lit(0).alias("depth"), F.lit(0).alias("tunnel"), F.lit(-1).cast("long").alias("src"))
+    f = seeds.join(hosts_, "node").select("topic", "node", "host", F.lit(1.0).alias("priority"), F.lit(0).alias("depth"), F.lit(0).alias("tunnel"), F.lit(-1).cast("long").alias("src"))
     return CrawlState(cut(f), spark.createDataFrame([], _VISITED), spark.createDataFrame([], _LOG))
 
 
-def crawl(state: CrawlState, pages: DataFrame, links: DataFrame, classify: Callable[[DataFrame], DataFrame], config: CrawlConfig) -> CrawlState:
-    """Goes on from `state` until the queues are empty or the page budget is used up.
+def checked_pages(pages: DataFrame, ok=None, mime=None, mime_rules: DataFrame | None = None, declared=None) -> DataFrame:
+    """node, host, url_key, site, resource, n_bytes, url_ok, fetched, typed of pages (page_id, url, html): what a fetch would tell.
+
+    ok says whether fetching works (default: a page with content); mime and declared give the type and the announced size.
+    """
+    prints = dedup.fingerprinted(pages).select(c("page_id").alias("node"), "url_key", c("host").alias("site"), "resource", "n_bytes")
+    told = pages.select(
+        c("page_id").alias("node"), urls.host(c("url")).alias("host"), urls.url_ok(c("url")).alias("url_ok"), F.coalesce(F.col("html").isNotNull() if ok is None else ok, F.lit(False)).alias("fetched"),
+        (F.lit("text/html") if mime is None else mime).alias("mime"), (F.lit(0) if declared is None else declared).alias("declared"), F.length("html").cast("long").alias("size"))
+    told = told.withColumnRenamed("size", "n_bytes")
+    rules_ = pages.sparkSession.createDataFrame(dedup.MIME_RULES, "mime string, allowed boolean, max_bytes long") if mime_rules is None else mime_rules
+    typed = dedup.type_ok(told, rules_).select("node", F.lit(True).alias("typed"))
+    return told.select("node", "host", "url_ok", "fetched").join(prints, "node").join(typed, "node", "left").withColumns({"typed": F.coalesce("typed", F.lit(False)), "n_bytes": F.coalesce("n_bytes", F.lit(0).cast("long"))})
+
+
+def _outcomes(fetched: DataFrame, state: CrawlState, batch: DataFrame) -> DataFrame:
+    """node, outcome: duplicate (by URL or by resource), failed, type, duplicate (by size), or stored; first come, first kept.
+
+    fetched: the batch's pages that weren't visited before, with a rank; a bounded number of rows.
+    """
+    f = fetched.join(F.broadcast(batch.select("node", "rank")), "node")
+    seen = lambda *keys: state.prints.select(*keys).distinct()
+    first = lambda df, *keys: df.withColumn("n", F.row_number().over(W.partitionBy(*keys).orderBy("rank", "node"))).where("n = 1").drop("n")
+    a = first(f.join(seen("url_key"), "url_key", "left_anti"), "url_key")
+    a = cut(first(a.join(seen("site", "resource"), ["site", "resource"], "left_anti"), "site", "resource"))
+    good = a.where("fetched and typed")
+    b = cut(first(good.join(seen("site", "n_bytes"), ["site", "n_bytes"], "left_anti"), "site", "n_bytes").select("node"))
+    marked = a.join(F.broadcast(b.withColumn("kept", F.lit(True))), "node", "left").select("node", F.when(~c("fetched"), "failed").when(~c("typed"), "type").when(c("kept"), "stored").otherwise("duplicate").alias("outcome"))
+    return f.select("node", "host", "rank", "url_key", "site", "resource", "n_bytes").join(marked, "node", "left").withColumn("outcome", F.coalesce("outcome", F.lit("duplicate")))
+
+
+def _host_states(before: DataFrame, outcomes: DataFrame, max_retry: int) -> DataFrame:
+    """host, failures (in a row), bad: attempts in order of their rank go on from what is known of a host."""
+    tried = outcomes.where("outcome <> 'duplicate'").select("host", "rank", (c("outcome") == "failed").alias("failed"))
+    last = tried.groupBy("host").agg(F.max(F.when(~c("failed"), c("rank"))).alias("good"), F.collect_list("failed").alias("all"))
+    runs = tried.join(last.select("host", "good"), "host").groupBy("host").agg(F.count_if(c("failed") & (c("good").isNull() | (c("rank") > c("good")))).cast("int").alias("n"), F.max("good").isNull().alias("none_good"))
+    both = before.join(runs, "host", "full")
+    now = F.when(c("n").isNull(), c("failures")).when(c("none_good"), c("n") + F.coalesce("failures", F.lit(0))).otherwise(c("n"))
+    return both.select("host", now.cast("int").alias("failures"), (F.coalesce("bad", F.lit(False)) | (now >= max_retry)).alias("bad"))
 
-    The log grows by a table a round and isn't rewritten; visited pages and queues are.
 
-    pages (node, host): the store. links (src, dst). classify(batch with node) -> (node, topic, confidence) for what was
-    fetched; a topic ending in OTHERS rejects.
+def crawl(state: CrawlState, pages: DataFrame | Store, links: DataFrame | None, classify: Callable[[DataFrame], DataFrame], config: CrawlConfig) -> CrawlState:
+    """Goes on from `state` until the queues are empty or the page budget is used up.
+
+    pages (node, host): the store. links (src, dst). Or pages is a Store of both. Where pages are those of checked_pages, guards,
+    duplicate levels, types, failures and host states decide what is stored. classify(stored pages of the batch, with node) ->
+    (node, topic, confidence); a topic ending in OTHERS rejects. Every page reached counts as visited, and a page that isn't stored
+    is closed for good.
     """
-    hosts = pages.select("node", "host")
-    first = state.round
+    store = pages if isinstance(pages, Store) else _Tables(pages, links)
+    checked = "url_key" in store.pages.columns
+    spark, first, parts = store.pages.sparkSession, state.round, 0
     while True:
         budget = config.batch
+        if config.share:
+            budget = max(budget, int(config.share * state.frontier.count()))
         if config.max_pages is not None:
             budget = min(budget, config.max_pages - state.visited.select("node").distinct().count())
             if budget <= 0:
                 break
         ready = queue.lock_domains(state.frontier, list(config.locked)) if config.locked else state.frontier
-        outgoing = queue.next_batch(ready, config.order, min(budget, config.queues.outgoing_cap), config.domains, config.max_depth, config.per_host, config.per_domain)
+        if checked:
+            ready = ready.join(state.hosts.where("bad").select("host"), "host", "left_anti")
+        limit = budget if config.share else min(budget, config.queues.outgoing_cap)
+        quota = [None if x is None else x * config.slots for x in (config.per_host, config.per_domain)]
+        outgoing = queue.next_batch(ready, config.order, limit, config.domains, config.max_depth, *quota)
         one = outgoing.groupBy("node").agg(F.min_by(F.struct("topic", "host", "priority", "depth", "tunnel", "src"), F.struct("tunnel", (-F.round("priority", 9)).alias("p"), "topic")).alias("x"))
         # several topics may ask for as many pages as the budget has; the batch is a bounded number of rows
-        batch = cut(one.select("node", "x.*").orderBy(F.round("priority", 9).desc(), "node").limit(budget))
-        if batch.isEmpty():
+        best = [F.round("priority", 9).desc(), c("node")]
+        batch = one.select("node", "x.*").orderBy(*best).limit(budget)
+        batch = cut(_slots(batch.withColumn("rank", F.row_number().over(W.orderBy(*best))), config))  # the batch's rows
+        taken = batch.count()
+        if not taken:
             break
         if config.max_rounds is not None and state.round - first >= config.max_rounds:
             raise RuntimeError(f"{config.max_rounds} rounds have passed and the queues aren't empty")
-        batch_ = F.broadcast(batch)  # at most `batch` rows
-        known = state.visited.join(F.broadcast(batch.select("node")), "node", "left_semi").select("node", c("topic").alias("k_topic"), c("confidence").alias("k_conf"))
-        fetched = hosts.join(F.broadcast(batch.select("node")), "node", "left_semi").join(known.select("node"), "node", "left_anti")
-        judged = classify(fetched).select("node", c("topic").alias("here"), "confidence").unionByName(known.select("node", c("k_topic").alias("here"), c("k_conf").alias("confidence")))
+        batch_ = F.broadcast(batch)  # at most `budget` rows
+        nodes = F.broadcast(batch.select("node"))
+        known = state.visited.join(nodes, "node", "left_semi").groupBy("node").agg(F.min_by(F.struct("topic", "confidence", "outcome"), "state").alias("k")).select("node", c("k.topic").alias("here"), c("k.confidence").alias("confidence"), c("k.outcome").alias("outcome"), F.lit(False).alias("fresh"))
+        known = cut(known)
+        new = store.of("pages", batch, taken).join(nodes, "node", "left_semi").join(F.broadcast(known.select("node")), "node", "left_anti")
+        if checked:
+            told = cut(_outcomes(new, state, batch))
+            state = replace(state, hosts=cut(_host_states(state.hosts, told, config.max_retry)), prints=state.prints.unionByName(told.where("outcome = 'stored'").select(*_names(_PRINTS))))
+            kept = told.where("outcome = 'stored'").select("node", "host")
+            away = told.where("outcome <> 'stored'").select("node", F.lit(NOTHING).alias("here"), F.lit(0.0).alias("confidence"), "outcome", F.lit(True).alias("fresh"))
+        else:
+            kept, away = new, None
+        judged = classify(kept).select("node", c("topic").alias("here"), "confidence", F.lit("stored").alias("outcome"), F.lit(True).alias("fresh")).unionByName(known)
+        judged = judged if away is None else judged.unionByName(away)
         got = judged.join(batch_, "node")
         ok, after = rules.step(c("topic"), c("here"), c("tunnel"), config.focus)
-        got = cut(got.withColumns({"accepted": ok, "after": after}))
-        out = got.where(c("after") <= config.tunnel_max)
+        stored = c("outcome") == "stored"
+        got = cut(got.withColumns({"accepted": stored & ok, "after": F.when(stored, after).otherwise(0)}))
+        out = got.where(stored & (c("after") <= config.tunnel_max))
         # accepted pages hand on their own class and confidence; rejected ones what the last accepted page had, halved
         handed = out.select(
             c("node").alias("from"), F.when(c("accepted"), c("here")).otherwise(c("topic")).alias("topic"), c("depth"), c("after").alias("tunnel"),
             F.when(c("accepted"), F.greatest("confidence", F.lit(0.0))).otherwise(c("priority") * config.queues.decay).alias("priority"),
         )
-        found = links.join(F.broadcast(handed), links.src == c("from")).select("topic", c("dst").alias("node"), "priority", (c("depth") + 1).alias("depth"), "tunnel", c("from").alias("src"))
-        found = found.where(c("node") != c("src")).join(hosts, "node").select("topic", "node", "host", "priority", "depth", "tunnel", "src")
-        visited = state.visited.unionByName(got.select("node", c("after").alias("state"), c("here").alias("topic"), "confidence", "accepted"))
-        visited = cut(visited.groupBy("node").agg(F.min_by(F.struct("state", "topic", "confidence", "accepted"), "state").alias("x")).select("node", "x.*"))
-        counts = found.groupBy("src").agg(F.count(F.lit(1)).alias("n_links")).withColumnRenamed("src", "node")
-        log = got.join(counts, "node", "left").select(F.lit(state.round).alias("round"), F.lit(config.phase).alias("phase"), "node", "host", c("topic").alias("via"), c("here").alias("topic"), "confidence", "accepted", "depth", "tunnel", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+        mine = store.of("links", batch, taken).join(nodes, c("src") == c("node"), "left_semi").where("src <> dst").select("src", "dst")
+        counts = mine.groupBy(c("src").alias("node")).agg(F.count(F.lit(1)).alias("n_links"))
+        found = mine.join(F.broadcast(handed), c("src") == c("from")).select("topic", c("dst").alias("node"), "priority", (c("depth") + 1).alias("depth"), "tunnel", "src")
+        found = found.join(store.pages.where("url_ok") if checked else store.pages, "node").select(*_names(_FRONTIER))
+        seen = got.select("node", c("after").alias("state"), c("here").alias("topic"), "confidence", "accepted", "outcome")
+        visited = state.visited.unionByName(cut(seen))
+        log = got.join(counts, "node", "left").select(
+            F.lit(state.round).alias("round"), F.lit(config.phase).alias("phase"), "node", "host", c("topic").alias("via"), c("here").alias("topic"), "confidence", "accepted", "depth", "tunnel",
+            # links are extracted once, when a page is stored
+            F.when(stored & c("fresh"), F.coalesce("n_links", F.lit(0))).otherwise(0).alias("n_links"), F.when(c("fresh"), c("outcome")).otherwise("again").alias("outcome"), "slot")
+        # a page seen before is opened again only if this way would leave it with a shorter tunnel
+        again = (c("state") > 0) & (c("tunnel") + 1 < c("state")) if config.reopen else F.lit(False)
+        shut = lambda some, had: some.join(had.select("node", "state"), "node").where(~again).select("node", "topic", "tunnel").distinct()
+        fresh = cut(found).join(shut(found, visited), ["node", "topic", "tunnel"], "left_anti")
         rest = state.frontier.join(batch_.select("node", "topic"), ["node", "topic"], "left_anti")
-        merged = queue.enqueue(rest.select(*_names(_FRONTIER)), found.select(*_names(_FRONTIER)))
-        seen = visited.select("node", c("state").alias("had"))
-        if config.reopen:
-            # a page seen before is opened again only if this way would leave it with a shorter tunnel
-            merged = merged.join(seen, "node", "left").where(c("had").isNull() | ((c("had") > 0) & (c("tunnel") + 1 < c("had")))).drop("had")
-        else:
-            merged = merged.join(seen, "node", "left_anti")
+        rest = rest.join(F.broadcast(shut(rest, F.broadcast(seen))), ["node", "topic", "tunnel"], "left_anti")
+        merged = queue.enqueue(rest.select(*_names(_FRONTIER)), fresh.select(*_names(_FRONTIER)))
         state = replace(state, frontier=cut(queue.cap_queues(merged, config.queues.incoming_cap).select(*_names(_FRONTIER))), visited=visited, log=state.log.unionByName(cut(log.select(*_names(_LOG)))), round=state.round + 1)
+        parts += 1
+        if parts % COMPACT == 0:
+            state = _compact(state)
         if config.feedback is not None and config.feedback_after is not None and state.round == config.feedback_after:
             state = config.feedback(state)
-    return state
+    return replace(_compact(state))
+
+
+def _slots(batch: DataFrame, config: CrawlConfig) -> DataFrame:
+    """batch with the slot in which each page is fetched: at most per_host pages of a host and per_domain of a domain a slot."""
+    slot = F.lit(1)
+    for key, most in ((c("host"), config.per_host), (urls.domain(c("host")), config.per_domain)):
+        if most is not None:
+            slot = F.greatest(slot, F.ceil(F.row_number().over(W.partitionBy(key).orderBy("rank")) / most))
+    return batch.withColumn("slot", slot.cast("int"))
+
+
+def _compact(state: CrawlState) -> CrawlState:
+    """One row a visited page (its least state), and one table instead of one a round."""
+    visited = state.visited.groupBy("node").agg(F.min_by(F.struct(*_names(_VISITED)[1:]), "state").alias("x")).select("node", "x.*")
+    return replace(state, visited=cut(visited), log=cut(state.log), prints=cut(state.prints))
 
 
 def _names(ddl: str) -> list[str]:
@@ -136,7 +291,7 @@ def _names(ddl: str) -> list[str]:
 
 def by_table(classes: DataFrame) -> Callable[[DataFrame], DataFrame]:
     """A classifier that knows: classes (node, topic, confidence)."""
-    return lambda batch: batch.select("node").join(classes, "node", "left").select("node", F.coalesce("topic", F.lit("ROOT/OTHERS")).alias("topic"), F.coalesce("confidence", F.lit(0.0)).alias("confidence"))
+    return lambda batch: batch.select("node").join(classes, "node", "left").select("node", F.coalesce("topic", F.lit(NOTHING)).alias("topic"), F.coalesce("confidence", F.lit(0.0)).alias("confidence"))
 
 
 def by_model(vectors: DataFrame, trained, topics: DataFrame, space: str = "t") -> Callable[[DataFrame], DataFrame]:

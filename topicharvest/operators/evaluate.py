@@ -49,8 +49,11 @@ def cut_table(results: DataFrame, authority: DataFrame, cuts: list[int], top: in
 
 
 def crawl_summary(log: DataFrame) -> DataFrame:
-    """visited, positive, links, hosts, max_depth of a crawl's log."""
-    return log.agg(F.count_distinct("node").alias("visited"), F.count_if("accepted").alias("positive"), F.sum("n_links").alias("links"), F.count_distinct("host").alias("hosts"), F.max("depth").alias("max_depth"))
+    """visited, stored, links, positive, hosts, max_depth of a crawl's log; links are those extracted from stored pages."""
+    fresh = c("outcome") != "again"
+    return log.agg(
+        F.count_distinct("node").alias("visited"), F.count_if(c("outcome") == "stored").alias("stored"), F.coalesce(F.sum("n_links"), F.lit(0)).alias("links"),
+        F.count_distinct(F.when(c("accepted"), c("node"))).alias("positive"), F.count_distinct("host").alias("hosts"), F.max(F.when(fresh, c("depth"))).alias("max_depth"))
 
 
 def harvest_ratio(log: DataFrame) -> DataFrame:

@@ -32,11 +32,12 @@ def priority(confidence, tunnel, decay: float = 0.5):
 
 
 def enqueue(frontier: DataFrame, found: DataFrame) -> DataFrame:
-    """One row for each (topic, node): the highest priority, then the least depth, then the least source."""
+    """One row for each (topic, node): the highest priority of all ways to it, and the way over the shortest tunnel, then of the
+    least depth, then from the least source."""
     both = frontier.unionByName(found) if frontier is not None else found
-    best = F.struct((-F.round("priority", 9)).alias("p"), "depth", "src")
-    rest = [x for x in both.columns if x not in ("topic", "node")]
-    return both.groupBy("topic", "node").agg(F.min_by(F.struct(*rest), best).alias("x")).select("topic", "node", *[f"x.{r}" for r in rest])
+    way = F.struct("tunnel", "depth", "src")
+    one = both.groupBy("topic", "node").agg(F.min("host").alias("host"), F.max("priority").alias("priority"), F.min(way).alias("x"))
+    return one.select("topic", "node", "host", "priority", "x.depth", "x.tunnel", "x.src").select(*both.columns)
 
 
 def cap_queues(frontier: DataFrame, cap: int, salts: int = 32) -> DataFrame:

@@ -132,6 +132,13 @@ def _split(w: DataFrame, x: DataFrame, epochs: int) -> Trained:
     return Trained(w.where(c("feature") != BIAS).select("topic", "space", "feature", c("v").alias("w")), meta.join(sizes, ["topic", "space"]))
 
 
+def margins(x: DataFrame, trained: Trained, C: float = 0.05) -> DataFrame:  # noqa: N803
+    """topic, space, doc_id, y, alpha, xi of the examples from their margins: alpha is 0 beyond the margin 1 and C (the careful choice) up to it."""
+    w = trained.model.unionByName(trained.meta.select("topic", "space", F.lit(BIAS).alias("feature"), c("b").alias("w")))
+    f = x.join(F.broadcast(w.withColumnRenamed("w", "v")), ["topic", "space", "feature"], "left").groupBy("topic", "space", "doc_id", "y").agg(F.round(c("y") * F.sum(c("w") * F.coalesce("v", F.lit(0.0))), 9).alias("m"))
+    return f.select("topic", "space", "doc_id", "y", F.when(c("m") > 1, 0.0).otherwise(float(C)).alias("alpha"), F.greatest(F.lit(0.0), 1 - c("m")).alias("xi"))
+
+
 def train_primal(x: DataFrame, C: float = 1.0, max_iter: int = 60) -> Trained:  # noqa: N803
     """Any number of examples: MLlib's distributed solver, one topic after another; duals follow from the margins.
 

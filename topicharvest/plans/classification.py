@@ -12,7 +12,9 @@ from .analysis import postings, rounded, training_lang, training_toxic
 from .registry import query
 
 c = F.col
-SELECT, PRE, EPOCHS, COST = 200, 500, 5, 0.05
+SELECT, PRE, EPOCHS, COST = features.SELECT, features.PRESELECT, 5, 0.05
+#: Spaces of single terms that differ in how many the selection keeps.
+SIZES = (("t250", 250), ("t500", 500), ("t2000", 2000))
 
 
 # ---- the corpus prepared once per query
@@ -33,16 +35,40 @@ def subgradient(t):
     return v, trn, chosen, x, svm.train_subgradient(x, COST, EPOCHS)
 
 
-_TRAIN = f"""{b.UNIT}, {b.TRAIN_LANG.replace('training AS', 'train1 AS')}, {b.TRAIN_TOXIC.replace('training AS', 'train2 AS')}, training AS (SELECT * FROM train1 UNION ALL SELECT * FROM train2), {b.MI},
-sel AS (SELECT parent, topic, term FROM (SELECT *, row_number() OVER (PARTITION BY parent, topic ORDER BY round(mi, 12) DESC, term) AS rank FROM (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY parent, topic ORDER BY tf DESC, term) AS r FROM mis) WHERE r <= {PRE})) WHERE rank <= {SELECT}),
-topics AS (SELECT DISTINCT parent, topic FROM training), ex AS (SELECT *, count(*) OVER (PARTITION BY topic) / (2.0 * count(*) OVER (PARTITION BY topic, y)) AS k FROM (SELECT s.topic, t.doc_id, CASE WHEN t.topic = s.topic THEN 1 ELSE -1 END AS y FROM topics s JOIN training t USING (parent))),
-x AS (SELECT ex.topic, ex.doc_id, y, k, feature, w FROM ex JOIN uvec USING (doc_id) JOIN sel ON sel.topic = ex.topic AND term = feature UNION ALL SELECT topic, doc_id, y, k, '(bias)', 1.0 FROM ex),
-w1 AS (SELECT topic, feature, {COST} * sum(k * y * w) AS v FROM x GROUP BY ALL)"""
-for _k in range(2, EPOCHS + 1):
-    _TRAIN += f""", f{_k} AS (SELECT topic, doc_id, sum(w * v) AS f FROM x JOIN w{_k - 1} USING (topic, feature) GROUP BY ALL), g{_k} AS (SELECT topic, feature, sum(k * y * w) AS g FROM x JOIN f{_k} USING (topic, doc_id) WHERE round(y * f, 9) < 1 GROUP BY ALL),
-w{_k} AS (SELECT topic, feature, (1 - 1.0 / {_k}) * v + {COST} / {_k} * coalesce(g, 0) AS v FROM w{_k - 1} LEFT JOIN g{_k} USING (topic, feature))"""
-_TRAIN += f""", model AS (SELECT topic, feature, v AS w FROM w{EPOCHS} WHERE feature <> '(bias)'), mm AS (SELECT topic, sum(v) FILTER (feature = '(bias)') AS b, sqrt(sum(v * v) FILTER (feature <> '(bias)')) AS norm_w FROM w{EPOCHS} GROUP BY topic)"""
-_SCORES = _TRAIN + ", hits AS (SELECT doc_id, topic, sum(uvec.w * model.w) AS s FROM uvec JOIN model USING (feature) GROUP BY ALL), scores AS (SELECT d.doc_id, mm.topic, coalesce(s, 0) + b AS f, (coalesce(s, 0) + b) / norm_w AS confidence FROM documents d CROSS JOIN mm LEFT JOIN hits USING (doc_id, topic))"
+def train_sql(sizes=(("t", SELECT),), pre: int = PRE, cost: float = COST, epochs: int = EPOCHS) -> str:
+    """Tables from postings, uvec and training on: sel, topics, ex, x, model (space, topic, feature, w), mm (space, topic, b, norm_w)."""
+    kept = ", ".join(f"('{n}', {k})" for n, k in sizes)
+    out = f"""{b.MI}, sp AS (SELECT * FROM (VALUES {kept}) v(space, size)),
+pre AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY parent, topic ORDER BY tf DESC, term) AS r FROM mis) WHERE r <= {pre}),
+ranked AS (SELECT parent, topic, term, row_number() OVER (PARTITION BY parent, topic ORDER BY round(mi, 12) DESC, term) AS rank FROM pre),
+sel AS (SELECT space, parent, topic, term FROM ranked JOIN sp ON rank <= size),
+topics AS (SELECT DISTINCT parent, topic FROM training),
+ex AS (SELECT *, count(*) OVER (PARTITION BY topic) / (2.0 * count(*) OVER (PARTITION BY topic, y)) AS k
+  FROM (SELECT s.topic, t.doc_id, CASE WHEN t.topic = s.topic THEN 1 ELSE -1 END AS y FROM topics s JOIN training t USING (parent))),
+x AS MATERIALIZED (SELECT space, ex.topic, ex.doc_id, y, k, feature, w FROM ex JOIN uvec USING (doc_id) JOIN sel ON sel.topic = ex.topic AND term = feature
+  UNION ALL SELECT space, topic, doc_id, y, k, '(bias)', 1.0 FROM ex CROSS JOIN sp),
+w1 AS MATERIALIZED (SELECT space, topic, feature, {cost} * sum(k * y * w) AS v FROM x GROUP BY ALL)"""
+    for i in range(2, epochs + 1):
+        out += f""",
+f{i} AS (SELECT space, topic, doc_id, sum(w * v) AS f FROM x JOIN w{i - 1} USING (space, topic, feature) GROUP BY ALL),
+g{i} AS (SELECT space, topic, feature, sum(k * y * w) AS g FROM x JOIN f{i} USING (space, topic, doc_id) WHERE round(y * f, 9) < 1 GROUP BY ALL),
+w{i} AS MATERIALIZED (SELECT space, topic, feature, (1 - 1.0 / {i}) * v + {cost} / {i} * coalesce(g, 0) AS v FROM w{i - 1} LEFT JOIN g{i} USING (space, topic, feature))"""
+    return out + f""",
+model AS (SELECT space, topic, feature, v AS w FROM w{epochs} WHERE feature <> '(bias)'),
+mm AS (SELECT space, topic, sum(v) FILTER (feature = '(bias)') AS b, sqrt(sum(v * v) FILTER (feature <> '(bias)')) AS norm_w FROM w{epochs} GROUP BY space, topic),
+marg AS (SELECT space, topic, doc_id, y, round(y * sum(w * v), 9) AS m FROM x JOIN w{epochs} USING (space, topic, feature) GROUP BY space, topic, doc_id, y),
+radius AS (SELECT space, topic, max(s) AS r2 FROM (SELECT space, topic, doc_id, sum(w * w) AS s FROM x GROUP BY ALL) GROUP BY ALL),
+risk AS (SELECT space, topic, y, round(2 * CASE WHEN m > 1 THEN 0 ELSE {cost} END * r2 + greatest(0, 1 - m), 9) >= 1 AS bad FROM marg JOIN radius USING (space, topic)),
+est AS (SELECT space, topic, coalesce((n_pos - d_pos) / nullif(n_pos - d_pos + d_neg, 0), 0) AS prec FROM (SELECT space, topic, count(*) FILTER (y = 1) AS n_pos, count(*) FILTER (bad AND y = 1) AS d_pos, count(*) FILTER (bad AND y = -1) AS d_neg FROM risk GROUP BY space, topic))"""
+
+
+#: Scores of all documents under every model.
+SCORES_SQL = """hits AS (SELECT doc_id, space, topic, sum(uvec.w * model.w) AS s FROM uvec JOIN model USING (feature) GROUP BY ALL),
+scores AS (SELECT d.doc_id, mm.space, mm.topic, coalesce(s, 0) + b AS f, (coalesce(s, 0) + b) / norm_w AS confidence FROM documents d CROSS JOIN mm LEFT JOIN hits USING (doc_id, space, topic))"""
+_BOTH = f"""{b.UNIT}, {b.TRAIN_LANG.replace('training AS', 'train1 AS')}, {b.TRAIN_TOXIC.replace('training AS', 'train2 AS')},
+training AS (SELECT * FROM train1 UNION ALL SELECT * FROM train2)"""
+_TRAIN = f"{_BOTH}, {train_sql()}"
+_SCORES = f"{_TRAIN}, {SCORES_SQL}"
 
 
 @query("svm_subgradient", f"WITH {_TRAIN} SELECT topic, feature, round(w, 6) + 0 AS w FROM model")
@@ -71,9 +97,9 @@ def _(t):
     return rounded(svm.score_training(x, trained).drop("space"), "confidence")
 
 
-_LEVEL1 = "l1 AS (SELECT doc_id, coalesce(min_by(topic, (-round(confidence, 9), topic)) FILTER (round(f, 9) > 0), 'ROOT/OTHERS') AS topic, coalesce(max(confidence) FILTER (round(f, 9) > 0), max(confidence)) AS confidence, 1 AS level FROM scores JOIN topics USING (topic) WHERE parent = 'ROOT' GROUP BY doc_id)"
+LEVEL1 = "l1 AS (SELECT doc_id, coalesce(min_by(topic, (-round(confidence, 9), topic)) FILTER (round(f, 9) > 0), 'ROOT/OTHERS') AS topic, coalesce(max(confidence) FILTER (round(f, 9) > 0), max(confidence)) AS confidence, 1 AS level FROM scores JOIN topics USING (topic) WHERE parent = 'ROOT' GROUP BY doc_id)"
 _LEVEL2 = "l2 AS (SELECT s.doc_id, coalesce(min_by(s.topic, (-round(s.confidence, 9), s.topic)) FILTER (round(f, 9) > 0), any_value(l1.topic) || '/OTHERS') AS topic, coalesce(max(s.confidence) FILTER (round(f, 9) > 0), max(s.confidence)) AS confidence, 2 AS level FROM scores s JOIN topics t ON t.topic = s.topic JOIN l1 ON l1.doc_id = s.doc_id AND l1.topic = t.parent GROUP BY s.doc_id)"
-TREE_SQL = f"{_SCORES}, {_LEVEL1}, {_LEVEL2}, assigned AS (SELECT * FROM l1 WHERE topic NOT IN (SELECT parent FROM topics) UNION ALL SELECT * FROM l2)"
+TREE_SQL = f"{_SCORES}, {LEVEL1}, {_LEVEL2}, assigned AS (SELECT * FROM l1 WHERE topic NOT IN (SELECT parent FROM topics) UNION ALL SELECT * FROM l2)"
 
 
 def assigned(t):
@@ -198,26 +224,49 @@ def _(t):
     return rounded(estimate.ranked_grid(est), "prec")
 
 
-# ---- combined decisions over a literal table of votes: every pattern of three voters, doc = its number
+# ---- combined decisions of three classifiers for every topic: the same terms, more or fewer of them kept
 
-_VOTES = "votes AS (SELECT d AS doc_id, s AS space, CASE WHEN (d // CAST(pow(2, i) AS BIGINT)) % 2 = 1 THEN 1 ELSE -1 END AS res, 0.1 * (i + 1) + d AS confidence FROM range(8) r(d), (VALUES (0, 'a', 0.9), (1, 'b', 0.5), (2, 'c', 0.45)) v(i, s, p)), prec AS (SELECT * FROM (VALUES ('a', 0.9), ('b', 0.5), ('c', 0.45)) v(space, p))"
+_VOTED = f"{_BOTH}, {train_sql(SIZES)}, {SCORES_SQL}, votes AS (SELECT doc_id, topic, space, CASE WHEN round(f, 9) > 0 THEN 1 ELSE -1 END AS res, confidence FROM scores)"
 
 
-def literal_votes(t):
-    rows = [(d, "T", s, 1 if d >> i & 1 else -1, 0.1 * (i + 1) + d) for d in range(8) for i, s in enumerate("abc")]
-    votes = t.spark.createDataFrame(rows, "doc_id long, topic string, space string, res int, confidence double")
-    return votes, t.spark.createDataFrame([("T", "a", 0.9), ("T", "b", 0.5), ("T", "c", 0.45)], "topic string, space string, prec double")
+def term_votes(t):
+    """(votes of the classifiers over 250, 500 and 2,000 terms on all documents, their estimates)."""
+    v, trn, _ = prepared(t)
+    mi = cut(features.mutual_information(cut(postings(t)), trn))
+    x = features.combine(*(svm.examples(v, trn, features.select_features(mi, k, pre=PRE), name) for name, k in SIZES))
+    x = cut(x)
+    trained = svm.train_subgradient(x, COST, EPOCHS)
+    return cut(svm.decide(v, trained, t("documents"))), cut(estimate.xi_alpha(svm.margins(x, trained, COST), trained.meta))
 
 
-def _meta(name, weight, t1, t2, make):
-    sql = f"WITH {_VOTES} SELECT doc_id, 'T' AS topic, round(s, 6) AS s, CASE WHEN s > {t1} THEN 1 WHEN s < {t2} THEN -1 ELSE 0 END AS res, round(confidence, 6) + 0 AS confidence FROM (SELECT doc_id, round(sum({weight} * res), 9)::DOUBLE AS s, avg(confidence)::DOUBLE AS confidence FROM votes JOIN prec USING (space) GROUP BY doc_id)"
-    query(f"meta_{name}", sql)(lambda t: rounded(make(*literal_votes(t)), "s", "confidence"))
+@query("xi_alpha_terms", f"WITH {_BOTH}, {train_sql(SIZES)} SELECT space, topic, round(prec, 6) + 0 AS prec FROM est")
+def _(t):
+    """The estimate from the margins of the sub-gradient solver, for three feature counts."""
+    return rounded(term_votes(t)[1].select("space", "topic", "prec"), "prec")
+
+
+#: Rule -> (weight of a vote, upper and lower threshold).
+RULES = {"unanimous": ("1.0", 2.5, -2.5), "majority": ("1.0", 0, 0), "weighted": ("prec", 0, 0), "thresholds": ("prec", 0.5, -1)}
+
+
+def meta_sql(name: str) -> str:
+    weight, t1, t2 = RULES[name]
+    return f"SELECT doc_id, topic, s, CASE WHEN s > {t1} THEN 1 WHEN s < {t2} THEN -1 ELSE 0 END AS res, confidence FROM (SELECT doc_id, topic, round(sum({weight} * res), 9)::DOUBLE AS s, avg(confidence)::DOUBLE AS confidence FROM votes JOIN est USING (space, topic) GROUP BY doc_id, topic)"
+
+
+def decided(name: str, votes, est):
+    if name == "unanimous":
+        return meta.meta_unanimous(votes, len(SIZES))
+    if name == "majority":
+        return meta.meta_majority(votes)
+    if name == "weighted":
+        return meta.meta_weighted(votes, est)
+    _, t1, t2 = RULES[name]
+    return meta.meta(votes, est.select("topic", "space", c("prec").alias("weight")), t1, t2)
 
 
-_meta("unanimous", "1.0", 2.5, -2.5, lambda v, e: meta.meta_unanimous(v, 3))
-_meta("majority", "1.0", 0, 0, lambda v, e: meta.meta_majority(v))
-_meta("weighted", "p", 0, 0, lambda v, e: meta.meta_weighted(v, e))
-_meta("thresholds", "p", 1, -0.5, lambda v, e: meta.meta(v, e.withColumnRenamed("prec", "weight"), 1, -0.5))
+for _rule in RULES:
+    query(f"meta_{_rule}", f"WITH {_VOTED}, said AS ({meta_sql(_rule)}) SELECT doc_id, topic, round(s, 6) + 0 AS s, res, round(confidence, 6) + 0 AS confidence FROM said")(lambda t, n=_rule: rounded(decided(n, *term_votes(t)), "s", "confidence"))
 
 
 @query("meta_policy", "SELECT * FROM (VALUES ('learning', false, 'unanimous'), ('harvesting', false, 'weighted'), ('learning', true, 'unanimous'), ('harvesting', true, 'best')) v(phase, critical, rule)")

@@ -16,7 +16,7 @@ from .registry import query
 c = F.col
 
 # A frontier made of the web graph: every link is a queued URL of its source's class at its source's confidence.
-FRONT_SQL = f"{ASSIGNED_SQL}, frontier AS (SELECT topic, node, host, priority, depth, tunnel, src FROM (SELECT a.topic, w.dst AS node, k.host, a.confidence * pow(0.5, w.src % 3) AS priority, CAST(w.src % 6 AS INTEGER) AS depth, CAST(w.src % 3 AS INTEGER) AS tunnel, w.src FROM web w JOIN assigned a ON a.doc_id = w.src JOIN keys k ON k.page_id = w.dst)), queued AS (SELECT topic, node, host, priority, depth, tunnel, src FROM (SELECT *, row_number() OVER (PARTITION BY topic, node ORDER BY round(priority, 9) DESC, depth, src) AS r FROM frontier) WHERE r = 1)"
+FRONT_SQL = f"{ASSIGNED_SQL}, frontier AS (SELECT topic, node, host, priority, depth, tunnel, src FROM (SELECT a.topic, w.dst AS node, k.host, a.confidence * pow(0.5, w.src % 3) AS priority, CAST(w.src % 6 AS INTEGER) AS depth, CAST(w.src % 3 AS INTEGER) AS tunnel, w.src FROM web w JOIN assigned a ON a.doc_id = w.src JOIN keys k ON k.page_id = w.dst)), queued AS (SELECT topic, node, min(host) AS host, max(priority) AS priority, arg_min(depth, (tunnel, depth, src)) AS depth, min(tunnel) AS tunnel, arg_min(src, (tunnel, depth, src)) AS src FROM frontier GROUP BY topic, node)"
 
 
 def front(t):

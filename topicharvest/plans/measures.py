@@ -9,7 +9,7 @@ from ..session import cut
 from ..sources import graphs
 from . import sqlbase as b
 from .analysis import _Q, rounded
-from .classification import TREE_SQL, literal_votes
+from .classification import _VOTED, RULES, TREE_SQL, decided, meta_sql, term_votes
 from .classification import assigned as tree_assigned
 from .crawling import CACHE_SQL, FRONT_SQL, HOSTS_SQL, TTL, crawled, queued, reach_sql
 from .linkage import AUTHORITY_SQL, PROMOTE_SQL, assigned, seeds
@@ -60,12 +60,16 @@ def _(t):
     return evaluate.cut_table(results(t), baselines.authority_list(graphs.page_keys(t("pages"))), CUTS, 20)
 
 
-SUMMARY_SQL = reach_sql(2, ", v AS (SELECT node, min(tunnel) AS tunnel FROM r GROUP BY node) SELECT count(*) AS visited, count(*) FILTER (tunnel = 0) AS positive, count(DISTINCT host) AS hosts FROM v JOIN keys ON page_id = node").replace(") , v AS", "), v AS")
+SUMMARY_SQL = reach_sql(2, ", v AS (SELECT node, min(tunnel) AS tunnel FROM r GROUP BY node) SELECT count(*) AS visited, count(*) AS stored, CAST((SELECT count(*) FROM web WHERE src IN (SELECT node FROM v)) AS BIGINT) AS links, count(*) FILTER (tunnel = 0) AS positive, count(DISTINCT host) AS hosts, (SELECT max(depth) FROM (SELECT node, min(depth) AS depth FROM d GROUP BY node)) AS max_depth FROM v JOIN keys ON page_id = node")
+# depths come from ways of at most 40 links
+_STEP = "CASE WHEN k.lang = 'de' THEN 0 ELSE tunnel + 1 END"
+SUMMARY_SQL = SUMMARY_SQL.replace(" , v AS (", f", d(node, tunnel, depth) AS (SELECT node, 0, 0 FROM seeds UNION SELECT dst, {_STEP}, depth + 1 FROM d JOIN web ON src = node JOIN keys k ON k.page_id = dst WHERE tunnel <= 2 AND depth < 40), v AS (")
 
 
 @query("measure_crawl_summary", SUMMARY_SQL)
 def _(t):
-    return evaluate.crawl_summary(crawled(t).log).select("visited", "positive", "hosts")
+    """The six counters of a crawl level by level over known classes."""
+    return evaluate.crawl_summary(crawled(t, order="fifo").log)
 
 
 @query("measure_harvest_ratio")
@@ -90,13 +94,22 @@ def _(t):
     return rounded(evaluate.estimator_gap(est, res), "estimate", "precision", "gap")
 
 
-@query("measure_meta_report", "WITH v AS (SELECT d AS doc_id, (d % 2) * 2 - 1 + ((d // 2) % 2) * 2 - 1 + ((d // 4) % 2) * 2 - 1 AS s, CASE WHEN d >= 3 THEN 1 ELSE -1 END AS y FROM range(8) r(d)) SELECT 'T' AS topic, count(*) AS n, count(*) FILTER (s > 2.5) AS yes, round(count(*) FILTER (s > 2.5 AND y = 1) / count(*) FILTER (s > 2.5), 6) AS precision, round(count(*) FILTER (s > 2.5 AND y = 1) / count(*) FILTER (y = 1), 6) AS recall, round(count(*) FILTER (s <= 2.5 AND s >= -2.5) / count(*), 6) AS abstained FROM v")
-def _(t):
-    from ..operators.meta import meta_unanimous
+_HELD = "held AS (SELECT doc_id, tp.topic, CASE WHEN tp.topic = lang || CASE toxic WHEN 1 THEN '/toxic' ELSE '/civil' END THEN 1 ELSE -1 END AS y FROM documents JOIN labels USING (doc_id) JOIN topics tp ON tp.parent = lang WHERE doc_id % 5 = 0 AND toxic IS NOT NULL)"
+_SAID = " UNION ALL ".join([f"SELECT '{n}' AS rule, doc_id, topic, res FROM ({meta_sql(n)})" for n in RULES] + ["SELECT space, doc_id, topic, res FROM votes"])
+
 
-    votes, _ = literal_votes(t)
-    said = t.spark.range(8).select(c("id").alias("doc_id"), F.lit("T").alias("topic"), F.when(c("id") >= 3, 1).otherwise(-1).alias("y"))
-    return rounded(evaluate.decisions(meta_unanimous(votes, 3), said, ["topic"]), "precision", "recall", "abstained")
+@query("measure_meta_report", f"WITH {_VOTED}, {_HELD}, said AS ({_SAID}) SELECT rule, count(*) AS n, count(*) FILTER (res = 1) AS yes, round(coalesce(count(*) FILTER (res = 1 AND y = 1) / nullif(count(*) FILTER (res = 1), 0), 0), 6) AS precision, round(coalesce(count(*) FILTER (res = 1 AND y = 1) / nullif(count(*) FILTER (y = 1), 0), 0), 6) AS recall, round(count(*) FILTER (res = 0) / count(*), 6) AS abstained FROM said JOIN held USING (doc_id, topic) GROUP BY rule")
+def _(t):
+    """Each classifier and each way of combining them on the toxicity of the fold that training left out."""
+    votes, est = term_votes(t)
+    held = t("documents").join(t("labels"), "doc_id").where((c("doc_id") % 5 == 0) & c("toxic").isNotNull())
+    is_ = F.concat("lang", F.when(c("toxic") == 1, "/toxic").otherwise("/civil"))
+    topics = votes.select("topic").distinct().where(c("topic").contains("/")).withColumn("parent", F.substring_index("topic", "/", 1))
+    said = cut(held.select("doc_id", c("lang").alias("parent"), is_.alias("is")).join(F.broadcast(topics), "parent").select("doc_id", "topic", F.when(c("is") == c("topic"), 1).otherwise(-1).alias("y")))
+    out = votes.select(c("space").alias("rule"), "doc_id", "topic", "res")
+    for name in RULES:
+        out = out.unionByName(decided(name, votes, est).select(F.lit(name).alias("rule"), "doc_id", "topic", "res"))
+    return rounded(evaluate.decisions(out, said, ["rule"]), "precision", "recall", "abstained")
 
 
 def two_epochs(t):

@@ -2,20 +2,23 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass, replace
+
+from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions import urls
-from ..operators import archetypes, baselines, cluster, crawl, estimate, evaluate, features, focus, links, meta, search, svm, tree, weights
+from ..functions.htmlparse import html_text
+from ..operators import archetypes, baselines, cluster, crawl, estimate, evaluate, features, focus, learn, links, meta, search, svm, tree, weights
 from ..operators.ranking import global_rank
-from ..session import cut
+from ..session import cut, shared_folder
 from ..sources import graphs
 from . import sqlbase as b
 from .analysis import _Q, _parts, postings, query_vectors, rounded, training_lang, training_toxic
-from .classification import prepared, spaces
-from .crawling import german, reach_sql, run_crawl
-from .linkage import SEED2_SQL, hits_sql, seed_pages, web
-from .measures import CUT_SQL
+from .classification import LEVEL1, SCORES_SQL, prepared, spaces, train_sql
+from .crawling import german
+from .linkage import SEED2_SQL, hits_sql, redirects, seed_pages, web
 from .registry import query
 
 c = F.col
@@ -24,58 +27,77 @@ c = F.col
 # ---- the portal: two seeds, negatives from elsewhere, learning without the gate, then harvest
 
 
-def portal(t, lang: str = "de", others: int = 400, batch: int = 300):
-    """(crawl state after harvest, training after learning): pages are documents, classified by a trained model as they arrive."""
-    w = cut(web(t))
-    keys = cut(graphs.page_keys(t("pages")))
-    pages = cut(keys.select(c("page_id").alias("node"), "host"))
-    seeds = cut(seed_pages(t, w, lang))
+@dataclass
+class Portal:
+    learned: learn.Learned
+    paused: crawl.CrawlState  # after a tenth of the pages
+    state: crawl.CrawlState
+    keys: DataFrame
+    start: DataFrame  # training of epoch 0
+
+
+def portal_store(t, seeds):
+    """(the pages with what a fetch of them tells, the links with redirects resolved, the analysed pages) as a store.
+
+    A page's fetch fails if the event of its number is an error and the number divides by 4; the seeds were fetched before.
+    """
+    failed = t("events").where("event_type = 'error' and event_id % 4 = 0").select(c("event_id").alias("page_id"), F.lit(True).alias("failed"))
+    kept = seeds.select(c("node").alias("page_id"), F.lit(True).alias("seed"))
+    pages = t("pages").join(failed, "page_id", "left").join(F.broadcast(kept), "page_id", "left")
+    w = cut(links.resolve_redirects(web(t), redirects(t)).where("src <> dst").distinct())
     texts = t("pages").select(c("page_id").alias("doc_id"), "html")
-    from ..functions.htmlparse import html_text
+    ok = c("failed").isNull() | c("seed").isNotNull()
+    return crawl.Store(cut(crawl.checked_pages(pages, ok)), w, weights.term_freq(html_text(texts)), 32), w
 
-    p = cut(weights.term_freq(html_text(texts)))
-    v = cut(weights.tfidf(p, weights.idf(weights.doc_freq(p), t("pages").count()), norm=True))
+
+def portal(t, lang: str = "de", others: int = 400, batch: int = 300, learning: int = 200) -> Portal:
+    """Learning on the seeds' domains admits every positive document, those of the catch-all class included; the harvest begins with
+    the best hubs, is paused after a tenth of the pages, saved, loaded and run to the end."""
+    seeds = cut(seed_pages(t, web(t), lang))
+    store, w = portal_store(t, seeds)
+    hosts_ = store.pages.select("node", "host")
+    keys = cut(graphs.page_keys(t("pages")))
     negative = keys.where(c("lang") != lang).select(c("page_id").alias("doc_id")).orderBy("doc_id").limit(others)
     training = seeds.select(F.lit(0).alias("epoch"), F.lit(lang).alias("topic"), c("node").alias("doc_id"), F.lit("seed").alias("origin"))
     training = cut(training.unionByName(negative.select(F.lit(0).alias("epoch"), F.lit("OTHERS").alias("topic"), "doc_id", F.lit("others").alias("origin"))))
-    topics = t.spark.createDataFrame([(lang, "ROOT")], "topic string, parent string")
+    topics = t.spark.createDataFrame([(lang, "ROOT"), ("OTHERS", "ROOT")], "topic string, parent string")
+    named = cut(seeds.select("node", F.lit(lang).alias("topic")))
+    domains = cut(seeds.join(hosts_, "node").select(urls.domain(c("host")).alias("domain")).distinct())
+    first = crawl.CrawlConfig.learning(domains, batch=batch, per_host=2, per_domain=5, slots=32)
+    learned = learn.learn(crawl.seed_state(named, hosts_), store, w, store.postings, training, topics, learn.LearnConfig(gate=False, epochs=1, retrain_after=learning), first, others="OTHERS")
+    state = learn.harvest_state(learned, named, hosts_)
+    config = crawl.CrawlConfig.polite(batch=batch, share=0.25)
+    paused = learn.harvest(learned, state, store, w, replace(config, max_pages=max(1, t("pages").count() // 10)))
+    at = shared_folder(t.spark, "portal-state")
+    paused.save(at)
+    return Portal(learned, paused, learn.harvest(learned, crawl.CrawlState.load(t.spark, at, paused.round), store, w, config), keys, training)
 
-    def fitted(trn):
-        labelled = trn.select(F.lit("ROOT").alias("parent"), "topic", "doc_id")
-        chosen = features.select_features(features.mutual_information(p, labelled), 200, pre=500)
-        x = svm.examples(v, labelled, chosen).where(c("topic") == lang)
-        return svm.train_subgradient(x, 0.05, 5)
 
-    domains = cut(seeds.join(pages, "node").select(urls.domain(c("host")).alias("domain")).distinct())
-    state = crawl.seed_state(seeds.withColumn("topic", F.lit(lang)), pages)
-    state = crawl.crawl(state, pages, w, crawl.by_model(v, fitted(training), topics), crawl.CrawlConfig.learning(domains, batch=batch))
-    found = state.visited.where("accepted").select("topic", c("node").alias("doc_id"), "confidence")
-    nobody = t.spark.createDataFrame([], "topic string, node long, rank long")
-    training = cut(archetypes.promote(training, found, nobody, gate=False))
-    harvest = crawl.CrawlConfig(batch=batch)
-    state = crawl.crawl(crawl.CrawlState(crawl.seed_state(seeds.withColumn("topic", F.lit(lang)), pages).frontier, state.visited.limit(0), state.log, state.round), pages, w, crawl.by_model(v, fitted(training), topics), harvest)
-    return state, training, keys
+def harvested(state):
+    return state.log.where("phase = 'harvesting'")
 
 
 @query("workload_portal")
 def _(t):
-    """node, topic, confidence, depth, accepted, on_topic after the harvest."""
-    state, _, keys = portal(t)
-    depth = state.log.where("phase = 'harvesting'").groupBy("node").agg(F.min("depth").alias("depth"))
-    k = keys.select(c("page_id").alias("node"), (c("lang") == "de").alias("on_topic"))
-    return rounded(state.visited.join(depth, "node").join(k, "node").select("node", "topic", "confidence", "depth", "accepted", "on_topic"), "confidence")
+    """node, topic, confidence, depth, accepted, outcome, on_topic after the harvest."""
+    p = portal(t)
+    depth = harvested(p.state).groupBy("node").agg(F.min("depth").alias("depth"))
+    k = p.keys.select(c("page_id").alias("node"), (c("lang") == "de").alias("on_topic"))
+    return rounded(p.state.visited.join(depth, "node").join(k, "node").select("node", "topic", "confidence", "depth", "accepted", "outcome", "on_topic"), "confidence")
 
 
+@query("workload_two_budgets")
+def _(t):
+    """The six counters of the portal's harvest at the pause after a tenth of the pages and at its end."""
+    p = portal(t)
+    each = [evaluate.crawl_summary(harvested(s)).select(F.lit(n).alias("budget"), "*") for n, s in (("tenth", p.paused), ("exhausted", p.state))]
+    return each[0].unionByName(each[1])
 
 
-@query("workload_two_budgets", reach_sql(2, "SELECT 'exhausted' AS budget, count(*) AS visited, count(*) FILTER (tunnel = 0) AS positive FROM (SELECT node, min(tunnel) AS tunnel FROM r GROUP BY node) UNION ALL SELECT 'tenth', greatest(count(*) // 10, 1), NULL FROM pages"))
+@query("workload_portal_training")
 def _(t):
-    """A tenth of the pages, then to exhaustion from the saved state; the summary at both points."""
-    tenth = max(1, t("pages").count() // 10)
-    first = run_crawl(t, crawl.CrawlConfig(batch=10, max_pages=tenth))
-    last = run_crawl(t, crawl.CrawlConfig(batch=300), first)
-    a = evaluate.crawl_summary(first.log).select(F.lit("tenth").alias("budget"), "visited", F.lit(None).cast("long").alias("positive"))
-    return evaluate.crawl_summary(last.log).select(F.lit("exhausted").alias("budget"), "visited", "positive").unionByName(a)
+    """Training documents of the portal before and after learning."""
+    return portal(t).learned.history
 
 
 @query("workload_session_cuts", "WITH z AS (SELECT min(ts) AS t0 FROM events) SELECT part, count(*) AS visited, count(DISTINCT user_id) AS hosts, count(*) FILTER (event_type <> 'error') AS stored FROM (SELECT e.*, unnest(CASE WHEN ts <= t0 + INTERVAL 90 HOUR THEN ['short', 'long'] ELSE ['long'] END) AS part FROM events e, z) GROUP BY part")
@@ -87,12 +109,17 @@ def _(t):
     return e.crossJoin(start).select("*", F.explode(part).alias("part")).groupBy("part").agg(F.count(F.lit(1)).alias("visited"), F.count_distinct("user_id").alias("hosts"), F.count_if(c("event_type") != "error").alias("stored"))
 
 
-@query("workload_authorities_found", CUT_SQL)
+@query("workload_authorities_found")
 def _(t):
-    """Directories of the yardstick found within the best 5, 15 and all results."""
-    from .measures import CUTS, results
-
-    return evaluate.cut_table(results(t), baselines.authority_list(graphs.page_keys(t("pages"))), CUTS, 20)
+    """Directories of the yardstick found within the portal's best 10, 50 and all results by SVM confidence, at both budgets."""
+    p = portal(t)
+    yardstick = cut(baselines.authority_list(p.keys))
+    out = None
+    for name, state in (("tenth", p.paused), ("exhausted", p.state)):
+        found = state.visited.where("accepted").join(p.keys.select(c("page_id").alias("node"), "host", "path"), "node")
+        one = evaluate.cut_table(found.select("node", "confidence", "host", "path"), yardstick, [10, 50, 1_000_000_000], 20).withColumn("budget", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 _TRADE_CUTS = "WITH r AS (SELECT o_custkey AS node, count(*) AS n FROM orders GROUP BY 1), a AS (SELECT *, row_number() OVER (ORDER BY n DESC, node) AS rank FROM r), z AS (SELECT c_custkey AS node, row_number() OVER (ORDER BY c_acctbal DESC, c_custkey) AS r, count(*) OVER () AS total FROM customer), k AS (SELECT * FROM (VALUES (0, 0.05), (1, 0.25), (2, 1.0)) v(cut, share)) SELECT cut, count(*) FILTER (r <= share * total AND rank <= total * 0.1) AS found_top, count(*) FILTER (r <= share * total) AS found_all FROM a JOIN z USING (node) CROSS JOIN k GROUP BY cut"
@@ -111,31 +138,65 @@ def _(t):
     return both.groupBy(c("k.cut").alias("cut")).agg(F.count_if((c("r") <= c("k.upto")) & (c("rank") <= 0.1 * n)).alias("found_top"), F.count_if(c("r") <= c("k.upto")).alias("found_all"))
 
 
-# ---- the expert query
+# ---- the expert query: a classifier from seven inspected hits drives a crawl, and its positives are searched
 
-_EXPERT = f"WITH RECURSIVE {b.TFIDF}, {_Q}, {b.COPY}, top AS (SELECT doc_id FROM cos WHERE item_id = 0 ORDER BY round(score, 6) DESC, doc_id LIMIT 7), r(node, depth) AS (SELECT doc_id, 0 FROM top UNION SELECT dst, depth + 1 FROM r JOIN copy ON src = node WHERE depth < 7), near AS (SELECT node, min(depth) AS depth FROM r GROUP BY node)"
+SEEN, SHOWN, PER_MINUTE = 20, 10, 1_700  # links inspected for training, results inspected, URLs a minute of the reference's crawl
+_EXPERT = f"""WITH RECURSIVE {b.TFIDF}, {b.UNIT.removeprefix(b.TFIDF + ', ')}, {_Q}, {b.COPY},
+top AS (SELECT doc_id FROM cos WHERE item_id = 0 ORDER BY round(score, 6) DESC, doc_id LIMIT 7),
+neg AS (SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM cos WHERE item_id = 0) ORDER BY doc_id LIMIT 50),
+training AS (SELECT 'ROOT' AS parent, 'expert' AS topic, doc_id FROM top UNION ALL SELECT 'ROOT', 'OTHERS', doc_id FROM neg),
+{train_sql()}, {SCORES_SQL}, {LEVEL1}, cls AS MATERIALIZED (SELECT doc_id, topic = 'expert' AS yes, confidence FROM l1),
+r(node, tunnel, depth) AS (SELECT doc_id, CASE WHEN yes THEN 0 ELSE 1 END, 0 FROM top JOIN cls USING (doc_id)
+  UNION SELECT dst, CASE WHEN yes THEN 0 ELSE tunnel + 1 END, depth + 1 FROM r JOIN copy ON src = node JOIN cls ON cls.doc_id = dst WHERE tunnel <= 2 AND depth < 7),
+near AS (SELECT node, min(depth) AS depth, min(tunnel) = 0 AS accepted FROM r GROUP BY node),
+best AS (SELECT doc_id, round(score, 6) AS score FROM cos WHERE item_id = 1 AND doc_id IN (SELECT node FROM near WHERE accepted) ORDER BY round(score, 6) DESC, doc_id LIMIT {SHOWN})"""
 
 
 def expert(t):
-    """(documents within seven links of the seven best hits, the vectors, the idf)."""
+    """(the crawl's end, the first depth of each document, the vectors, the idf): seven hits of a passage against fifty documents that
+    share no word with it; links are followed level by level, seven deep, through tunnels of two."""
     v, idf_ = _parts(t)
-    hits = baselines.keyword_top(v, query_vectors(t, idf_).where("item_id = 0").select("feature", "w"), 7)
-    near = baselines.crawl_unfocused(cut(graphs.copy_links(t("documents"))), hits.select(c("doc_id").alias("node")), 7)
-    return near, v, idf_
+    unit = cut(weights.unit(v))
+    v = cut(v)
+    q = query_vectors(t, idf_).where("item_id = 0").select("feature", "w")
+    top = cut(baselines.keyword_top(v, q, 7).select("doc_id"))
+    met = v.join(F.broadcast(q.select("feature")), "feature", "left_semi").select("doc_id").distinct()
+    others = t("documents").select("doc_id").join(met, "doc_id", "left_anti").orderBy("doc_id").limit(50)
+    one = lambda df, topic: df.select(F.lit("ROOT").alias("parent"), F.lit(topic).alias("topic"), "doc_id")
+    trn = cut(one(top, "expert").unionByName(one(others, "OTHERS")))
+    chosen = features.select_features(features.mutual_information(postings(t), trn))
+    trained = svm.train_subgradient(svm.examples(unit, trn, chosen), 0.05, 5)
+    nodes = t("documents").select(c("doc_id").alias("node"), c("source").alias("host"))
+    seeds = crawl.seed_state(top.select(c("doc_id").alias("node"), F.lit("expert").alias("topic")), nodes)
+    judge = crawl.by_model(unit, trained, trn.select("topic", "parent").distinct())
+    state = crawl.crawl(seeds, nodes, cut(graphs.copy_links(t("documents"))), judge, crawl.CrawlConfig(order="fifo", max_depth=7))
+    return state, state.log.groupBy("node").agg(F.min("depth").alias("depth")), v, idf_
+
+
+@query("workload_expert_crawl", f"{_EXPERT} SELECT node, depth, accepted FROM near")
+def _(t):
+    state, depth, _, _ = expert(t)
+    return state.visited.select("node", "accepted").join(depth, "node").select("node", "depth", "accepted")
+
+
+def expert_hits(t, state, v, idf_):
+    inside = v.join(state.visited.where("accepted").select(c("node").alias("doc_id")), "doc_id", "left_semi")
+    s = cut(weights.cosine(query_vectors(t, idf_).where("item_id = 1"), inside, "item_id", "doc_id").select("doc_id", "score"))
+    return search.rank_by(s, s, n=SHOWN).select("doc_id", "score")
 
 
-@query("workload_expert_crawl", f"{_EXPERT} SELECT node, depth FROM near")
+@query("workload_expert_filter", f"{_EXPERT} SELECT * FROM best")
 def _(t):
-    return expert(t)[0]
+    """A second passage searched within what the crawl took for the topic, best ten by cosine."""
+    state, _, v, idf_ = expert(t)
+    return expert_hits(t, state, v, idf_)
 
 
-@query("workload_expert_filter", f"{_EXPERT} SELECT doc_id, round(score, 6) AS score FROM cos WHERE item_id = 1 AND doc_id IN (SELECT node FROM near) ORDER BY round(score, 6) DESC, doc_id LIMIT 10")
+@query("workload_human_effort", f"{_EXPERT}, n AS (SELECT (SELECT count(*) FROM best) AS shown, (SELECT count(*) FROM near) AS visited) SELECT {SEEN} + shown AS links_inspected, round(visited / {PER_MINUTE}.0 + ({SEEN} + shown) * 6 / 60.0, 6)::DOUBLE AS minutes FROM n")
 def _(t):
-    """A second passage searched within what the crawl kept, best ten by cosine."""
-    near, v, idf_ = expert(t)
-    inside = v.join(near.select(c("node").alias("doc_id")), "doc_id", "left_semi")
-    s = cut(weights.cosine(query_vectors(t, idf_).where("item_id = 1"), inside, "item_id", "doc_id").select("doc_id", "score"))
-    return search.rank_by(s, s, n=10).select("doc_id", "score")
+    """What a person looks at for the expert query, with the crawl's pages at the rate that the reference reports."""
+    state, _, v, idf_ = expert(t)
+    return evaluate.human_cost(t.spark, SEEN, expert_hits(t, state, v, idf_).count(), state.visited.count() / PER_MINUTE)
 
 
 @query("workload_target_rank", f"WITH {b.TFIDF}, {_Q}, ranked AS (SELECT item_id, doc_id, row_number() OVER (PARTITION BY item_id ORDER BY round(score, 6) DESC, doc_id) AS rank FROM cos), hit AS (SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)) SELECT item_id, doc_id, rank FROM ranked JOIN hit USING (item_id, doc_id)")
@@ -148,11 +209,6 @@ def _(t):
     return ranked.join(holds.select("item_id", "doc_id"), ["item_id", "doc_id"]).select("item_id", "doc_id", "rank")
 
 
-@query("workload_human_effort", "SELECT 37::BIGINT AS links_inspected, 13.7::DOUBLE AS minutes")
-def _(t):
-    return evaluate.human_cost(t.spark, 20, 17, 10.0)
-
-
 # ---- ablations
 
 
