@@ -107,19 +107,34 @@ def fixture_texts():
     return texts + texts[-2:], items
 
 
-@pytest.mark.parametrize("block", [1 << 20, 300])
-def test_winnowing_equals_plain(spark, block):
+@pytest.mark.parametrize("salt", [1, 16])
+def test_winnowing_equals_plain(spark, salt):
     texts, items = fixture_texts()
     docs = docs_of(spark, texts)
     bench = spark.createDataFrame([*items, items[3]], "item_id long, text string")
-    got = {r.doc_id: r for r in winnow.contamination(docs, bench, block_bytes=block).collect()}
+    got = {r.doc_id: r for r in winnow.contamination(docs, bench, salt=salt).collect()}
     for i, t in enumerate(texts):
         assert (got[i].n_words, got[i].n_hit, got[i]["items"]) == plain_contamination(t, items), t
-        assert got[i].n_items == len(got[i]["items"])
+        assert got[i].n_items == len(got[i]["items"]) and sum(int(x.split(":")[1]) - int(x.split(":")[0]) for x in got[i].spans) == got[i].n_hit
+    kept = sorted(r.doc_id for r in winnow.clean(docs, bench).collect())
+    assert kept == [i for i, t in enumerate(texts) if not (got[i].n_hit and 20 * got[i].n_hit >= got[i].n_words)] and winnow.clean(docs, bench).columns == docs.columns
     row = winnow.digest(winnow.contamination(docs, bench)).where("doc_id = 0").first()
     assert row.contaminated is False and row.items_sha256 == hashlib.sha256(b"").hexdigest()
 
 
+def test_winnowing_joins_on_prints(spark):
+    """Documents and benchmark meet in an equality join on the print; nothing of the benchmark but the sieve is held by workers."""
+    texts, items = fixture_texts()
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    plan = winnow.contamination(docs_of(spark, texts), bench)._jdf.queryExecution().optimizedPlan().toString()
+    assert re.search(r"print#\d+L = print#\d+L", plan) and "Cartesian" not in plan
+    rng = random.Random(8)
+    shared = [" ".join(f"w{rng.randrange(50)}" for _ in range(13)) for _ in range(200)]
+    docs = spark.createDataFrame([(i, f"a{i} b{i} {s} c{i}") for i, s in enumerate(shared)] + [(None, shared[0]), (None, shared[0])], "doc_id long, text string")
+    got = winnow.contamination(docs, spark.createDataFrame([(i, f"z y x {s} u v") for i, s in enumerate(shared)], "item_id long, text string")).collect()
+    assert len(got) == 202 and all(r.n_hit >= 13 for r in got)
+
+
 def test_winnowing_empty_tables(spark):
     none = spark.createDataFrame([], "item_id long, text string")
     assert winnow.contamination(docs_of(spark, ["a b"]), none).first().n_hit == 0
