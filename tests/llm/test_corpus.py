@@ -105,31 +105,69 @@ URLS = [None, "", "no scheme", "http://a.NET/x", "http://a.net", "https://WWW.ex
 
 def test_url_rules_equal_plain(spark):
     pages = spark.createDataFrame([(i, u, "c") for i, u in enumerate(URLS + URLS[3:4])], "page_id long, url string, host string")
-    none = spark.createDataFrame([], "rule_tokens array<string>, index_token string, support double, confidence double")
+    none = spark.createDataFrame([], urlrules._RULES)
     for r in urlrules.judge(pages, none).collect():
         host, path, best = plain_rule((URLS + URLS[3:4])[r.page_id])
         assert (r.host, r.path, r.rule, r.verdict) == (host, path, best and best[0], best[1] if best else "allow")
 
 
+def blocked(rules):
+    return {tuple(r.rule_tokens) for r in rules.where("verdict = 'block'").collect()}
+
+
 def test_mined_rules(spark):
     rows = [(f"http://ok{i % 5}.example.com/en/{i}?ref=x", i % 10 == 0) for i in range(100)] + [(f"http://pills.example.com/en/{i}?ref=y", True) for i in range(30)]
     rules = urlrules.mine(spark.createDataFrame(rows, "url string, bad boolean"), min_support=0.05)
-    found = {tuple(r.rule_tokens) for r in rules.collect()}
+    found = blocked(rules)
     assert ("host=pills.example.com",) in found and ("query=ref=y",) in found
     assert not any(len(f) > 1 and "host=pills.example.com" in f for f in found)
-    pages = spark.createDataFrame([(1, "http://pills.example.com/q"), (2, "http://ok1.example.com/en/1?ref=x"), (1, "http://pills.example.com/q")], "page_id long, url string")
-    assert sorted((r.page_id, r.verdict) for r in urlrules.judge(pages, rules).collect()) == [(1, "block"), (1, "block"), (2, "allow")]
+    pages = spark.createDataFrame([(1, "http://pills.example.com/q"), (2, "http://ok1.example.com/en/1?ref=x"), (1, "http://pills.example.com/q"), (3, "http://else.test/"), (4, None)], "page_id long, url string")
+    got = sorted((r.page_id, r.verdict, r.mined) for r in urlrules.judge(pages, rules).collect())
+    assert got[:3] == [(1, "block", "block"), (1, "block", "block"), (2, "allow", "allow")] and [x[1] for x in got[3:]] == ["allow", "allow"] and got[4][2] is None
     assert urlrules.mine(spark.createDataFrame([], "url string, bad boolean")).count() == 0
+    assert urlrules.judge(pages.where("false"), rules).count() == 0
 
 
 def test_mined_rules_need_rows_and_significance(spark):
     # 8 purely bad pages among 3,000: fewer than 0.5 %, but no chance
     rows = [(f"http://h{i % 50}.example.com/en/{i}", i % 10 == 0) for i in range(3000)] + [(f"http://pills.example.com/en/x{i}", True) for i in range(8)]
-    found = {tuple(r.rule_tokens) for r in urlrules.mine(spark.createDataFrame(rows, "url string, bad boolean")).collect()}
-    assert ("host=pills.example.com",) in found
+    assert ("host=pills.example.com",) in blocked(urlrules.mine(spark.createDataFrame(rows, "url string, bad boolean")))
     # 5 bad of 6 where half of all are bad is chance
     noise = [(f"http://a.example.com/de/{i}", i % 2 == 0) for i in range(60)] + [(f"http://b.example.com/en/{i}", i > 0) for i in range(6)]
-    assert urlrules.mine(spark.createDataFrame(noise, "url string, bad boolean")).count() == 0
+    assert not blocked(urlrules.mine(spark.createDataFrame(noise, "url string, bad boolean")))
+    # 40 % bad where 10 % is usual stands out, though most of these pages are good
+    lift = [(f"http://h{i % 9}.example.com/en/{i}", i % 10 == 0) for i in range(900)] + [(f"http://odd.example.com/en/x{i}", i % 5 < 2) for i in range(100)]
+    assert ("host=odd.example.com",) in blocked(urlrules.mine(spark.createDataFrame(lift, "url string, bad boolean")))
+
+
+@pytest.mark.parametrize("folder", ["/root/testdata/sf0.001", "/root/testdata/sf0.01"])
+def test_mined_rules_equal_an_enumeration(spark, folder):
+    """All token sets of all labelled URLs are counted in plain Python; the rules follow from the counts."""
+    from itertools import combinations
+    from math import log
+
+    labelled = urlrules.labelled_pages(common.read(spark, folder, "pages"), common.read(spark, folder, "labels"))
+    odd = spark.createDataFrame([(None, True), ("http://a.test/x", None)], "url string, bad boolean")
+    rows = [(frozenset(r["items"]) - {urlrules._BAD, urlrules._GOOD}, urlrules._BAD in r["items"]) for r in urlrules.transactions(labelled).collect()]
+    counts, bads = Counter(), Counter()
+    for tokens, bad in rows:
+        for size in range(1, len(tokens) + 1):
+            for some in combinations(sorted(tokens), size):
+                counts[some] += 1
+                bads[some] += bad
+    held = {k: n for k, n in counts.items() if n >= urlrules.MIN_COUNT}
+    base, rules = sum(b for _, b in rows) / len(rows), {}
+    for k, n in held.items():
+        q = bads[k] / n
+        # FP-growth counts a rule's rows with the label too, so these have to be frequent as well
+        if bads[k] >= urlrules.MIN_COUNT and q >= urlrules.LIFT * base and n * (q * log(q / base) + ((1 - q) * log((1 - q) / (1 - base)) if q < 1 else 0)) >= log(len(held) / urlrules.ALPHA):
+            rules[k, "block"] = q
+        if n - bads[k] >= urlrules.MIN_COUNT and 1 - q >= urlrules.MIN_CONFIDENCE and 1 - q > 1 - base:
+            rules[k, "allow"] = 1 - q
+    least = {r for r, q in rules.items() if not any(v == r[1] and x >= q and set(k) < set(r[0]) for (k, v), x in rules.items())}
+    got = {(tuple(r.rule_tokens), r.verdict): (r.n, r.confidence) for r in urlrules.mine(labelled.unionByName(odd)).collect()}
+    assert got.keys() == least and len(least) > 5
+    assert all(got[r][0] == held[r[0]] and abs(got[r][1] - rules[r]) < 1e-9 for r in least)
 
 
 # ---- SimHash and components

@@ -1,15 +1,17 @@
 """URL filters: fixed host rules first, association rules for what they don't cover.
 
-URLs become sets of tokens. FP-growth mines labelled URLs for token sets that go with the bad label. A rule holds in a fixed
-number of rows at least, whatever the number of labelled URLs, and its share of bad URLs is so far above that
-of all URLs that labels dealt at random would give any such rule with a chance of at most ALPHA (a bound, over all token sets).
-Rules that hold a smaller rule go. A rule is found by its rarest token (inverted
-index) and then compared whole.
+URLs become sets of tokens. FP-growth mines labelled URLs for token sets that go with either label. Every rule holds in MIN_COUNT
+rows at least, whatever the number of labelled URLs. A rule that allows needs the confidence MIN_CONFIDENCE, and more than the
+share that its label has among all URLs. A rule that blocks has to stand out: LIFT times the share of bad URLs among all, and
+so far above it that labels dealt at random would give any such rule with a chance of at most ALPHA (a bound, over all token sets).
+A rule goes if a part of it says the same with at least its confidence. A rule is found by its rarest token (inverted index)
+and then compared whole; of the rules that fit a URL the most confident decides, of equals the one with more rows, then the one that blocks.
 
 Labels: at most MAX_LABELLED rows, those of the smallest hash, train the rules (a documented bound).
 
 Defined results: a null url or one without :// has an empty host and path, no rule and no tokens, and is allowed; repeated
-rows stay repeated; without labels nothing is mined; other columns are not read.
+rows stay repeated; without labels, or with one label alone, nothing is mined; null labels and null urls train nothing; other
+columns are not read.
 """
 
 from __future__ import annotations
@@ -27,10 +29,12 @@ RULES = (("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com"
 MAX_LABELLED = 50_000
 MIN_SUPPORT = 0.0  # a further bound as a share of rows, for callers
 MIN_CONFIDENCE = 0.6
+LIFT = 1.5
+SALT = 16
 ALPHA = 0.01  # chance of any rule where labels are dealt at random
 MIN_COUNT = 5  # rows that a rule must hold in, whatever the share
 BROADCAST_RULES = 10_000
-_RULES = "rule_tokens array<string>, index_token string, support double, confidence double"
+_RULES = "rule_tokens array<string>, index_token string, verdict string, n long, confidence double, lift double"
 _BAD, _GOOD = "label=bad", "label=good"
 
 
@@ -70,54 +74,62 @@ def tokens_of(url):
     return F.when(u.contains("://"), F.filter(whole, lambda t: ~t.endswith("="))).otherwise(F.array().cast("array<string>"))
 
 
-def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, min_count: int = MIN_COUNT, max_labelled: int = MAX_LABELLED) -> DataFrame:
-    """rule_tokens, index_token (the rarest), support, confidence of the minimal rules that say bad."""
-    spark = labelled.sparkSession
+def transactions(labelled: DataFrame, url: str = "url", bad: str = "bad", max_labelled: int = MAX_LABELLED) -> DataFrame:
+    """items: the tokens and the label of each labelled URL."""
     kept = labelled.where(F.col(bad).isNotNull() & F.col(url).isNotNull()).select(url, F.col(bad).cast("boolean").alias("bad"))
     sample = kept.orderBy(F.xxhash64(url), url, "bad").limit(max_labelled)
-    sample = sample.select(F.concat(tokens_of(F.col(url)), F.array(F.when(F.col("bad"), _BAD).otherwise(_GOOD))).alias("items"))
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    sample = cut(sample.repartition(n))
-    rows = sample.count()
-    if not rows:
-        return spark.createDataFrame([], _RULES)
-    model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(min_support, min_count / rows)), minConfidence=min_confidence, numPartitions=n).fit(sample)
-    rules = model.associationRules.where(F.array_contains("consequent", _BAD)).select(F.array_sort("antecedent").alias("rule_tokens"), "support", "confidence")
-    rules = cut(rules.where(~F.array_contains("rule_tokens", _GOOD)))
-    base = sample.where(F.array_contains("items", _BAD)).count() / rows
-    if not 0 < base < 1:
+    return sample.select(F.concat(tokens_of(F.col(url)), F.array(F.when(F.col("bad"), _BAD).otherwise(_GOOD))).alias("items"))
+
+
+def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, min_count: int = MIN_COUNT, max_labelled: int = MAX_LABELLED, lift: float = LIFT, alpha: float = ALPHA) -> DataFrame:
+    """rule_tokens, index_token (the rarest), verdict, n (rows that hold the tokens), confidence, lift of the rules kept."""
+    spark = labelled.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    sample = cut(transactions(labelled, url, bad, max_labelled).repartition(parts))
+    rows, n_bad = sample.agg(F.count(F.lit(1)), F.count_if(F.array_contains("items", _BAD))).first()
+    if not 0 < n_bad < rows:
         # nothing to be told apart: with one label alone, every rule has the base rate
         return spark.createDataFrame([], _RULES)
-    sets = model.freqItemsets.where(~F.array_contains("items", _BAD) & ~F.array_contains("items", _GOOD)).count()
+    base = n_bad / rows
+    model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(min_support, min_count / rows)), minConfidence=0.0, numPartitions=parts).fit(sample)
+    sets = cut(model.freqItemsets.withColumns({"with_bad": F.array_contains("items", _BAD), "with_good": F.array_contains("items", _GOOD)}))
+    held = sets.where("not with_bad and not with_good").select(F.array_sort("items").alias("rule_tokens"), F.col("freq").alias("n"))
+    said = sets.where("size(items) > 1 and (with_bad or with_good)").select(F.array_sort(F.array_except("items", F.array(F.lit(_BAD), F.lit(_GOOD)))).alias("rule_tokens"), F.when(F.col("with_bad"), "block").otherwise("allow").alias("verdict"), F.col("freq").alias("both"))
+    q = F.col("confidence")
+    rules = said.join(held, "rule_tokens").withColumn("confidence", F.col("both") / F.col("n")).withColumn("lift", q / F.when(F.col("verdict") == "block", base).otherwise(1 - base))
     # Chernoff's bound on the chance that so many of a rule's rows are bad
-    n_held, q = F.round(F.col("support") * rows / F.col("confidence")), F.col("confidence")
     good = F.when(q < 1, (1 - q) * F.log((1 - q) / (1 - base))).otherwise(0.0)
-    rules = rules.where((q > base) & (n_held * (q * F.log(q / base) + good) >= math.log(max(1, sets) / ALPHA)))
-    single = model.freqItemsets.where(F.size("items") == 1).select(F.col("items")[0].alias("index_token"), "freq")
+    chance = math.log(max(1, held.count()) / alpha)
+    stands_out = (F.col("lift") >= lift) & (F.col("n") * (q * F.log(q / base) + good) >= chance)
+    rules = cut(rules.where(F.when(F.col("verdict") == "block", stands_out).otherwise((q >= min_confidence) & (F.col("lift") > 1))))
+    single = held.where(F.size("rule_tokens") == 1).select(F.col("rule_tokens")[0].alias("index_token"), F.col("n").alias("freq"))
     rarest = rules.select("rule_tokens", F.explode("rule_tokens").alias("index_token")).join(single, "index_token").groupBy("rule_tokens").agg(F.min_by("index_token", F.struct("freq", "index_token")).alias("index_token"))
-    rules = cut(rules.join(rarest, "rule_tokens"))
-    a, b = rules.alias("a"), rules.alias("b").withColumnRenamed("index_token", "inner_token")
-    # a rule with a smaller rule inside is redundant; the smaller one's index token is one of the larger one's tokens
-    larger = rules.select("rule_tokens", F.explode("rule_tokens").alias("inner_token"))
-    redundant = larger.alias("l").join(b.select(F.col("rule_tokens").alias("smaller"), "inner_token"), "inner_token").where((F.size("smaller") < F.size("rule_tokens")) & (F.size(F.array_except("smaller", "rule_tokens")) == 0)).select("rule_tokens").distinct()
-    return cut(a.join(redundant, "rule_tokens", "left_anti").select("rule_tokens", "index_token", "support", "confidence"))
+    rules = cut(rules.join(rarest, "rule_tokens").select("rule_tokens", "index_token", "verdict", "n", "confidence", "lift"))
+    # a smaller rule inside a larger one is found by its index token, which is one of the larger one's tokens
+    inner = rules.select(F.col("rule_tokens").alias("smaller"), F.col("index_token").alias("inner_token"), F.col("verdict").alias("says"), F.col("confidence").alias("at_least"))
+    larger = rules.select("rule_tokens", "verdict", "confidence", F.explode("rule_tokens").alias("inner_token"))
+    within = (F.col("says") == F.col("verdict")) & (F.col("at_least") >= F.col("confidence")) & (F.size("smaller") < F.size("rule_tokens")) & (F.size(F.array_except("smaller", "rule_tokens")) == 0)
+    redundant = larger.join(inner, "inner_token").where(within).select("rule_tokens", "verdict").distinct()
+    return cut(rules.join(redundant, ["rule_tokens", "verdict"], "left_anti").select(*(x.split(" ")[0] for x in _RULES.split(", "))))
 
 
 def judge(pages: DataFrame, rules: DataFrame, key: str = "page_id", url: str = "url", fixed=RULES) -> DataFrame:
-    """key, host, path, rule, verdict, n_mined (mined rules that fit)."""
+    """key, host, path, rule, verdict, mined (the verdict of the strongest mined rule that fits, or null), n_mined (how many fit)."""
     host, path = host_of(F.col(url)), path_of(F.col(url))
     base = pages.select(F.col(key).alias("k"), F.col(url).alias("u"), host.alias("host"), path.alias("path")).withColumn("fixed", rule_of(F.col("host"), F.col("path"), fixed))
     n = rules.count()
     if n == 0:
-        out = base.withColumn("n_mined", F.lit(0).cast("long"))
+        out = base.withColumns({"n_mined": F.lit(0).cast("long"), "mined": F.lit(None).cast("string")})
     else:
         small = F.broadcast(rules) if n <= BROADCAST_RULES else rules
         urls = pages.select(F.col(url).alias("m_url")).distinct().withColumn("tokens", tokens_of(F.col("m_url")))
         hits = urls.select("m_url", "tokens", F.explode("tokens").alias("index_token")).join(small, "index_token").where(F.size(F.array_except("rule_tokens", "tokens")) == 0)
-        hits = hits.groupBy("m_url").agg(F.count(F.lit(1)).alias("n"))
-        out = base.join(hits, base.u == hits.m_url, "left").withColumn("n_mined", F.coalesce("n", F.lit(0).cast("long")))
-    mined = F.when(F.col("n_mined") > 0, "block").otherwise("allow")
-    return out.select(F.col("k").alias(key), "host", "path", F.col("fixed.rule").alias("rule"), F.coalesce(F.col("fixed.verdict"), mined).alias("verdict"), "n_mined")
+        hits = hits.groupBy("m_url").agg(F.count(F.lit(1)).alias("n"), F.max_by("verdict", F.struct(F.round("confidence", 9).alias("q"), F.col("n").alias("rows"), "verdict")).alias("mined"))
+        # a url of a third of all rows meets its verdict under SALT keys, one for the rows of a partition
+        hits = hits.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+        base = base.withColumn("at", F.pmod(F.spark_partition_id(), F.lit(SALT)))
+        out = base.join(hits, (base.u == hits.m_url) & (F.col("at") == F.col("salt")), "left").withColumn("n_mined", F.coalesce("n", F.lit(0).cast("long")))
+    return out.select(F.col("k").alias(key), "host", "path", F.col("fixed.rule").alias("rule"), F.coalesce(F.col("fixed.verdict"), F.col("mined"), F.lit("allow")).alias("verdict"), "mined", "n_mined")
 
 
 def labelled_pages(pages: DataFrame, labels: DataFrame) -> DataFrame:
