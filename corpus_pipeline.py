@@ -36,8 +36,7 @@ def near_duplicates(spark, docs, sf_dir):
 
 def decontamination(spark, docs, sf_dir):
     """Documents that hold benchmark passages to the contract's degree go."""
-    found = winnow.contamination(docs, read(spark, sf_dir, "benchmark"), carry=COLUMNS)
-    return found.where(~winnow.is_contaminated()).select(*COLUMNS)
+    return winnow.clean(docs, read(spark, sf_dir, "benchmark")).select(*COLUMNS)
 
 
 def secret_scan(spark, docs, sf_dir):
