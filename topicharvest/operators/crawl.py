@@ -118,13 +118,16 @@ class Store:
     def bucket(self, node):
         return F.pmod(F.xxhash64(node), F.lit(self.buckets)).cast("int")
 
-    def of(self, name: str, nodes: DataFrame, rows: int) -> DataFrame:
-        """pages or links without the buckets that none of the `rows` nodes is in; many nodes are in all of them."""
+    def of(self, name: str, some: list[int] | None) -> DataFrame:
+        """pages or links in some of the buckets."""
         table = getattr(self, name)
+        return (table if some is None else table.where(c("bucket").isin(some))).drop("bucket")
+
+    def buckets_of(self, nodes: DataFrame, rows: int) -> list[int] | None:
+        """The buckets that `rows` nodes are in; None for all of them, which many nodes are in."""
         if rows >= 2 * self.buckets:
-            return table.drop("bucket")
-        some = [r[0] for r in nodes.select(self.bucket(c("node"))).distinct().collect()]  # as many numbers as buckets at most
-        return table.where(c("bucket").isin(some)).drop("bucket")
+            return None
+        return [r[0] for r in nodes.select(self.bucket(c("node"))).distinct().collect()]  # fewer than 2 * buckets numbers
 
 
 class _Tables:
@@ -133,9 +136,12 @@ class _Tables:
     def __init__(self, pages: DataFrame, links: DataFrame):
         self.pages, self.links = pages, links
 
-    def of(self, name: str, nodes: DataFrame, rows: int) -> DataFrame:
+    def of(self, name: str, some: list[int] | None) -> DataFrame:
         return getattr(self, name)
 
+    def buckets_of(self, nodes: DataFrame, rows: int) -> None:
+        return None
+
 
 def seed_state(seeds: DataFrame, hosts_: DataFrame) -> CrawlState:
     """seeds (node, topic); hosts_ (node, host). Seeds have priority 1, depth 0."""
@@ -159,20 +165,25 @@ def checked_pages(pages: DataFrame, ok=None, mime=None, mime_rules: DataFrame |
     return told.select("node", "host", "url_ok", "fetched").join(prints, "node").join(typed, "node", "left").withColumns({"typed": F.coalesce("typed", F.lit(False)), "n_bytes": F.coalesce("n_bytes", F.lit(0).cast("long"))})
 
 
-def _outcomes(fetched: DataFrame, state: CrawlState, batch: DataFrame) -> DataFrame:
-    """node, outcome: duplicate (by URL or by resource), failed, type, duplicate (by size), or stored; first come, first kept.
+def _outcomes(fetched: DataFrame, state: CrawlState) -> DataFrame:
+    """fetched with the outcome: duplicate (by URL or by resource), failed, type, duplicate (by size), or stored; first come, first kept.
 
-    fetched: the batch's pages that weren't visited before, with a rank; a bounded number of rows.
+    fetched: the batch's pages that weren't visited before, with a rank; a bounded number of rows. Rows that an earlier level drops
+    stand behind the others in the next level's order.
     """
-    f = fetched.join(F.broadcast(batch.select("node", "rank")), "node")
-    seen = lambda *keys: state.prints.select(*keys).distinct()
-    first = lambda df, *keys: df.withColumn("n", F.row_number().over(W.partitionBy(*keys).orderBy("rank", "node"))).where("n = 1").drop("n")
-    a = first(f.join(seen("url_key"), "url_key", "left_anti"), "url_key")
-    a = cut(first(a.join(seen("site", "resource"), ["site", "resource"], "left_anti"), "site", "resource"))
-    good = a.where("fetched and typed")
-    b = cut(first(good.join(seen("site", "n_bytes"), ["site", "n_bytes"], "left_anti"), "site", "n_bytes").select("node"))
-    marked = a.join(F.broadcast(b.withColumn("kept", F.lit(True))), "node", "left").select("node", F.when(~c("fetched"), "failed").when(~c("typed"), "type").when(c("kept"), "stored").otherwise("duplicate").alias("outcome"))
-    return f.select("node", "host", "rank", "url_key", "site", "resource", "n_bytes").join(marked, "node", "left").withColumn("outcome", F.coalesce("outcome", F.lit("duplicate")))
+    f = fetched
+    alive = F.lit(True)
+    for i, keys in enumerate((("url_key",), ("site", "resource"), ("site", "n_bytes"))):
+        if i == 2:
+            alive = alive & c("fetched") & c("typed")
+        # only the fingerprints that the batch asks for go on
+        seen = state.prints.join(F.broadcast(fetched.select(*keys).distinct()), list(keys), "left_semi").select(*keys).distinct().withColumn("had", F.lit(True))
+        f = f.join(F.broadcast(seen), list(keys), "left")
+        n = F.row_number().over(W.partitionBy(*keys).orderBy(alive.desc(), "rank", "node"))
+        f = f.withColumn(f"pass{i}", alive & c("had").isNull() & (n == 1)).drop("had")
+        alive = c(f"pass{i}")
+    outcome = F.when(~c("pass1"), "duplicate").when(~c("fetched"), "failed").when(~c("typed"), "type").when(c("pass2"), "stored").otherwise("duplicate")
+    return f.withColumn("outcome", outcome).drop("pass0", "pass1", "pass2")
 
 
 def _host_states(before: DataFrame, outcomes: DataFrame, max_retry: int) -> DataFrame:
@@ -220,54 +231,55 @@ def crawl(state: CrawlState, pages: DataFrame | Store, links: DataFrame | None,
             break
         if config.max_rounds is not None and state.round - first >= config.max_rounds:
             raise RuntimeError(f"{config.max_rounds} rounds have passed and the queues aren't empty")
-        batch_ = F.broadcast(batch)  # at most `budget` rows
+        some = store.buckets_of(batch, taken)
         nodes = F.broadcast(batch.select("node"))
-        known = state.visited.join(nodes, "node", "left_semi").groupBy("node").agg(F.min_by(F.struct("topic", "confidence", "outcome"), "state").alias("k")).select("node", c("k.topic").alias("here"), c("k.confidence").alias("confidence"), c("k.outcome").alias("outcome"), F.lit(False).alias("fresh"))
-        known = cut(known)
-        new = store.of("pages", batch, taken).join(nodes, "node", "left_semi").join(F.broadcast(known.select("node")), "node", "left_anti")
+        known = state.visited.join(nodes, "node", "left_semi").groupBy("node").agg(F.min_by(F.struct("topic", "confidence", "outcome"), "state").alias("k"))
+        came = store.of("pages", some).join(F.broadcast(batch.select("node", "rank")), "node").join(F.broadcast(known), "node", "left")  # at most `budget` rows
+        came = cut(came)
+        again = came.where("k is not null").select("node", c("k.topic").alias("here"), c("k.confidence").alias("confidence"), c("k.outcome").alias("outcome"), F.lit(False).alias("fresh"))
+        told = came.where("k is null").drop("k")
         if checked:
-            told = cut(_outcomes(new, state, batch))
+            told = cut(_outcomes(told, state))
             state = replace(state, hosts=cut(_host_states(state.hosts, told, config.max_retry)), prints=state.prints.unionByName(told.where("outcome = 'stored'").select(*_names(_PRINTS))))
             kept = told.where("outcome = 'stored'").select("node", "host")
             away = told.where("outcome <> 'stored'").select("node", F.lit(NOTHING).alias("here"), F.lit(0.0).alias("confidence"), "outcome", F.lit(True).alias("fresh"))
         else:
-            kept, away = new, None
-        judged = classify(kept).select("node", c("topic").alias("here"), "confidence", F.lit("stored").alias("outcome"), F.lit(True).alias("fresh")).unionByName(known)
-        judged = judged if away is None else judged.unionByName(away)
-        got = judged.join(batch_, "node")
+            kept, away = told, None
+        judged = classify(kept).select("node", c("topic").alias("here"), "confidence", F.lit("stored").alias("outcome"), F.lit(True).alias("fresh"))
+        for more in (again, away):
+            judged = judged if more is None else judged.unionByName(more)
+        mine = store.of("links", some).join(nodes, c("src") == c("node"), "left_semi").where("src <> dst").select("src", "dst")
+        counts = mine.groupBy(c("src").alias("node")).agg(F.count(F.lit(1)).alias("n"))
         ok, after = rules.step(c("topic"), c("here"), c("tunnel"), config.focus)
         stored = c("outcome") == "stored"
-        got = cut(got.withColumns({"accepted": stored & ok, "after": F.when(stored, after).otherwise(0)}))
+        got = judged.join(F.broadcast(batch), "node").join(F.broadcast(counts), "node", "left")
+        # links are extracted once, when a page is stored
+        got = cut(got.withColumns({"accepted": stored & ok, "after": F.when(stored, after).otherwise(0), "n_links": F.when(stored & c("fresh"), F.coalesce("n", F.lit(0))).otherwise(0).cast("long")}))
         out = got.where(stored & (c("after") <= config.tunnel_max))
         # accepted pages hand on their own class and confidence; rejected ones what the last accepted page had, halved
         handed = out.select(
             c("node").alias("from"), F.when(c("accepted"), c("here")).otherwise(c("topic")).alias("topic"), c("depth"), c("after").alias("tunnel"),
             F.when(c("accepted"), F.greatest("confidence", F.lit(0.0))).otherwise(c("priority") * config.queues.decay).alias("priority"),
         )
-        mine = store.of("links", batch, taken).join(nodes, c("src") == c("node"), "left_semi").where("src <> dst").select("src", "dst")
-        counts = mine.groupBy(c("src").alias("node")).agg(F.count(F.lit(1)).alias("n_links"))
         found = mine.join(F.broadcast(handed), c("src") == c("from")).select("topic", c("dst").alias("node"), "priority", (c("depth") + 1).alias("depth"), "tunnel", "src")
         found = found.join(store.pages.where("url_ok") if checked else store.pages, "node").select(*_names(_FRONTIER))
-        seen = got.select("node", c("after").alias("state"), c("here").alias("topic"), "confidence", "accepted", "outcome")
-        visited = state.visited.unionByName(cut(seen))
-        log = got.join(counts, "node", "left").select(
+        visited = state.visited.unionByName(got.select("node", c("after").alias("state"), c("here").alias("topic"), "confidence", "accepted", "outcome"))
+        log = got.select(
             F.lit(state.round).alias("round"), F.lit(config.phase).alias("phase"), "node", "host", c("topic").alias("via"), c("here").alias("topic"), "confidence", "accepted", "depth", "tunnel",
-            # links are extracted once, when a page is stored
-            F.when(stored & c("fresh"), F.coalesce("n_links", F.lit(0))).otherwise(0).alias("n_links"), F.when(c("fresh"), c("outcome")).otherwise("again").alias("outcome"), "slot")
+            "n_links", F.when(c("fresh"), c("outcome")).otherwise("again").alias("outcome"), "slot")
         # a page seen before is opened again only if this way would leave it with a shorter tunnel
-        again = (c("state") > 0) & (c("tunnel") + 1 < c("state")) if config.reopen else F.lit(False)
-        shut = lambda some, had: some.join(had.select("node", "state"), "node").where(~again).select("node", "topic", "tunnel").distinct()
-        fresh = cut(found).join(shut(found, visited), ["node", "topic", "tunnel"], "left_anti")
-        rest = state.frontier.join(batch_.select("node", "topic"), ["node", "topic"], "left_anti")
-        rest = rest.join(F.broadcast(shut(rest, F.broadcast(seen))), ["node", "topic", "tunnel"], "left_anti")
-        merged = queue.enqueue(rest.select(*_names(_FRONTIER)), fresh.select(*_names(_FRONTIER)))
-        state = replace(state, frontier=cut(queue.cap_queues(merged, config.queues.incoming_cap).select(*_names(_FRONTIER))), visited=visited, log=state.log.unionByName(cut(log.select(*_names(_LOG)))), round=state.round + 1)
+        shut = ~((c("had") > 0) & (c("tunnel") + 1 < c("had"))) if config.reopen else F.lit(True)
+        fresh = found.join(visited.select(c("node").alias("seen"), c("state").alias("had")), (c("node") == c("seen")) & shut, "left_anti")
+        done = F.broadcast(got.select(c("node").alias("seen"), c("topic").alias("for"), c("after").alias("had")))
+        rest = state.frontier.join(done, (c("node") == c("seen")) & ((c("topic") == c("for")) | shut), "left_anti")
+        merged = queue.enqueue(rest.select(*_names(_FRONTIER)), fresh)
+        state = replace(state, frontier=cut(queue.cap_queues(merged, config.queues.incoming_cap).select(*_names(_FRONTIER))), visited=visited, log=state.log.unionByName(log.select(*_names(_LOG))), round=state.round + 1)
         parts += 1
         if parts % COMPACT == 0:
             state = _compact(state)
         if config.feedback is not None and config.feedback_after is not None and state.round == config.feedback_after:
             state = config.feedback(state)
-    return replace(_compact(state))
+    return _compact(state)
 
 
 def _slots(batch: DataFrame, config: CrawlConfig) -> DataFrame:

@@ -55,7 +55,7 @@ class Model:
 
     def assign(self, docs: DataFrame) -> DataFrame:
         """doc_id, topic, confidence by descent in the topic tree."""
-        docs = cut(docs.select("doc_id").distinct())
+        docs = docs.select("doc_id").distinct()
         return tree.classify_tree(self.vectors(docs), self.trained, self.topics, docs).select("doc_id", "topic", "confidence")
 
     def classify(self, batch: DataFrame) -> DataFrame:
