@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import cut
@@ -61,3 +61,45 @@ def label_clusters(clusters: DataFrame, postings: DataFrame, n: int = 5) -> Data
     top = select_features(mutual_information(postings, training), n, pre=500)
     ordered = F.transform(F.array_sort(F.collect_list(F.struct("rank", "term"))), lambda x: x["term"])
     return top.groupBy(c("topic").cast("int").alias("cluster")).agg(F.array_join(ordered, " ").alias("terms"))
+
+
+SAMPLE = 2_000
+
+
+def nearest_by_lsh(points: DataFrame, queries: DataFrame, k: int = 10, tables: int = 6, seed: int = 3) -> DataFrame:
+    """query, id, dist, compared: the k nearest points of each query among those that share a bucket with it in some table.
+
+    A table cuts the line of one random projection into buckets. Their length is twice the distance that the queries' k nearest have within
+    at most SAMPLE points (the lowest hashes of the ids), which is no less than in all points; every point is listed in every table. A neighbour
+    at half a bucket's length shares a table's bucket with a chance of about 0.6.
+    """
+    import numpy as np
+
+    width = len(points.first().v)
+    rng = np.random.default_rng(seed)
+    sample = points.orderBy(F.xxhash64("id"), "id").limit(SAMPLE)
+    square = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
+    q = queries.select(c("id").alias("query"), c("v").alias("q"))
+    near = sample.crossJoin(F.broadcast(q)).where("id <> query").select("query", F.sqrt(square("v", "q")).alias("d"))
+    w = Window.partitionBy("query").orderBy("d")
+    far = near.withColumn("r", F.row_number().over(w)).where(c("r") <= k).groupBy("query").agg(F.max("d").alias("d")).agg(F.avg("d")).first()[0] or 1.0
+    lines = F.array(*[F.struct(F.lit(i).alias("table"), F.array(*[F.lit(float(x)) for x in rng.normal(size=width)]).alias("a"), F.lit(float(rng.random())).alias("shift")) for i in range(tables)])
+
+    def listed(df, v):
+        at = F.transform(lines, lambda t: F.struct(t["table"].alias("table"), F.floor(F.aggregate(F.zip_with(v, t["a"], lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x) / (2 * far) + t["shift"]).alias("bucket")))
+        return df.withColumn("at", F.explode(at)).select("*", "at.table", "at.bucket").drop("at")
+
+    met = listed(points, "v").join(F.broadcast(listed(q, "q")), ["table", "bucket"]).where("id <> query").groupBy("query", "id").agg(F.first("v").alias("v"), F.first("q").alias("q"))
+    out = met.select("query", "id", F.sqrt(square("v", "q")).alias("dist")).withColumn("compared", F.count(F.lit(1)).over(Window.partitionBy("query")))
+    return out.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy("dist", "id"))).where(c("r") <= k).drop("r")
+
+
+def lsh_recall(points: DataFrame, k: int = 10) -> DataFrame:
+    """query, compared, recall: points whose id divides by 100 against all points, beside the exact k nearest."""
+    points = cut(points)
+    queries = cut(points.where(c("id") % 100 == 0))
+    square = F.aggregate(F.zip_with("v", "q", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
+    every = points.crossJoin(F.broadcast(queries.select(c("id").alias("query"), c("v").alias("q")))).where("id <> query").select("query", "id", F.sqrt(square).alias("dist"))
+    exact = every.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy("dist", "id"))).where(c("r") <= k).select("query", "id", F.lit(1).alias("exact"))
+    both = exact.join(nearest_by_lsh(points, queries, k), ["query", "id"], "left")
+    return both.groupBy("query").agg(F.coalesce(F.max("compared"), F.lit(0).cast("long")).alias("compared"), (F.count("dist") / F.count("exact")).alias("recall"))

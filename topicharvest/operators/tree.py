@@ -53,7 +53,7 @@ def others_sample(docs: DataFrame, strategy: str = "siblings", n: int = 50, vect
     if strategy == "siblings":
         return training.select(key).distinct().orderBy(key).limit(n)
     if strategy == "arbitrary":
-        return docs.select(key).orderBy(F.xxhash64(key, F.lit(17)), key).limit(n)
+        return docs.select(key).orderBy(F.md5(F.concat(F.lit("others "), c(key).cast("string")).cast("binary")), key).limit(n)
     if strategy == "common":
         df = vectors.groupBy("feature").agg(F.count(F.lit(1)).alias("df"))
         mean = vectors.join(df, "feature").groupBy(key).agg(F.avg("df").alias("common"))

@@ -57,7 +57,10 @@ def _(t):
     return htmlparse.extract_links(t("pages"))
 
 
-@query("extract_frames")
+_FRAMES = htmlparse.FRAME.replace("'", "''")
+
+
+@query("extract_frames", f"WITH {b.RAW}, f AS (SELECT unnest(regexp_extract_all(html, '{_FRAMES}', 1)) AS src FROM pages) SELECT 'a' AS kind, count(*) AS n FROM raw HAVING count(*) > 0 UNION ALL SELECT 'frame', count(*) FROM f HAVING count(*) > 0")
 def _(t):
     return htmlparse.extract_links(t("pages"), frames=True).groupBy("kind").agg(F.count(F.lit(1)).alias("n"))
 

@@ -134,7 +134,7 @@ def _(t):
     return tree.others_sample(t("documents"), "siblings", training=training_lang(t).where("topic <> 'de'"))
 
 
-@query("others_arbitrary")
+@query("others_arbitrary", "SELECT doc_id FROM documents ORDER BY md5('others ' || CAST(doc_id AS VARCHAR)), doc_id LIMIT 50")
 def _(t):
     return tree.others_sample(t("documents"), "arbitrary")
 

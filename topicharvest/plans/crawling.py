@@ -12,6 +12,7 @@ from . import sqlbase as b
 from .analysis import rounded
 from .linkage import ASSIGNED_SQL, SEED2_SQL, assigned, seed_pages, web
 from .registry import query
+from .relational import NEAR_SQL
 
 c = F.col
 
@@ -155,7 +156,7 @@ def _(t):
     return dedup.type_ok(p, rules).select("page_id")
 
 
-@query("near_copies_minhash")
+@query("near_copies_minhash", NEAR_SQL)
 def _(t):
     return dedup.minhash_copies(t("documents"))
 

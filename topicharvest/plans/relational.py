@@ -7,6 +7,7 @@ from pyspark.sql import types as T
 
 from ..schemas import TABLES
 from ..session import cut, shared_folder
+from . import sqlbase
 from .registry import query
 
 c, lit = F.col, F.lit
@@ -686,14 +687,18 @@ def _(t):
     return line_classes(t("documents"))
 
 
-@query("op_near_copy_minhash")
+SHINGLES = f"sh AS (SELECT doc_id, list_sort(list_distinct(list_transform(range(1, greatest(len(ws) - 4, 1) + 1), lambda i: array_to_string(ws[i:i + 4], ' ')))) AS s FROM (SELECT doc_id, {sqlbase.words('text')} AS ws FROM documents) WHERE len(ws) > 0)"
+NEAR_SQL = f"WITH {SHINGLES}, cl AS (SELECT min(doc_id) AS doc_id, s FROM sh GROUP BY s), e AS (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM cl), p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) / (x.n + y.n - count(*)) AS similarity FROM e x JOIN e y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY x.doc_id, y.doc_id, x.n, y.n) SELECT * FROM p WHERE similarity >= 0.8"
+
+
+@query("op_near_copy_minhash", NEAR_SQL)
 def _(t):
     from ..operators.dedup import minhash_copies
 
     return minhash_copies(t("documents"))
 
 
-@query("op_near_copy_classes")
+@query("op_near_copy_classes", f"WITH {SHINGLES} SELECT doc_id, min(doc_id) OVER (PARTITION BY s) AS class_id FROM sh")
 def _(t):
     """The class of exact copies that each document is in; pairs of op_near_copy_minhash are between class_ids."""
     from ..operators.dedup import copy_classes

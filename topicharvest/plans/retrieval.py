@@ -148,9 +148,13 @@ def _(t):
     return rounded(cluster.impurity(cluster.kmeans(dense(t), K, KITERS), vec_labels(t)), "impurity")
 
 
-@query("choose_k")
+_KS = (2, 3, 4, 5, 6)
+_IMPURE = " UNION ALL ".join(f"SELECT {k} AS k, impurity FROM (WITH {kmeans_sql(k, 2)}, n AS (SELECT cluster, label, CAST(count(*) AS DOUBLE) AS n FROM clusters JOIN embeddings ON vec_id = id GROUP BY ALL), h AS (SELECT cluster, -sum(n / z * ln(n / z)) AS h, any_value(z) AS z FROM (SELECT *, sum(n) OVER (PARTITION BY cluster) AS z FROM n) GROUP BY cluster) SELECT round(sum(z * h) / sum(z), 6) AS impurity FROM h)" for k in _KS)
+
+
+@query("choose_k", f"WITH i AS MATERIALIZED ({_IMPURE}) SELECT k, impurity, k = (SELECT arg_min(k, (impurity, k)) FROM i) AS chosen FROM i")
 def _(t):
-    return cluster.choose_k(dense(t), vec_labels(t), iters=2)
+    return cluster.choose_k(dense(t), vec_labels(t), _KS, iters=2)
 
 
 @query("label_clusters", f"""WITH {b.POSTINGS}, training AS (SELECT 'cluster' AS parent, CAST(doc_id % 3 AS VARCHAR) AS topic, doc_id FROM documents WHERE lang = 'en'), {b.MI},
@@ -164,13 +168,8 @@ def _(t):
 
 @query("vector_lsh")
 def _(t):
-    """Candidates by random projections, then exact distances."""
-    from pyspark.ml.feature import BucketedRandomProjectionLSH
-    from pyspark.ml.functions import array_to_vector
-
-    e = cut(dense(t).select("id", array_to_vector("v").alias("v")))
-    model = BucketedRandomProjectionLSH(inputCol="v", outputCol="h", bucketLength=1.0, numHashTables=4, seed=3).fit(e)
-    pairs = model.approxSimilarityJoin(e, e, 0.9, "dist").where("datasetA.id < datasetB.id")
-    return pairs.select(c("datasetA.id").alias("a"), c("datasetB.id").alias("b"), F.round("dist", 6).alias("dist"))
-
+    """Nearest neighbours by random projections: vectors whose number divides by 100 against all, with recall of the exact ten nearest.
 
+    query, n_found, recall. Bucket length and tables are set by the data's spread, and a query's candidates are compared exactly.
+    """
+    return cluster.lsh_recall(dense(t), 10)

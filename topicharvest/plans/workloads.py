@@ -269,7 +269,18 @@ def _(t):
     return rounded(rows, "purity")
 
 
-@query("workload_catch_all")
+def _catch_all_sql() -> str:
+    pools = {
+        "siblings": f"SELECT DISTINCT doc_id FROM (WITH {b.TRAIN_LANG} SELECT * FROM training) WHERE topic <> 'de' ORDER BY doc_id LIMIT 50",
+        "arbitrary": "SELECT doc_id FROM documents WHERE lang <> 'de' ORDER BY md5('others ' || CAST(doc_id AS VARCHAR)), doc_id LIMIT 50",
+        "common": "SELECT doc_id FROM uvec JOIN (SELECT feature, count(*) AS df FROM uvec GROUP BY feature) USING (feature) WHERE doc_id IN (SELECT doc_id FROM documents WHERE lang <> 'de') GROUP BY doc_id ORDER BY round(avg(df), 6) DESC, doc_id LIMIT 50",
+    }
+    one = "SELECT '{n}' AS strategy, * FROM (WITH training AS (SELECT 'ROOT' AS parent, 'de' AS topic, doc_id FROM documents WHERE lang = 'de' ORDER BY doc_id LIMIT {k}), others AS ({pool}), training2 AS (SELECT * FROM training UNION ALL SELECT 'ROOT', 'OTHERS', doc_id FROM others), {train}, {scores} SELECT round(coalesce(count(*) FILTER (round(f, 9) > 0 AND lang = 'de') / nullif(count(*) FILTER (round(f, 9) > 0), 0), 0), 6) AS precision, round(count(*) FILTER (round(f, 9) > 0 AND lang = 'de') / count(*) FILTER (lang = 'de'), 6) AS recall FROM scores JOIN documents USING (doc_id) WHERE topic = 'de')"
+    train = train_sql().replace("JOIN training ", "JOIN training2 ").replace("FROM training", "FROM training2")
+    return f"WITH {b.UNIT} " + " UNION ALL ".join(one.format(n=n, k=b.N_TRAIN, pool=p, train=train, scores=SCORES_SQL) for n, p in pools.items())
+
+
+@query("workload_catch_all", _catch_all_sql())
 def _(t):
     """strategy, precision, recall of a German classifier against three populations of the catch-all class."""
     v, trn, _ = prepared(t, training_lang(t))
@@ -281,7 +292,7 @@ def _(t):
         pool = t("documents").where("lang <> 'de'")
         other = tree.others_sample(pool, strategy, 50, v, trn.where("topic <> 'de'")).select(F.lit("ROOT").alias("parent"), F.lit("OTHERS").alias("topic"), "doc_id")
         both = cut(positive.unionByName(other))
-        chosen = features.select_features(features.mutual_information(p, both), 200, pre=500)
+        chosen = features.select_features(features.mutual_information(p, both))
         x = svm.examples(v, both, chosen).where("topic = 'de'")
         res = svm.decide(v, svm.train_subgradient(x, 0.05, 5), t("documents"))
         one = evaluate.decisions(res, truth, ["topic"]).select(F.lit(strategy).alias("strategy"), "precision", "recall")
@@ -289,18 +300,33 @@ def _(t):
     return rounded(out, "precision", "recall")
 
 
-_ABLATION = f"WITH RECURSIVE {b.WEB}, {SEED2_SQL}, r(node, tunnel, most) AS (SELECT node, 0, m FROM seeds, (VALUES (0), (1), (2)) v(m) UNION SELECT dst, CASE WHEN k.lang = 'de' THEN 0 ELSE tunnel + 1 END, most FROM r JOIN web ON src = node JOIN keys k ON k.page_id = dst WHERE tunnel <= most) SELECT most AS tunnel_max, count(DISTINCT node) AS visited, count(DISTINCT node) FILTER (lang = 'de') AS german FROM r JOIN keys ON page_id = node GROUP BY most"
+def _reach_rows(rule: str, accept: str, web: str = "web") -> str:
+    """Rows (rule, tunnel_max, visited, german) of a focus rule over a graph: `accept` says when a page of class c reached from topic is taken."""
+    return f"""SELECT '{rule}' AS rule, most AS tunnel_max, count(DISTINCT node) AS visited, count(DISTINCT node) FILTER (lang = 'de') AS german FROM (
+  WITH RECURSIVE r(node, topic, tunnel, most) AS (SELECT node, 'de', 0, m FROM seeds, (VALUES (0), (1), (2)) v(m)
+    UNION SELECT dst, CASE WHEN {accept} THEN c.topic ELSE r.topic END, CASE WHEN {accept} THEN 0 ELSE tunnel + 1 END, most FROM r JOIN {web} ON src = r.node JOIN classes c ON c.node = dst WHERE tunnel <= most)
+  SELECT * FROM r) JOIN keys ON page_id = node GROUP BY most"""
+
+
+_REAL = "c.topic <> 'ROOT/OTHERS'"
+_ABLATION = f"WITH {b.WEB}, {SEED2_SQL}, plain AS (SELECT * FROM title UNION SELECT * FROM lifted), classes AS (SELECT page_id AS node, CASE WHEN lang IN ('de', 'fr') THEN lang ELSE 'ROOT/OTHERS' END AS topic FROM keys), rows AS ({' UNION ALL '.join([_reach_rows('soft', _REAL), _reach_rows('sharp', _REAL + ' AND c.topic = r.topic'), _reach_rows('none', 'TRUE'), _reach_rows('soft, no directories', _REAL, 'plain')])}) SELECT * FROM rows"
 
 
 @query("workload_tunnels", _ABLATION)
 def _(t):
-    """Pages visited and German pages found with tunnels of 0, 1 and 2 steps."""
-    w, out = cut(web(t)), None
-    seeds, kinds = cut(seed_pages(t, w)), cut(german(t))
-    for n in (0, 1, 2):
-        one = focus.reach(w, kinds, seeds, "soft", n).join(kinds, "node").agg(F.count(F.lit(1)).alias("visited"), F.count_if(c("topic") == "de").alias("german")).withColumn("tunnel_max", F.lit(n))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Pages visited and German pages found by focus rule, tunnel length and graph; the topics are German and French."""
+    with_dirs, out = cut(web(t)), None
+    without = cut(graphs.web(t("pages"), t("documents"), with_dirs=False))
+    k = graphs.page_keys(t("pages")).select(c("page_id").alias("node"), "lang")
+    kinds = cut(k.select("node", F.when(c("lang").isin("de", "fr"), c("lang")).otherwise("ROOT/OTHERS").alias("topic"), "lang"))
+    seeds = cut(seed_pages(t, with_dirs))
+    for rule, w in (("soft", with_dirs), ("sharp", with_dirs), ("none", with_dirs), ("soft, no directories", without)):
+        for n in (0, 1, 2) if rule != "none" else (2,):
+            one = focus.reach(w, kinds.select("node", "topic"), seeds, rule.split(",")[0], n).join(kinds, "node").agg(F.count(F.lit(1)).alias("visited"), F.count_if(c("lang") == "de").alias("german"))
+            # without focus no page is rejected, so tunnels play no part
+            one = one.withColumns({"rule": F.lit(rule), "tunnel_max": F.explode(F.array(F.lit(0), F.lit(1), F.lit(2))) if rule == "none" else F.lit(n)})
+            out = one if out is None else out.unionByName(one)
+    return out.select("rule", "tunnel_max", "visited", "german")
 
 
 @query("workload_feature_counts")
@@ -357,20 +383,29 @@ def _(t):
     return words("user").join(words("assistant"), ["conv_id", "term"]).groupBy("conv_id").agg(F.count(F.lit(1)).alias("shared"))
 
 
-@query("workload_feedback_round")
+_FEEDBACK = f"""WITH {b.UNIT}, {b.TRAIN_LANG.replace('training AS', 'train1 AS')},
+fb AS (SELECT doc_id, lang AS topic, quality AS verdict FROM labels JOIN documents USING (doc_id) WHERE lang IN ('de', 'en') AND doc_id % 10 = 0),
+kept AS (SELECT * FROM train1 WHERE (topic, doc_id) NOT IN (SELECT (topic, doc_id) FROM fb WHERE verdict = 0)),
+training AS (SELECT * FROM kept UNION ALL SELECT 'ROOT', topic, doc_id FROM fb WHERE verdict = 1 AND (topic, doc_id) NOT IN (SELECT (topic, doc_id) FROM kept)),
+{train_sql()}, {SCORES_SQL}
+SELECT doc_id, topic, round(confidence, 6) + 0 AS confidence, CASE WHEN round(f, 9) > 0 THEN 1 ELSE -1 END AS res FROM scores JOIN documents USING (doc_id) WHERE lang IN ('de', 'en')"""
+
+
+@query("workload_feedback_round", _FEEDBACK)
 def _(t):
-    """One round of relevance feedback on the German hits: verdicts from the quality labels, retraining, and the hits judged anew."""
-    v, trn, chosen = prepared(t, training_lang(t))
+    """One round of relevance feedback on the German and English hits: verdicts from the quality labels, features and hyperplanes anew,
+    and the hits judged again."""
+    v, trn, _ = prepared(t, training_lang(t))
+    p = cut(postings(t))
     training = cut(trn.select(F.lit(0).alias("epoch"), "topic", "doc_id", F.lit("seed").alias("origin")))
     hits = t("documents").where("lang in ('de', 'en')")
     fb = t("labels").join(hits.select("doc_id", c("lang").alias("topic")), "doc_id").where("doc_id % 10 = 0").select("doc_id", "topic", c("quality").alias("verdict"))
 
     def retrain(new):
-        return svm.train_subgradient(svm.examples(v, new.select(F.lit("ROOT").alias("parent"), "topic", "doc_id"), chosen), 0.05, 5)
+        labelled = cut(new.select(F.lit("ROOT").alias("parent"), "topic", "doc_id"))
+        return svm.train_subgradient(svm.examples(v, labelled, features.select_features(features.mutual_information(p, labelled))), 0.05, 5)
 
     def judge(model, docs):
         return svm.decide(v.join(docs, "doc_id", "left_semi"), model, docs)
 
     return rounded(search.refine(hits, training, fb, retrain, judge).select("doc_id", "topic", "confidence", "res"), "confidence")
-
-
