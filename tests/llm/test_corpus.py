@@ -128,6 +128,15 @@ def test_mined_rules(spark):
     assert urlrules.judge(pages.where("false"), rules).count() == 0
 
 
+def test_a_url_of_many_rows_is_judged_under_salted_keys(spark, monkeypatch):
+    monkeypatch.setattr(urlrules, "HOT_ROWS", 5)
+    rows = [(f"http://ok{i % 5}.example.com/en/{i}", i % 10 == 0) for i in range(100)] + [(f"http://pills.example.com/en/{i}", True) for i in range(30)]
+    rules = urlrules.mine(spark.createDataFrame(rows, "url string, bad boolean"))
+    pages = spark.range(400, numPartitions=7).selectExpr("id as page_id", "if(id % 4 < 2, 'http://pills.example.com/en/1', concat('http://ok1.example.com/en/', id)) as url")
+    got = urlrules.judge(pages, rules).collect()
+    assert len(got) == 400 and all((r.verdict == "block") == (r.page_id % 4 < 2) and r.mined for r in got)
+
+
 def test_mined_rules_need_rows_and_significance(spark):
     # 8 purely bad pages among 3,000: fewer than 0.5 %, but no chance
     rows = [(f"http://h{i % 50}.example.com/en/{i}", i % 10 == 0) for i in range(3000)] + [(f"http://pills.example.com/en/x{i}", True) for i in range(8)]

@@ -31,6 +31,7 @@ MIN_SUPPORT = 0.0  # a further bound as a share of rows, for callers
 MIN_CONFIDENCE = 0.6
 LIFT = 1.5
 SALT = 16
+HOT_ROWS, HOT_URLS = 1_000, 10_000
 ALPHA = 0.01  # chance of any rule where labels are dealt at random
 MIN_COUNT = 5  # rows that a rule must hold in, whatever the share
 BROADCAST_RULES = 10_000
@@ -122,12 +123,15 @@ def judge(pages: DataFrame, rules: DataFrame, key: str = "page_id", url: str = "
         out = base.withColumns({"n_mined": F.lit(0).cast("long"), "mined": F.lit(None).cast("string")})
     else:
         small = F.broadcast(rules) if n <= BROADCAST_RULES else rules
-        urls = pages.select(F.col(url).alias("m_url")).distinct().withColumn("tokens", tokens_of(F.col("m_url")))
+        counted = pages.groupBy(F.col(url).alias("m_url")).agg(F.count(F.lit(1)).alias("times"))
+        # at most HOT_URLS urls have more than that share of all rows; they meet their verdict under SALT keys, one for the rows of a partition
+        hot = F.broadcast(counted.where(F.col("times") > max(HOT_ROWS, pages.count() / HOT_URLS)).select(F.col("m_url").alias("h_url")))
+        urls = counted.select("m_url", tokens_of(F.col("m_url")).alias("tokens"))
         hits = urls.select("m_url", "tokens", F.explode("tokens").alias("index_token")).join(small, "index_token").where(F.size(F.array_except("rule_tokens", "tokens")) == 0)
         hits = hits.groupBy("m_url").agg(F.count(F.lit(1)).alias("n"), F.max_by("verdict", F.struct(F.round("confidence", 9).alias("q"), F.col("n").alias("rows"), "verdict")).alias("mined"))
-        # a url of a third of all rows meets its verdict under SALT keys, one for the rows of a partition
-        hits = hits.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
-        base = base.withColumn("at", F.pmod(F.spark_partition_id(), F.lit(SALT)))
+        salts = F.when(F.col("h_url").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.lit(SALT - 1)))
+        hits = hits.join(hot, hits.m_url == F.col("h_url"), "left").select("m_url", "n", "mined", F.explode(salts).alias("salt"))
+        base = base.join(hot, base.u == F.col("h_url"), "left").withColumn("at", F.when(F.col("h_url").isNull(), 0).otherwise(F.pmod(F.spark_partition_id(), F.lit(SALT)))).drop("h_url")
         out = base.join(hits, (base.u == hits.m_url) & (F.col("at") == F.col("salt")), "left").withColumn("n_mined", F.coalesce("n", F.lit(0).cast("long")))
     return out.select(F.col("k").alias(key), "host", "path", F.col("fixed.rule").alias("rule"), F.coalesce(F.col("fixed.verdict"), F.col("mined"), F.lit("allow")).alias("verdict"), "mined", "n_mined")
 
