@@ -87,7 +87,8 @@ class PlainCrawl:
     def reset(self, queue):
         self.queue, self.visited, self.prints = dict(queue), {}, []
 
-    def run(self, classify, focus, order, batch, phase, share=0.0, max_pages=None, max_depth=None, domains=None, per_host=None, per_domain=None, slots=1, tunnel_max=2, retries=3):
+    def run(self, classify, focus, order, batch, phase, share=0.0, max_pages=None, max_depth=None, domains=None, per_host=None, per_domain=None, slots=1, tunnel_max=2, retries=3, reopen=True):
+        self.reopen = reopen
         while True:
             budget = max(batch, int(share * len(self.queue))) if share else batch
             if max_pages is not None:
@@ -179,7 +180,7 @@ class PlainCrawl:
                 self.visited[node] = s
         for topic, node, *_ in taken:
             self.queue.pop((topic, node), None)
-        shut = lambda node, tunnel: node in self.visited and not (self.visited[node][0] > 0 and tunnel + 1 < self.visited[node][0])
+        shut = lambda node, tunnel: node in self.visited and not (self.reopen and self.visited[node][0] > 0 and tunnel + 1 < self.visited[node][0])
         self.queue = {k: x for k, x in self.queue.items() if not shut(k[1], x[2])}
         for (topic, node), ways in found.items():
             ways = [w for w in ways if not shut(node, w[2])]
@@ -192,7 +193,18 @@ class PlainCrawl:
 
 
 def plain_hubs(base, links, iters=5, max_pred=50, n=20):
-    """[(node, hub)] of one topic; base {node: confidence}, edges weighed by the confidence at their ends."""
+    """[(node, hub)] of one topic, the best first."""
+    hub = plain_hits(base, links, iters, max_pred)[1]
+    return sorted(((k, v) for k, v in hub.items() if round(v, 9) > 0), key=lambda x: (-round(x[1], 9), x[0]))[:n]
+
+
+def plain_authorities(base, links, iters=5, max_pred=50, n=20):
+    auth = plain_hits(base, links, iters, max_pred)[0]
+    return [k for k, _ in sorted(((k, v) for k, v in auth.items() if round(v, 9) > 0), key=lambda x: (-round(x[1], 9), x[0]))[:n]]
+
+
+def plain_hits(base, links, iters, max_pred):
+    """(authority, hub) scores; base {node: confidence}, edges weighed by the confidence at their ends."""
     edges = {(s, d) for s, d in links if s != d}
     nodes, preds = set(base), defaultdict(list)
     for s, d in sorted(edges):
@@ -217,7 +229,7 @@ def plain_hubs(base, links, iters=5, max_pred=50, n=20):
         for s, d in inner:
             hub[s] += weight(d) * auth[d]
         hub = unit(hub)
-    return sorted(((k, v) for k, v in hub.items() if round(v, 9) > 0), key=lambda x: (-round(x[1], 9), x[0]))[:n]
+    return (auth if inner else {}), hub
 
 
 def plain_portal(pages, links, postings, training, seeds, topic, batch=300, learning=200, tenth=None):

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions import urls
 from ..functions.text import tokens
+from ..session import cut
 
 c = F.col
 SALT = 32
@@ -72,11 +73,12 @@ def _by_rarest(classes: DataFrame, similarity: float) -> DataFrame:
     n - ceil(similarity * n) + 1 and m - ceil(similarity * m) + 1. Rarest first keeps the join small.
     """
     each = classes.select("doc_id", F.explode("s").alias("h"))
+    each = cut(each)
     ranked = each.join(each.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "h", "left")
     # shingles of one document come first and pair nothing
     sets = ranked.groupBy("doc_id").agg(F.count(F.lit(1)).alias("size"), F.count_if(c("n").isNull()).alias("alone"), F.array_sort(F.collect_list(F.when(c("n").isNotNull(), F.struct("n", "h")))).alias("shared"))
     first = (c("size") - F.ceil(c("size") * similarity - 1e-6) + 1 - c("alone")).cast("int")
-    listed = sets.where(first > 0).select("doc_id", "size", F.explode(F.slice("shared", F.lit(1), first)).alias("x")).select("doc_id", "size", c("x.h").alias("h"))
+    listed = cut(sets.where(first > 0).select("doc_id", "size", F.explode(F.slice("shared", F.lit(1), first)).alias("x")).select("doc_id", "size", c("x.h").alias("h")))
     a, b = (listed.select(c("doc_id").alias(x), c("size").alias(f"size_{x}"), "h") for x in ("a", "b"))
     alike = F.least("size_a", "size_b") >= F.greatest("size_a", "size_b") * similarity - 1e-6
     return a.join(b, "h").where((c("a") < c("b")) & alike).select("a", "b")
@@ -90,7 +92,7 @@ def minhash_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
     members. Minima of a 64-bit hash
     under different multipliers stand for permutations.
     """
-    classes = _shingle_sets(docs, words, text).groupBy("s").agg(F.min("doc_id").alias("doc_id"))
+    classes = cut(_shingle_sets(docs, words, text).groupBy("s").agg(F.min("doc_id").alias("doc_id")))
     n = bands * rows
     odd = [(2 * i + 1) * 0x9E3779B97F4A7C15 % (1 << 64) for i in range(n)]
     signed = [x - (1 << 64) if x >= 1 << 63 else x for x in odd]
@@ -99,7 +101,9 @@ def minhash_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
         return F.array_min(F.transform("s", lambda h: F.xxhash64(h.bitwiseXOR(F.lit(m)))))
 
     signed_bands = F.array(*[F.struct(F.lit(i).alias("band"), F.xxhash64(*[least(m) for m in signed[i * rows : (i + 1) * rows]]).alias("key")) for i in range(bands)])
-    keyed = classes.select("doc_id", F.explode(signed_bands).alias("x")).select("doc_id", "x.band", "x.key")
+    keyed = cut(classes.select("doc_id", F.explode(signed_bands).alias("x")).select("doc_id", "x.band", "x.key"))
+    # only keys of several documents are joined
+    keyed = keyed.join(keyed.groupBy("band", "key").count().where("count > 1").select("band", "key"), ["band", "key"])
     a, b = keyed.withColumnRenamed("doc_id", "a"), keyed.withColumnRenamed("doc_id", "b")
     pairs = a.join(b, ["band", "key"]).where("a < b").select("a", "b").unionByName(_by_rarest(classes, similarity)).distinct()
     sa, sb = classes.select(c("doc_id").alias("a"), c("s").alias("sa")), classes.select(c("doc_id").alias("b"), c("s").alias("sb"))

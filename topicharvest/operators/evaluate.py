@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import time
 
 from pyspark.sql import DataFrame, SparkSession
@@ -124,8 +125,13 @@ def host_report(states: DataFrame, lookups: DataFrame) -> DataFrame:
 
 
 def plan_cost(df: DataFrame) -> DataFrame:
-    """exchanges, joins, seconds, rows of running a plan once."""
+    """exchanges, joins, stages, bytes_scanned (the sizes that the plan's leaves state), rows and seconds of running a plan once."""
     began = time.time()
     rows = df.count()
-    text = df._jdf.queryExecution().executedPlan().toString()
-    return df.sparkSession.createDataFrame([(text.count("Exchange "), text.count("Join "), rows, round(time.time() - began, 3))], "exchanges int, joins int, rows long, seconds double")
+    took = round(time.time() - began, 3)
+    run = df._jdf.queryExecution()
+    text = run.executedPlan().toString()
+    leaves = run.optimizedPlan().collectLeaves()
+    size = sum(int(leaves.apply(i).stats().sizeInBytes().toString()) for i in range(leaves.size()))
+    exchanges = len(re.findall(r"(?<!Reused)(?<!Broadcast)Exchange ", text))
+    return df.sparkSession.createDataFrame([(exchanges, text.count("Join "), exchanges + 1, min(size, 2**62), rows, took)], "exchanges int, joins int, stages int, bytes_scanned long, rows long, seconds double")

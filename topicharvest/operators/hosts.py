@@ -43,6 +43,11 @@ def excluded_attempts(log: DataFrame, max_retry: int = MAX_RETRY) -> DataFrame:
     return runs.groupBy("host").agg(F.count_if(c("bad_before") > 0).alias("wasted"))
 
 
+def shard_of(host, shards: int):
+    """The shard of the crawler that a host is dealt to, from the first digits of its MD5."""
+    return F.pmod(F.conv(F.substring(F.md5(host.cast("string").cast("binary")), 1, 8), 16, 10).cast("long"), F.lit(shards)).cast("int")
+
+
 def dns_cache(log: DataFrame, ttl_us: int = TTL_US, capacity: int | None = None, shards: int = 1) -> DataFrame:
     """event_id, host, outcome: hit, expired or miss of each look-up.
 
@@ -70,5 +75,5 @@ def dns_cache(log: DataFrame, ttl_us: int = TTL_US, capacity: int | None = None,
                     cache.popitem(last=False)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out, pa.string())], names=["event_id", "host", "outcome"])
 
-    dealt = log.select("event_id", "host", "us", F.pmod(F.xxhash64("host"), F.lit(shards)).cast("int").alias("shard"))
+    dealt = log.select("event_id", "host", "us", shard_of(c("host"), shards).alias("shard"))
     return dealt.repartition(shards, "shard").sortWithinPartitions("shard", "us", "event_id").mapInArrow(run, "event_id long, host long, outcome string")

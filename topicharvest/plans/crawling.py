@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
 from ..functions import urls
@@ -187,9 +189,17 @@ def _(t):
     return hosts.dns_cache(hosts.fetch_log(t("events")), TTL)
 
 
-@query("dns_cache_lru", f"WITH {CACHE_SQL}, dist AS (SELECT a.event_id, count(*) AS others FROM numbered a JOIN numbered b ON b.n < a.n AND b.n > a.prev AND coalesce(b.prev, 0) <= a.prev GROUP BY a.event_id) SELECT a.event_id, a.host, CASE WHEN age IS NULL OR coalesce(others, 0) >= 40 THEN 'miss' WHEN age > {TTL} THEN 'expired' ELSE 'hit' END AS outcome FROM numbered a LEFT JOIN dist USING (event_id)")
+SHARDS, ENTRIES = 4, 10
+_LRU = f"""{LOG_SQL}, dealt AS (SELECT *, ('0x' || substr(md5(CAST(host AS VARCHAR)), 1, 8))::BIGINT % {SHARDS} AS shard FROM log),
+aged AS (SELECT *, us - lag(us) OVER (PARTITION BY host ORDER BY us, event_id) AS age, row_number() OVER (PARTITION BY shard ORDER BY us, event_id) AS n FROM dealt),
+numbered AS (SELECT *, lag(n) OVER (PARTITION BY host ORDER BY n) AS prev FROM aged),
+dist AS (SELECT a.event_id, count(*) AS others FROM numbered a JOIN numbered b ON b.shard = a.shard AND b.n < a.n AND b.n > a.prev AND coalesce(b.prev, 0) <= a.prev GROUP BY a.event_id)"""
+
+
+@query("dns_cache_lru", f"WITH {_LRU} SELECT a.event_id, a.host, CASE WHEN age IS NULL OR coalesce(others, 0) >= {ENTRIES} THEN 'miss' WHEN age > {TTL} THEN 'expired' ELSE 'hit' END AS outcome FROM numbered a LEFT JOIN dist USING (event_id)")
 def _(t):
-    return hosts.dns_cache(hosts.fetch_log(t("events")), TTL, 40)
+    """Each shard of the crawler keeps the hosts that it used last; a shard is a task."""
+    return hosts.dns_cache(hosts.fetch_log(t("events")), TTL, ENTRIES, SHARDS)
 
 
 @query("baseline_no_dns_cache", f"WITH {LOG_SQL} SELECT event_id, host, 'miss' AS outcome FROM log")
@@ -200,12 +210,12 @@ def _(t):
 # ---- whole crawls
 
 
-def run_crawl(t, config, state=None, lang="de"):
+def run_crawl(t, config, state=None, lang="de", kinds=None):
     w = cut(web(t))
     pages = cut(graphs.page_keys(t("pages")).select(c("page_id").alias("node"), "host"))
     if state is None:
         state = crawl.seed_state(seed_pages(t, w, lang).withColumn("topic", F.lit(lang)), pages)
-    return crawl.crawl(state, pages, w, crawl.by_table(cut(german(t))), config)
+    return crawl.crawl(state, pages, w, crawl.by_table(cut(german(t)) if kinds is None else kinds), config)
 
 
 def crawled(t, **options):
@@ -233,10 +243,33 @@ def _(t):
     return run_crawl(t, crawl.CrawlConfig(batch=300), again).visited.select("node", "state", "accepted")
 
 
-@query("baseline_sharp_no_tunnel", reach_sql(0, "SELECT node, min(tunnel) AS state, min(tunnel) = 0 AS accepted FROM r GROUP BY node"))
+def _rule_sql(rule: str, accept: str) -> str:
+    return f"""SELECT '{rule}' AS rule, node, min(tunnel) AS state, min(tunnel) = 0 AS accepted FROM (
+  WITH RECURSIVE r(node, topic, tunnel) AS (SELECT node, 'de', 0 FROM seeds UNION SELECT dst, CASE WHEN {accept} THEN k.lang ELSE r.topic END, CASE WHEN {accept} THEN 0 ELSE tunnel + 1 END FROM r JOIN web ON src = r.node JOIN keys k ON k.page_id = dst WHERE tunnel <= 0)
+  SELECT * FROM r) GROUP BY node"""
+
+
+@query("baseline_sharp_no_tunnel", f"WITH {b.WEB}, {SEED2_SQL}, rows AS ({_rule_sql('sharp', 'k.lang = r.topic')} UNION ALL {_rule_sql('soft', 'TRUE')}) SELECT * FROM rows")
 def _(t):
-    """One topic only, so sharp and soft accept the same pages; without tunnels the queue runs dry early."""
-    return crawled(t, focus="sharp", tunnel_max=0).visited.select("node", "state", "accepted")
+    """Four languages are the topics: from German seeds without tunnels, sharp focus stays in German and runs dry early, soft focus goes on."""
+    kinds = cut(graphs.page_keys(t("pages")).select(c("page_id").alias("node"), c("lang").alias("topic"), F.lit(1.0).alias("confidence")))
+    out = None
+    for rule in ("sharp", "soft"):
+        one = run_crawl(t, crawl.CrawlConfig(focus=rule, tunnel_max=0, batch=1_000), kinds=kinds).visited.select(F.lit(rule).alias("rule"), "node", "state", "accepted")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("crawl_feedback", reach_sql(2, _VISITED))
+def _(t):
+    """After the first round a user confirms German pages among the queued ones; they go to the front, and in the end the same pages are visited."""
+    liked = cut(german(t).where("topic = 'de'").select("node"))
+
+    def confirm(state):
+        q = state.frontier.join(liked.withColumn("liked", F.lit(1.0)), "node", "left")
+        return replace(state, frontier=cut(q.withColumn("priority", c("priority") + F.coalesce("liked", F.lit(0.0))).select(*state.frontier.columns)))
+
+    return crawled(t, feedback_after=1, feedback=confirm).visited.select("node", "state", "accepted")
 
 
 @query("crawl_first_visit")

@@ -97,6 +97,18 @@ def _(t):
     return s.finished(s.dns_cache_stream(log_stream(t, "dns"), TTL), "dns", "append")
 
 
+@query("stream_dns_cache_evict", f"WITH {CACHE_SQL} SELECT event_id, host, CASE WHEN age <= {TTL} THEN 'hit' ELSE 'miss' END AS outcome FROM aged")
+def _(t):
+    """States expire by event time; an expired one answers like none."""
+    return s.finished(s.dns_cache_evicting(log_stream(t, "evict"), TTL), "evict", "append")
+
+
+@query("stream_restart", "SELECT event_type, count(*) AS n, min(event_id) AS first FROM events GROUP BY event_type")
+def _(t):
+    """Stopped after the first half, started again from its checkpoint when the second is there."""
+    return s.restarted(halves(t), "restart", "complete", lambda e: e.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.min("event_id").alias("first")))
+
+
 @query("stream_foreach_batch", r"SELECT regexp_extract(regexp_extract(url, '^[a-z]+://[^/?#]*([^?#]*)', 1), '^/([a-z]+)/([0-9]+)', 1) AS lang, count(*) AS n FROM pages GROUP BY 1")
 def _(t):
     """Pages stored in bulk as they arrive, batch by batch."""

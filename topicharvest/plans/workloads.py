@@ -10,9 +10,10 @@ from pyspark.sql import functions as F
 
 from ..functions import urls
 from ..functions.htmlparse import html_text
+from ..functions.text import tokens
 from ..operators import archetypes, baselines, cluster, crawl, estimate, evaluate, features, focus, learn, links, meta, search, svm, tree, weights
 from ..operators.ranking import global_rank
-from ..session import cut, shared_folder
+from ..session import cut, shared_folder, small
 from ..sources import graphs
 from . import sqlbase as b
 from .analysis import _Q, _parts, postings, query_vectors, rounded, training_lang, training_toxic
@@ -109,10 +110,8 @@ def _(t):
     return e.crossJoin(start).select("*", F.explode(part).alias("part")).groupBy("part").agg(F.count(F.lit(1)).alias("visited"), F.count_distinct("user_id").alias("hosts"), F.count_if(c("event_type") != "error").alias("stored"))
 
 
-@query("workload_authorities_found")
-def _(t):
-    """Directories of the yardstick found within the portal's best 10, 50 and all results by SVM confidence, at both budgets."""
-    p = portal(t)
+def authorities_found(p: Portal) -> DataFrame:
+    """budget, cut, n_results, found_top, found_all: directories of the yardstick within the portal's best 10, 50 and all results."""
     yardstick = cut(baselines.authority_list(p.keys))
     out = None
     for name, state in (("tenth", p.paused), ("exhausted", p.state)):
@@ -122,6 +121,11 @@ def _(t):
     return out
 
 
+@query("workload_authorities_found")
+def _(t):
+    return authorities_found(portal(t))
+
+
 _TRADE_CUTS = "WITH r AS (SELECT o_custkey AS node, count(*) AS n FROM orders GROUP BY 1), a AS (SELECT *, row_number() OVER (ORDER BY n DESC, node) AS rank FROM r), z AS (SELECT c_custkey AS node, row_number() OVER (ORDER BY c_acctbal DESC, c_custkey) AS r, count(*) OVER () AS total FROM customer), k AS (SELECT * FROM (VALUES (0, 0.05), (1, 0.25), (2, 1.0)) v(cut, share)) SELECT cut, count(*) FILTER (r <= share * total AND rank <= total * 0.1) AS found_top, count(*) FILTER (r <= share * total) AS found_all FROM a JOIN z USING (node) CROSS JOIN k GROUP BY cut"
 
 
@@ -205,7 +209,16 @@ def _(t):
     v, idf_ = _parts(t)
     s = weights.cosine(query_vectors(t, idf_), v, "item_id", "doc_id")
     ranked = s.withColumn("rank", F.row_number().over(W.partitionBy("item_id").orderBy(F.round("score", 6).desc(), "doc_id")).cast("long"))
-    holds = t("documents").select("doc_id", "text").join(F.broadcast(t("benchmark").select("item_id", c("text").alias("passage"))), F.contains(c("text"), c("passage")))
+    # a passage's inner words stand in the document as they are; documents with the rarest of them are compared
+    passages = t("benchmark").select("item_id", c("text").alias("passage"), F.filter(tokens(c("text")), lambda w: w != "").alias("ws"))
+    inner = passages.select("item_id", F.explode(F.slice("ws", 2, F.greatest(F.size("ws") - 2, F.lit(0)))).alias("term")).distinct()
+    p = postings(t)
+    rarest = inner.join(weights.doc_freq(p), "term").groupBy("item_id").agg(F.min_by("term", F.struct("df", "term")).alias("term"))
+    candidates = p.select("doc_id", "term").join(rarest, "term").select("item_id", "doc_id")
+    # passages of two words or less have no inner word
+    short = small(passages.join(inner, "item_id", "left_anti").where(c("passage").isNotNull()).select("item_id", c("passage").alias("few")))
+    candidates = candidates.unionByName(t("documents").join(short, F.contains(c("text"), c("few"))).select("item_id", "doc_id"))
+    holds = candidates.distinct().join(passages.select("item_id", "passage"), "item_id").join(t("documents").select("doc_id", "text"), "doc_id").where(F.contains(c("text"), c("passage")))
     return ranked.join(holds.select("item_id", "doc_id"), ["item_id", "doc_id"]).select("item_id", "doc_id", "rank")
 
 
@@ -248,23 +261,43 @@ def _(t):
     return rounded(evaluate.decisions(cut(out), truth, ["part", "rule"]), "precision", "recall", "abstained")
 
 
+def drift(t, gate: bool, rounds: int = 5) -> DataFrame:
+    """epoch, topic, doc_id, origin over rounds of promotion: candidates are the best authorities of the copy graph and the most confident."""
+    p, trn = cut(postings(t)), cut(training_lang(t, 5))
+    v = cut(weights.tfidf(p, weights.idf(weights.doc_freq(p), t("documents").count()), norm=True))
+    web_ = cut(graphs.copy_links(t("documents")))
+    training = cut(trn.select(F.lit(0).alias("epoch"), "topic", "doc_id", F.lit("seed").alias("origin")))
+    history = training
+    for _ in range(rounds):
+        labelled = training.select(F.lit("ROOT").alias("parent"), "topic", "doc_id")
+        chosen = features.select_features(features.mutual_information(p, labelled))
+        trained = svm.train_subgradient(svm.examples(v, labelled, chosen), 0.05, 4)
+        every = cut(svm.decide(v, trained, t("documents")))
+        said = cut(every.where("res = 1").select("topic", "doc_id", "confidence"))
+        if gate:
+            base = said.select("topic", c("doc_id").alias("node"), "confidence")
+            edges = links.induced(links.expand(base, web_), web_)
+            best = links.top_authorities(links.hubs_authorities(links.weighted(edges, "relevance", None, base), 3))
+            # training documents count towards the mean with whatever confidence they have
+            own = every.join(training.select("topic", "doc_id"), ["topic", "doc_id"]).select("topic", "doc_id", "confidence")
+            said = cut(said.unionByName(own).groupBy("topic", "doc_id").agg(F.max("confidence").alias("confidence")))
+        else:
+            best = t.spark.createDataFrame([], "topic string, node long, rank long")
+        new = cut(archetypes.promote(training, said, best, gate=gate))
+        same = new.count() == training.count() and new.join(training, ["topic", "doc_id"], "left_anti").isEmpty()
+        training, history = new, history.unionByName(new)
+        if same:
+            break
+    return cut(history)
+
+
 @query("workload_archetype_gate")
 def _(t):
-    """gate, epoch, n, purity: how training changes over three epochs with and without the gate."""
-    v, trn, chosen = prepared(t, training_lang(t, 5))
+    """gate, epoch, n, purity: how training changes over five rounds with and without the gate, or until nothing changes."""
     truth = t("documents").select("doc_id", c("lang").alias("truth"))
     rows = None
     for gate in (True, False):
-        training = cut(trn.select(F.lit(0).alias("epoch"), "topic", "doc_id", F.lit("seed").alias("origin")))
-        history = training
-        for _ in range(2):
-            labelled = training.select(F.lit("ROOT").alias("parent"), "topic", "doc_id")
-            trained = svm.train_subgradient(svm.examples(v, labelled, chosen), 0.05, 4)
-            said = cut(svm.decide(v, trained, t("documents")).where("res = 1").select("topic", "doc_id", "confidence"))
-            nobody = t.spark.createDataFrame([], "topic string, node long, rank long")
-            training = cut(archetypes.promote(training, said, nobody, gate=gate))
-            history = history.unionByName(training)
-        one = history.join(truth, "doc_id").groupBy("epoch").agg(F.count(F.lit(1)).alias("n"), F.avg((c("truth") == c("topic")).cast("double")).alias("purity")).withColumn("gate", F.lit(gate))
+        one = drift(t, gate).join(truth, "doc_id").groupBy("epoch").agg(F.count(F.lit(1)).alias("n"), F.avg((c("truth") == c("topic")).cast("double")).alias("purity")).withColumn("gate", F.lit(gate))
         rows = one if rows is None else rows.unionByName(one)
     return rounded(rows, "purity")
 
@@ -376,11 +409,39 @@ def _(t):
     return t("part").rollup(c("p_type").alias("topic"), c("p_brand").alias("brand")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("workload_dialogue", f"WITH u AS (SELECT conv_id, unnest({b.words('text')}) AS term FROM conversations WHERE role = 'user'), a AS (SELECT conv_id, unnest({b.words('text')}) AS term FROM conversations WHERE role = 'assistant'), ud AS (SELECT DISTINCT * FROM u), ad AS (SELECT DISTINCT * FROM a) SELECT conv_id, count(*) AS shared FROM ud JOIN ad USING (conv_id, term) GROUP BY conv_id")
+def _ranks(name: str, queries: str) -> str:
+    return f"{name}c AS (SELECT q.conv_id AS q, d.conv_id AS d, sum(q.w * d.w) AS s FROM {queries} q JOIN dv d USING (term) GROUP BY ALL), {name} AS (SELECT *, row_number() OVER (PARTITION BY q ORDER BY round(s, 9) DESC, d) AS r FROM {name}c)"
+
+
+_SIDES = ", ".join(f"{n}t AS (SELECT conv_id, term, count(*) AS tf FROM (SELECT conv_id, unnest({b.words('text')}) AS term FROM conversations WHERE role = '{role}') GROUP BY ALL)" for n, role in (("us", "user"), ("as", "assistant")))
+_DIALOGUE = f"""WITH {_SIDES}, di AS (SELECT term, ln(CAST((SELECT count(DISTINCT conv_id) FROM ast) AS DOUBLE) / count(*)) AS idf FROM ast GROUP BY term),
+draw AS (SELECT conv_id, term, tf * idf AS w FROM ast JOIN di USING (term) WHERE tf * idf <> 0), dv AS (SELECT conv_id, term, w / sqrt(sum(w * w) OVER (PARTITION BY conv_id)) AS w FROM draw),
+qv AS (SELECT conv_id, term, tf * idf AS w FROM ust JOIN di USING (term) WHERE conv_id % 100 = 0 AND tf * idf <> 0), {_ranks('first', 'qv')},
+q2 AS (SELECT conv_id, term, sum(w) AS w FROM (SELECT conv_id, term, w / sqrt(sum(w * w) OVER (PARTITION BY conv_id)) AS w FROM qv UNION ALL SELECT q, term, 0.5 * w FROM first JOIN dv ON dv.conv_id = d WHERE r = 1) GROUP BY ALL), {_ranks('second', 'q2')}
+SELECT f.q AS conv_id, f.d AS best, s.d AS best_after, (SELECT any_value(r) FROM first x WHERE x.q = f.q AND x.d = f.q) AS own, (SELECT any_value(r) FROM second x WHERE x.q = f.q AND x.d = f.q) AS own_after FROM first f JOIN second s ON s.q = f.q WHERE f.r = 1 AND s.r = 1"""
+
+
+@query("workload_dialogue", _DIALOGUE)
 def _(t):
-    """User turns as queries, assistant turns as candidates: words that a conversation's two sides share."""
-    words = lambda role: weights.term_freq(t("conversations").where(c("role") == role), key="conv_id").drop("tf")
-    return words("user").join(words("assistant"), ["conv_id", "term"]).groupBy("conv_id").agg(F.count(F.lit(1)).alias("shared"))
+    """User turns of every hundredth conversation search the assistants' turns of all; the best hit is fed back and the search repeated.
+
+    conv_id, best, best_after (first hits), own, own_after (ranks of the conversation's own answer).
+    """
+    side = lambda role: cut(weights.term_freq(t("conversations").where(c("role") == role), key="conv_id"))
+    u, a = side("user"), side("assistant")
+    idf_ = cut(weights.idf(weights.doc_freq(a), a.select("conv_id").distinct().count()))
+    d = cut(weights.tfidf(a, idf_, "conv_id", norm=True)).withColumnsRenamed({"conv_id": "d", "w": "wd"})
+    q = cut(weights.tfidf(u.where("conv_id % 100 = 0"), idf_, "conv_id"))
+
+    def ranks(queries):
+        s = queries.join(d, "feature").groupBy("conv_id", "d").agg(F.sum(c("w") * c("wd")).alias("s"))
+        return cut(s.withColumn("r", F.row_number().over(W.partitionBy("conv_id").orderBy(F.round("s", 9).desc(), "d")).cast("long")).where((c("r") == 1) | (c("d") == c("conv_id"))))
+
+    first = ranks(q)
+    fed = first.where("r = 1").join(d, "d").select("conv_id", "feature", (0.5 * c("wd")).alias("w"))
+    second = ranks(weights.unit(q, "conv_id").unionByName(fed).groupBy("conv_id", "feature").agg(F.sum("w").alias("w")))
+    best = lambda df, n, own: df.groupBy("conv_id").agg(F.min(F.when(c("r") == 1, c("d"))).alias(n), F.min(F.when(c("d") == c("conv_id"), c("r"))).alias(own))
+    return best(first, "best", "own").join(best(second, "best_after", "own_after"), "conv_id")
 
 
 _FEEDBACK = f"""WITH {b.UNIT}, {b.TRAIN_LANG.replace('training AS', 'train1 AS')},

@@ -31,13 +31,23 @@ def source(spark: SparkSession, at: str, schema, files: int = 1) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(at)
 
 
-def finished(stream: DataFrame, name: str, mode: str, latest: tuple[list[str], str] | None = None) -> DataFrame:
+def restarted(parts: list[DataFrame], name: str, mode: str, build: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """Each part arrives after the query over the parts before it has ended; the query is started again from its checkpoint."""
+    spark, schema = parts[0].sparkSession, parts[0].schema
+    at, folders = shared_folder(spark, f"stream-{name}"), (shared_folder(spark, f"out-{name}"), shared_folder(spark, f"check-{name}"))
+    for p in parts:
+        p.coalesce(1).write.mode("append").parquet(at)
+        out = finished(build(source(spark, at, schema)), name, mode, None, folders)
+    return out
+
+
+def finished(stream: DataFrame, name: str, mode: str, latest: tuple[list[str], str] | None = None, folders: tuple[str, str] | None = None) -> DataFrame:
     """Runs `stream` over all files there are. complete: the last result; append: all rows; update: of each key the last row.
 
     latest: (key columns, column that grows) for update mode.
     """
     spark = stream.sparkSession
-    at, check = shared_folder(spark, f"out-{name}"), shared_folder(spark, f"check-{name}")
+    at, check = folders or (shared_folder(spark, f"out-{name}"), shared_folder(spark, f"check-{name}"))
 
     def keep(df: DataFrame, batch: int) -> None:
         df.withColumn("batch", F.lit(batch)).write.mode("overwrite").parquet(f"{at}/step={batch}")
@@ -87,6 +97,28 @@ def dns_cache_stream(log: DataFrame, ttl_us: int) -> DataFrame:
     return log.groupBy("host").applyInPandasWithState(run, "event_id long, host long, outcome string", "last long", "append", GroupStateTimeout.NoTimeout)
 
 
+def dns_cache_evicting(log: DataFrame, ttl_us: int, delay: str = "1 hour") -> DataFrame:
+    """event_id, host, outcome (hit or miss) of each look-up; a host's state goes once the watermark has passed its time to live, so
+    what is held follows the hosts of one such span and not all hosts there ever were."""
+
+    def run(key, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        last = state.get[0] if state.exists else None
+        pdf = pd.concat(list(pdfs)).sort_values(["us", "event_id"])
+        out = []
+        for us in pdf.us.tolist():
+            out.append("hit" if last is not None and us - last <= ttl_us else "miss")
+            last = us
+        state.update((last,))
+        state.setTimeoutTimestamp(max((last + ttl_us) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame({"event_id": pdf.event_id.to_numpy(), "host": key[0], "outcome": out})
+
+    timed = log.withColumn("at", F.timestamp_micros("us")).withWatermark("at", delay)
+    return timed.groupBy("host").applyInPandasWithState(run, "event_id long, host long, outcome string", "last long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
 def classify_on_arrival(pages: DataFrame, keys: Callable[[DataFrame], DataFrame], static: DataFrame, on: str) -> DataFrame:
     """Arriving pages joined with a static table (a model, classes) of a checked size."""
     from ..session import small
