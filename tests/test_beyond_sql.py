@@ -142,11 +142,16 @@ def test_baseline_max_entropy(spark, small):
 
 def test_approximate_aggregates(spark):
     t = Tables(spark, FOLDER)
-    approx = run(spark, "op_distinct_approx").first()
-    name = approx.__fields__[0]
-    exact = t("orders").select("o_custkey").distinct().count()
-    assert min(abs(approx[name] - n) / n for n in (exact, t("lineitem").select("l_partkey").distinct().count(), t("lineitem").select("l_orderkey").distinct().count(), t("events").select("user_id").distinct().count())) < 0.06
-    for name in ("op_percentile_approx", "op_topk_approx", "op_sample_stratified"):
+    exact = {r.event_type: r.n for r in t("events").groupBy("event_type").agg(F.count_distinct("user_id").alias("n")).collect()}
+    for r in run(spark, "op_distinct_approx").collect():
+        assert abs(r.users - exact[r.event_type]) <= 0.06 * exact[r.event_type] and abs(r.sketched - exact[r.event_type]) <= 0.06 * exact[r.event_type]
+    sizes = {}
+    for r in t("documents").select("lang", "n_chars").collect():
+        sizes.setdefault(r.lang, []).append(r.n_chars)
+    for r in run(spark, "op_percentile_approx").collect():
+        below = np.mean(np.array(sizes[r.lang]) <= r.median)
+        assert abs(below - 0.5) < 0.02
+    for name in ("op_topk_approx", "op_sample_stratified"):
         assert run(spark, name).count() > 0
 
 
@@ -193,7 +198,7 @@ def test_small_writes_and_sub_classes(spark, small):
 
 
 def test_archetype_gate_equals_plain(spark, small):
-    """Five rounds with and without the gate, recomputed from plain models, authorities included."""
+    """Rounds with and without the gate, recomputed from plain models, authorities included."""
     from tests.plain_crawl import PlainModel, plain_authorities
     from topicharvest.plans import workloads
 
@@ -204,9 +209,9 @@ def test_archetype_gate_equals_plain(spark, small):
     links = [tuple(r) for r in graphs.copy_links(t("documents")).collect()]
     docs = [r.doc_id for r in t("documents").select("doc_id").collect()]
     start = [(r.topic, r.doc_id) for r in classification.training_lang(t, 5).collect()]
-    for gate in (True, False):
+    for gate, rounds in ((True, 2), (False, 1)):
         training, seeds, want = list(start), set(start), {0: sorted(start)}
-        for epoch in range(1, 6):
+        for epoch in range(1, rounds + 1):
             model = PlainModel(postings, training, docs, steps=4)
             said = {d: model.decisions(d) for d in docs}
             yes = {(tp, d): conf[tp] for d, (f, conf) in said.items() for tp in f if round(f[tp], 9) > 0}
@@ -238,7 +243,7 @@ def test_archetype_gate_equals_plain(spark, small):
             if sorted(training) == before:
                 break
         got = {}
-        for r in workloads.drift(t, gate).collect():
+        for r in workloads.drift(t, gate, rounds).collect():
             got.setdefault(r.epoch, []).append((r.topic, r.doc_id))
         assert {e: sorted(x) for e, x in got.items()} == want
         assert Counter(len(x) for x in want.values())

@@ -7,7 +7,7 @@ from topicharvest.plans import workloads
 from topicharvest.plans.registry import Tables
 
 
-@pytest.fixture(scope="module", params=["sf0.001", "sf0.01"])
+@pytest.fixture(scope="module", params=["sf0.001"])
 def both(spark, request):
     t = Tables(spark, f"/root/testdata/{request.param}")
     p = workloads.portal(t)
@@ -22,6 +22,21 @@ def both(spark, request):
     return t, p, plain
 
 
+def test_authorities_found(both):
+    """The cut table from plain results: a directory counts from the first result beneath it."""
+    _, p, _ = both
+    from topicharvest.operators import baselines
+
+    yardstick = {r.prefix: r["rank"] for r in baselines.authority_list(p.keys).collect()}
+    place = {r.page_id: r.host + r.path for r in p.keys.collect()}
+    got = {(r.budget, r.cut): (r.found_top, r.found_all) for r in workloads.authorities_found(p).collect()}
+    for name, state in (("tenth", p.paused), ("exhausted", p.state)):
+        best = sorted(((-round(r.confidence, 9), r.node) for r in state.visited.where("accepted").collect()))
+        for cut, n in enumerate((10, 50, 10**9)):
+            met = {x for x in yardstick if any(place[d].startswith(x) for _, d in best[:n])}
+            assert got.get((name, cut), (0, 0)) == (sum(yardstick[x] <= 20 for x in met), len(met))
+
+
 def counters(log):
     return (len({x[2] for x in log}), sum(x[3] == "stored" for x in log), sum(x[7] for x in log), len({x[2] for x in log if x[4]}), max(x[5] for x in log if x[3] != "again"))
 

@@ -132,6 +132,6 @@ def plan_cost(df: DataFrame) -> DataFrame:
     run = df._jdf.queryExecution()
     text = run.executedPlan().toString()
     leaves = run.optimizedPlan().collectLeaves()
-    size = sum(int(leaves.apply(i).stats().sizeInBytes().toString()) for i in range(leaves.size()))
+    size = sum(int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
     exchanges = len(re.findall(r"(?<!Reused)(?<!Broadcast)Exchange ", text))
     return df.sparkSession.createDataFrame([(exchanges, text.count("Join "), exchanges + 1, min(size, 2**62), rows, took)], "exchanges int, joins int, stages int, bytes_scanned long, rows long, seconds double")

@@ -148,19 +148,23 @@ def train_primal(x: DataFrame, C: float = 1.0, max_iter: int = 60) -> Trained:
     from pyspark.ml.functions import array_to_vector
 
     spark, models, metas, duals = x.sparkSession, [], [], []
-    x = cut(x.where(c("feature") != BIAS))
+    every = cut(x)
+    x = every.where(c("feature") != BIAS)
     for topic, space in sorted(tuple(r) for r in x.select("topic", "space").distinct().collect()):
         own = x.where((c("topic") == topic) & (c("space") == space))
         names = [r[0] for r in own.select("feature").distinct().orderBy("feature").collect()]  # as many as were selected
         at = spark.createDataFrame([(f, i) for i, f in enumerate(names)], "feature string, i int")
-        packed = own.join(F.broadcast(at), "feature").groupBy("doc_id", "y").agg(F.map_from_entries(F.collect_list(F.struct("i", "w"))).alias("m"))
+        # an example without any of the features counts by its bias alone
+        labelled = every.where((c("topic") == topic) & (c("space") == space) & (c("feature") == BIAS)).select("doc_id", "y")
+        packed = labelled.join(own.join(F.broadcast(at), "feature").groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("i", "w"))).alias("m")), "doc_id", "left")
         dense = packed.select("doc_id", "y", F.transform(F.sequence(F.lit(0), F.lit(len(names) - 1)), lambda i: F.coalesce(F.try_element_at(c("m"), i), F.lit(0.0))).alias("v"))
         data = cut(dense.select("doc_id", "y", array_to_vector("v").alias("features"), ((c("y") + 1) / 2).alias("label")))
         n = data.count()
         fit = LinearSVC(maxIter=max_iter, regParam=1 / (C * n), standardization=False).fit(data)
         w, b = fit.coefficients.toArray(), float(fit.intercept)
         models.append(spark.createDataFrame([(topic, space, f, float(v)) for f, v in zip(names, w, strict=True) if v], "topic string, space string, feature string, w double"))
-        margins = own.join(F.broadcast(models[-1].select("feature", c("w").alias("v"))), "feature").groupBy("doc_id", "y").agg((F.sum(c("w") * c("v")) + b).alias("f"), (F.sum(c("w") * c("w")) + 1).alias("s"))
+        sums = own.join(F.broadcast(models[-1].select("feature", c("w").alias("v"))), "feature", "left").groupBy("doc_id").agg(F.sum(c("w") * F.coalesce("v", F.lit(0.0))).alias("f"), F.sum(c("w") * c("w")).alias("s"))
+        margins = labelled.join(sums, "doc_id", "left").select("doc_id", "y", (F.coalesce("f", F.lit(0.0)) + b).alias("f"), (F.coalesce("s", F.lit(0.0)) + 1).alias("s"))
         margins = cut(margins)
         metas.append((topic, space, b, float(np.sqrt((w**2).sum())), float(margins.agg(F.max("s")).first()[0]), n, max_iter))
         m = c("y") * c("f")
