@@ -37,7 +37,7 @@ class Portal:
     start: DataFrame  # training of epoch 0
 
 
-def portal_store(t, seeds):
+def portal_store(t, seeds, graph=None):
     """(the pages with what a fetch of them tells, the links with redirects resolved, the analysed pages) as a store.
 
     A page's fetch fails if the event of its number is an error and the number divides by 4; the seeds were fetched before.
@@ -45,7 +45,7 @@ def portal_store(t, seeds):
     failed = t("events").where("event_type = 'error' and event_id % 4 = 0").select(c("event_id").alias("page_id"), F.lit(True).alias("failed"))
     kept = seeds.select(c("node").alias("page_id"), F.lit(True).alias("seed"))
     pages = t("pages").join(failed, "page_id", "left").join(F.broadcast(kept), "page_id", "left")
-    w = cut(links.resolve_redirects(web(t), redirects(t)).where("src <> dst").distinct())
+    w = cut(links.resolve_redirects(cut(web(t)) if graph is None else graph, redirects(t)).where("src <> dst").distinct())
     texts = t("pages").select(c("page_id").alias("doc_id"), "html")
     ok = c("failed").isNull() | c("seed").isNotNull()
     return crawl.Store(cut(crawl.checked_pages(pages, ok)), w, weights.term_freq(html_text(texts)), 32), w
@@ -54,8 +54,9 @@ def portal_store(t, seeds):
 def portal(t, lang: str = "de", others: int = 400, batch: int = 300, learning: int = 200) -> Portal:
     """Learning on the seeds' domains admits every positive document, those of the catch-all class included; the harvest begins with
     the best hubs, is paused after a tenth of the pages, saved, loaded and run to the end."""
-    seeds = cut(seed_pages(t, web(t), lang))
-    store, w = portal_store(t, seeds)
+    graph = cut(web(t))
+    seeds = cut(seed_pages(t, graph, lang))
+    store, w = portal_store(t, seeds, graph)
     hosts_ = store.pages.select("node", "host")
     keys = cut(graphs.page_keys(t("pages")))
     negative = keys.where(c("lang") != lang).select(c("page_id").alias("doc_id")).orderBy("doc_id").limit(others)
