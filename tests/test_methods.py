@@ -371,3 +371,18 @@ def test_null_pages_have_no_keys_or_links(spark):
     keys = {r.page_id: (r.host, r.doc_id) for r in graphs.page_keys(pages).collect()}
     assert keys == {1: ("", None), 2: ("", None), 3: ("a.org", 5)}
     assert graphs.raw_links(pages).count() == 0
+
+
+def test_common_lines_link_through_their_least_document(spark):
+    """A line that more documents share than `most` makes star links, which connect what its pairs would; rarer ones make pairs."""
+    from topicharvest.sources import graphs
+
+    common, rare = "a line that many documents share", "a line that two documents share"
+    texts = [(i, common) for i in range(9)] + [(9, rare), (10, f"{rare}\n{common}"), (3, common), (11, None), (12, ""), (13, "short"), (14, "a line that nobody else has")]
+    docs = spark.createDataFrame([(i, t, "x") for i, t in texts], "doc_id long, text string, line string").drop("line")
+    got = {(r.src, r.dst) for r in graphs.copy_links(docs, most=3).collect()}
+    star = {(0, i) for i in (*range(1, 9), 10)}
+    assert got == star | {(b, a) for a, b in star} | {(9, 10), (10, 9)}
+    whole = {(r.src, r.dst) for r in graphs.copy_links(docs, most=50).collect()}
+    assert got < whole and len(whole) == 10 * 9 + 2
+    assert graphs.copy_links(docs.where("false")).count() == 0

@@ -41,7 +41,7 @@ _PATH = r"regexp_extract(url, '^[a-z]+://[^/?#]*([^?#]*)', 1)"
 KEYS = rf"keys AS (SELECT page_id, {_HOST} AS host, regexp_extract({_PATH}, '^/([a-z]+)/([0-9]+)', 1) AS lang, TRY_CAST(regexp_extract({_PATH}, '^/([a-z]+)/([0-9]+)', 2) AS BIGINT) AS doc_id, {_PATH} AS path, regexp_extract(html, '<h1>(.*?)</h1>', 1) AS h1 FROM pages)"
 RAW = r"""raw AS (SELECT page_id, unnest(regexp_extract_all(html, '<a href="([^"]*)"[^>]*>([^<]*)</a>', 1)) AS href, unnest(regexp_extract_all(html, '<a href="([^"]*)"[^>]*>([^<]*)</a>', 2)) AS anchor FROM pages)"""
 TITLE = f"tw AS (SELECT DISTINCT page_id AS dst, unnest({words('h1')}) AS word FROM keys), rare AS (SELECT word FROM tw GROUP BY word HAVING count(*) <= 25), title AS (SELECT DISTINCT r.page_id AS src, dst FROM raw r JOIN rare ON rare.word = lower(anchor) JOIN tw ON tw.word = rare.word WHERE r.page_id <> dst)"
-COPY = "lines AS (SELECT DISTINCT doc_id, trim(line) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) >= 20), kept_lines AS (SELECT line FROM lines GROUP BY line HAVING count(*) BETWEEN 2 AND 50), copy AS (SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM lines a JOIN kept_lines USING (line) JOIN lines b USING (line) WHERE a.doc_id <> b.doc_id)"
+COPY = "lines AS (SELECT DISTINCT doc_id, trim(line) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) >= 20), shared_lines AS (SELECT line, count(*) AS n, min(doc_id) AS least FROM lines GROUP BY line HAVING count(*) > 1), copy AS (SELECT a.doc_id AS src, b.doc_id AS dst FROM lines a JOIN shared_lines s USING (line) JOIN lines b USING (line) WHERE s.n <= 50 AND a.doc_id <> b.doc_id UNION SELECT doc_id, least FROM lines JOIN shared_lines USING (line) WHERE n > 50 AND doc_id <> least UNION SELECT least, doc_id FROM lines JOIN shared_lines USING (line) WHERE n > 50 AND doc_id <> least)"
 LIFTED = "lifted AS (SELECT DISTINCT a.page_id AS src, b.page_id AS dst FROM copy JOIN keys a ON a.doc_id = copy.src JOIN keys b ON b.doc_id = copy.dst WHERE a.page_id <> b.page_id)"
 DIR = r"dir AS (SELECT DISTINCT r.page_id AS src, b.page_id AS dst FROM raw r JOIN keys a ON a.page_id = r.page_id JOIN keys b ON b.host = a.host AND starts_with(b.path, regexp_replace(lower(r.href), '/+$', '') || '/') WHERE r.page_id <> b.page_id)"
 WEB = f"{KEYS}, {RAW}, {TITLE}, {COPY}, {LIFTED}, {DIR}, web AS (SELECT * FROM title UNION SELECT * FROM lifted UNION SELECT * FROM dir)"

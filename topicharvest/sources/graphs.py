@@ -1,8 +1,8 @@
 """Page keys and the link graphs that the given tables hold.
 
-A word of a title, a line of a text or a directory links what shares it. Words in more than `limit` titles and lines in more
-than `most` documents link nothing; these bounds are part of the graphs' definition and keep the joins' fan-out fixed.
-`line_classes` has no bound: it holds every shared line as a class of its documents instead of as pairs.
+A word of a title, a line of a text or a directory links what shares it. Words in more than `limit` titles link nothing, which is
+part of the title graph's definition. A line in more than `most` documents links them all to the least of them and back, so it
+connects what its pairs would connect in two links a document. `line_classes` holds every shared line as a class of its documents.
 """
 
 from __future__ import annotations
@@ -46,13 +46,22 @@ def title_links(pages: DataFrame, limit: int = TITLE_LIMIT) -> DataFrame:
 
 
 def copy_links(docs: DataFrame, least_chars: int = LINE_CHARS, most: int = LINE_MOST) -> DataFrame:
-    """src, dst: documents that share a line."""
+    """src, dst: documents that share a line, each with each other, or with the least of them where over `most` share it.
+
+    Null texts share nothing, and repeated rows of a document are one.
+    """
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") >= least_chars)
     lines = lines.select("doc_id", F.xxhash64("line").alias("h1"), F.crc32(F.encode("line", "utf-8")).alias("h2")).distinct()
-    shared = lines.groupBy("h1", "h2").count().where(F.col("count").between(2, most)).select("h1", "h2")
-    kept = lines.join(shared, ["h1", "h2"])
+    shared = lines.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("least")).where("n > 1")
+    kept = lines.join(shared.where(F.col("n") <= most).select("h1", "h2"), ["h1", "h2"])
     a, b = kept.withColumnRenamed("doc_id", "src"), kept.withColumnRenamed("doc_id", "dst")
-    return a.join(b, ["h1", "h2"]).where("src <> dst").select("src", "dst").distinct()
+    pairs = a.join(b, ["h1", "h2"]).select("src", "dst")
+    # the documents of a common line meet its least one under LINE_SALT keys
+    common = shared.where(F.col("n") > most).select("h1", "h2", "least", F.explode(F.sequence(F.lit(0), F.lit(LINE_SALT - 1))).alias("salt"))
+    dealt = lines.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(LINE_SALT)).cast("int"))
+    ways = F.array(F.struct(F.col("doc_id").alias("src"), F.col("least").alias("dst")), F.struct(F.col("least").alias("src"), F.col("doc_id").alias("dst")))
+    star = dealt.join(common, ["h1", "h2", "salt"]).select(F.explode(ways).alias("x")).select("x.src", "x.dst")
+    return pairs.unionByName(star).where("src <> dst").distinct()
 
 
 def line_classes(docs: DataFrame, least_chars: int = LINE_CHARS) -> DataFrame:
