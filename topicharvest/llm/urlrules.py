@@ -137,7 +137,7 @@ def judge(pages: DataFrame, rules: DataFrame, key: str = "page_id", url: str = "
 
 
 def labelled_pages(pages: DataFrame, labels: DataFrame) -> DataFrame:
-    """The page's document number stands in its path; a document of low quality makes a bad url."""
-    p = pages.select("url", F.regexp_extract(path_of(F.col("url")), r"^/[a-z]+/(\d{1,18})", 1).cast("long").alias("doc"))
+    """The page's document number stands in its path; a document of low quality makes a bad url. A url without a number has no label."""
+    p = pages.select("url", F.regexp_extract(path_of(F.col("url")), r"^/[a-z]+/(\d{1,18})", 1).try_cast("long").alias("doc"))
     low = labels.select(F.col("doc_id").alias("doc"), (F.col("quality") == 0).alias("bad"))
     return p.join(low, "doc").select("url", "bad")
