@@ -252,7 +252,7 @@ def by_words(docs: DataFrame, words: list[str], net: Network, counted: DataFrame
                 keys, texts = batch.column(0).slice(at, 200), batch.column(1).slice(at, 200)
                 code, size = _codes(numbers, texts, classes)
                 each = logp[code] - log_totals[code // classes % classes]
-                score = np.bincount(np.repeat(np.arange(len(size)), size), each, len(size))
+                score = np.bincount(np.repeat(np.arange(len(size)), size), each, len(size)).astype(np.float64)  # integers where no text has words
                 rest, owner, times = [], [], []
                 for i, t in enumerate(texts):
                     for w, m in Counter(words_of(t.as_py())).items():
