@@ -182,6 +182,27 @@ def test_vector_lsh(spark):
     assert len(found & want) >= 0.9 * len(want)
 
 
+def test_vector_lsh_shuffles_no_pairs(spark):
+    """What is shuffled is k points a query and task, whatever the number of pairs; blocks of queries and points without a vector change nothing."""
+    from topicharvest.operators import cluster
+
+    rng = np.random.default_rng(1)
+    v = {i: [float(x) for x in rng.normal(size=4)] for i in range(400)}
+    points = spark.createDataFrame([*v.items(), (1_000, None)], "id long, v array<double>").repartition(3)
+    kept = cluster.QUERY_BLOCK
+    cluster.QUERY_BLOCK = 2
+    try:
+        best = cluster._best_of(points.where("v is not null"), points.where("id % 100 = 0 and v is not null"), 3).collect()
+        rows = cluster.lsh_recall(points, 3).collect()
+    finally:
+        cluster.QUERY_BLOCK = kept
+    assert {r.query: r.compared for r in best} == dict.fromkeys((0, 100, 200, 300), 399)
+    for r in best:
+        want = sorted((float(np.sqrt(((np.array(v[r.query]) - v[i]) ** 2).sum())), i) for i in v if i != r.query)[:3]
+        assert [x.id for x in r.best] == [i for _, i in want]
+    assert {r.query for r in rows} == {0, 100, 200, 300} and all(0 < r.compared < 400 for r in rows)
+
+
 def test_kmeans_mllib(spark):
     rows = run(spark, "kmeans_mllib").collect()
     assert sum(r.n for r in rows) == Tables(spark, FOLDER)("embeddings").count() and len(rows) == 4

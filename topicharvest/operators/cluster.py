@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from dataclasses import dataclass
+
+import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import cut
@@ -64,6 +67,76 @@ def label_clusters(clusters: DataFrame, postings: DataFrame, n: int = 5) -> Data
 
 
 SAMPLE = 2_000
+#: Queries that workers hold at a time; more of them take as many passes over the points.
+QUERY_BLOCK = 2_048
+
+
+@dataclass(frozen=True)
+class _Lines:
+    """Projections of an index: one line a table, cut into buckets of one length."""
+
+    a: np.ndarray
+    shift: np.ndarray
+    length: float
+
+    def buckets(self, v: np.ndarray) -> np.ndarray:
+        return np.floor(v @ self.a.T / self.length + self.shift)
+
+
+def _met(lines: _Lines | None, q: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """queries x points: whether they share a bucket in some table; all do without an index."""
+    if lines is None:
+        return np.ones((len(q), len(v)), dtype=bool)
+    out = np.zeros((len(q), len(v)), dtype=bool)
+    mine, theirs = lines.buckets(q), lines.buckets(v)
+    for t in range(mine.shape[1]):
+        for b in np.unique(mine[:, t]):
+            out[np.ix_(mine[:, t] == b, theirs[:, t] == b)] = True
+    return out
+
+
+def _best_of(points: DataFrame, queries: DataFrame, k: int, lines: _Lines | None = None) -> DataFrame:
+    """query, compared, best (array of dist, id): each task keeps the k nearest that its points have for a query, so no pair is shuffled."""
+    import pyarrow as pa
+
+    spark = points.sparkSession
+    kind = "query long, n long, best array<struct<dist: double, id: long>>"
+
+    def one(block: list) -> DataFrame:
+        held = spark.sparkContext.broadcast((np.array([r[0] for r in block]), np.array([r[1] for r in block], dtype=float), lines))
+
+        def run(batches):
+            names, q, index = held.value
+            n = np.zeros(len(names), dtype=np.int64)
+            near = [(np.empty(0), np.empty(0, dtype=np.int64)) for _ in names]
+            for b in batches:
+                if not b.num_rows:
+                    continue
+                ids = b.column(0).to_numpy(zero_copy_only=False)
+                v = b.column(1).flatten().to_numpy(zero_copy_only=False).reshape(len(ids), -1)
+                met = _met(index, q, v) & (names[:, None] != ids[None, :])
+                n += met.sum(1)
+                for i, row in enumerate(met):
+                    some = np.flatnonzero(row)
+                    dist = np.concatenate([near[i][0], np.sqrt(((v[some] - q[i]) ** 2).sum(1))])
+                    who = np.concatenate([near[i][1], ids[some]])
+                    if len(who) > k:
+                        least = np.flatnonzero(dist <= np.partition(dist, k - 1)[k - 1])
+                        least = least[np.lexsort((who[least], dist[least]))][:k]
+                        dist, who = dist[least], who[least]
+                    near[i] = dist, who
+            best = [[{"dist": float(d), "id": int(w)} for d, w in zip(*x, strict=True)] for x in near]
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(n), pa.array(best, pa.list_(pa.struct([("dist", pa.float64()), ("id", pa.int64())])))], names=["query", "n", "best"])
+
+        each = points.select("id", "v").mapInArrow(run, kind)
+        return cut(each.groupBy("query").agg(F.sum("n").alias("compared"), F.slice(F.array_sort(F.flatten(F.collect_list("best"))), 1, k).alias("best")))
+
+    out, block = spark.createDataFrame([], kind.replace("n long", "compared long")), []
+    for r in queries.select("id", "v").toLocalIterator():
+        block.append(r)
+        if len(block) == QUERY_BLOCK:
+            out, block = out.unionByName(one(block)), []
+    return out.unionByName(one(block)) if block else out
 
 
 def nearest_by_lsh(points: DataFrame, queries: DataFrame, k: int = 10, tables: int = 6, seed: int = 3) -> DataFrame:
@@ -71,35 +144,28 @@ def nearest_by_lsh(points: DataFrame, queries: DataFrame, k: int = 10, tables: i
 
     A table cuts the line of one random projection into buckets. Their length is twice the distance that the queries' k nearest have within
     at most SAMPLE points (the lowest hashes of the ids), which is no less than in all points; every point is listed in every table. A neighbour
-    at half a bucket's length shares a table's bucket with a chance of about 0.6.
+    at half a bucket's length shares a table's bucket with a chance of about 0.6. Points without a vector have no neighbours.
     """
-    import numpy as np
-
-    width = len(points.first().v)
-    rng = np.random.default_rng(seed)
-    sample = points.orderBy(F.xxhash64("id"), "id").limit(SAMPLE)
-    square = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
-    q = queries.select(c("id").alias("query"), c("v").alias("q"))
-    near = sample.crossJoin(F.broadcast(q)).where("id <> query").select("query", F.sqrt(square("v", "q")).alias("d"))
-    w = Window.partitionBy("query").orderBy("d")
-    far = near.withColumn("r", F.row_number().over(w)).where(c("r") <= k).groupBy("query").agg(F.max("d").alias("d")).agg(F.avg("d")).first()[0] or 1.0
-    lines = F.array(*[F.struct(F.lit(i).alias("table"), F.array(*[F.lit(float(x)) for x in rng.normal(size=width)]).alias("a"), F.lit(float(rng.random())).alias("shift")) for i in range(tables)])
+    return _by_lsh(points, queries, k, tables, seed).select("query", F.explode("best").alias("x"), "compared").select("query", "x.id", "x.dist", "compared")
 
-    def listed(df, v):
-        at = F.transform(lines, lambda t: F.struct(t["table"].alias("table"), F.floor(F.aggregate(F.zip_with(v, t["a"], lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x) / (2 * far) + t["shift"]).alias("bucket")))
-        return df.withColumn("at", F.explode(at)).select("*", "at.table", "at.bucket").drop("at")
 
-    met = listed(points, "v").join(F.broadcast(listed(q, "q")), ["table", "bucket"]).where("id <> query").groupBy("query", "id").agg(F.first("v").alias("v"), F.first("q").alias("q"))
-    out = met.select("query", "id", F.sqrt(square("v", "q")).alias("dist")).withColumn("compared", F.count(F.lit(1)).over(Window.partitionBy("query")))
-    return out.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy("dist", "id"))).where(c("r") <= k).drop("r")
+def _by_lsh(points: DataFrame, queries: DataFrame, k: int, tables: int = 6, seed: int = 3) -> DataFrame:
+    points, queries = points.where("v is not null"), queries.where("v is not null")
+    one = points.first()
+    if one is None:
+        return _best_of(points, queries, k)
+    rng = np.random.default_rng(seed)
+    sample = cut(points.orderBy(F.xxhash64("id"), "id").limit(SAMPLE))
+    far = _best_of(sample, queries, k).select(F.try_element_at("best", F.lit(-1))["dist"].alias("d")).where("d is not null").agg(F.avg("d")).first()[0] or 1.0
+    drawn = [(rng.normal(size=len(one.v)), float(rng.random())) for _ in range(tables)]
+    return _best_of(points, queries, k, _Lines(np.array([a for a, _ in drawn]), np.array([s for _, s in drawn]), 2 * far))
 
 
 def lsh_recall(points: DataFrame, k: int = 10) -> DataFrame:
     """query, compared, recall: points whose id divides by 100 against all points, beside the exact k nearest."""
-    points = cut(points)
+    points = cut(points.where("v is not null"))
     queries = cut(points.where(c("id") % 100 == 0))
-    square = F.aggregate(F.zip_with("v", "q", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
-    every = points.crossJoin(F.broadcast(queries.select(c("id").alias("query"), c("v").alias("q")))).where("id <> query").select("query", "id", F.sqrt(square).alias("dist"))
-    exact = every.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy("dist", "id"))).where(c("r") <= k).select("query", "id", F.lit(1).alias("exact"))
-    both = exact.join(nearest_by_lsh(points, queries, k), ["query", "id"], "left")
-    return both.groupBy("query").agg(F.coalesce(F.max("compared"), F.lit(0).cast("long")).alias("compared"), (F.count("dist") / F.count("exact")).alias("recall"))
+    exact = _best_of(points, queries, k).where(F.size("best") > 0).select("query", c("best.id").alias("exact"))
+    found = _by_lsh(points, queries, k).select("query", "compared", c("best.id").alias("found"))
+    recall = F.size(F.array_intersect("exact", "found")) / F.size("exact")
+    return exact.join(found, "query").select("query", "compared", recall.alias("recall"))
