@@ -200,6 +200,32 @@ def test_crawl_equals_fixpoint_and_keeps_its_bounds(spark):
     assert called == [2]
 
 
+def test_crawl_to_exhaustion_drops_no_link_and_goes_level_by_level(spark):
+    """More links than a queue of the frontier holds are all visited, in as many rounds as the graph is deep; broadcasts have a bound."""
+    from pyspark.sql import functions as F
+
+    from topicharvest.plans.crawling import WHOLE
+
+    n = 25_500
+    pages = spark.range(n).select(F.col("id").alias("node"), F.lit("a.example.org").alias("host"))
+    links = spark.range(1, n).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst")).unionByName(spark.createDataFrame([(n - 1, 1)], "src long, dst long"))
+    kinds = pages.select("node", F.lit("T").alias("topic"), F.lit(1.0).alias("confidence"))
+    start = crawl.seed_state(spark.createDataFrame([(0, "T")], "node long, topic string"), pages)
+    kept = crawl.BROADCAST_ROWS
+    crawl.BROADCAST_ROWS = 1_000
+    try:
+        state = crawl.crawl(start, pages, links, crawl.by_table(kinds), crawl.CrawlConfig(batch=10, **WHOLE))
+        assert state.visited.count() == n and state.round <= 3
+    finally:
+        crawl.BROADCAST_ROWS = kept
+
+
+def test_documents_of_a_common_line_are_one_class(spark):
+    rows = [(i, "a line that very many share") for i in range(60)] + [(60, "a line that very many share\nand one of its own pair only"), (61, "and one of its own pair only"), (62, None), (63, "short")]
+    got = {r.doc_id: (r.class_id, r.n_links) for r in graphs.line_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {**{i: (0, 60) for i in range(60)}, 60: (0, 61), 61: (0, 1), 62: (62, 0), 63: (63, 0)}
+
+
 def test_crawl_has_no_silent_round_limit(spark):
     e, kinds = bridge(spark)
     pages = spark.createDataFrame([(i, "h.example.org") for i in range(1, 9)], "node long, host string")
