@@ -220,6 +220,28 @@ def test_crawl_to_exhaustion_drops_no_link_and_goes_level_by_level(spark):
         crawl.BROADCAST_ROWS = kept
 
 
+def test_dual_in_blocks_finds_the_optimum_of_one_task(spark, monkeypatch):
+    """Beyond the bound of one task the dual problem is solved in blocks, with the same objective."""
+    rng, rows = random.Random(4), []
+    for d in range(120):
+        y = 1 if d % 3 else -1
+        rows += [("T", d, y, f"f{j}", rng.gauss(0.6 * y if j < 2 else 0.0, 1.0), "t") for j in range(5)] + [("T", d, y, svm.BIAS, 1.0, "t")]
+    x = spark.createDataFrame(rows, "topic string, doc_id long, y int, feature string, w double, space string")
+    one = svm.train_dual(x)
+    monkeypatch.setattr(svm, "DUAL_EXAMPLES", 50)
+    monkeypatch.setattr(svm, "BLOCK", 40)
+    many = svm.train_dual(x)
+    a, b = one.meta.first(), many.meta.first()
+    assert (a.n, round(a.r2, 9)) == (b.n, round(b.r2, 9)) and many.duals.count() == 120
+
+    def objective(t):
+        m = t.meta.first()
+        return 0.5 * (m.norm_w**2 + m.b**2) + sum(r.xi for r in t.duals.collect())
+
+    assert abs(objective(one) - objective(many)) <= 1e-3 * objective(one)
+    assert all(0 <= r.alpha <= 1 for r in many.duals.collect())
+
+
 def test_documents_of_a_common_line_are_one_class(spark):
     rows = [(i, "a line that very many share") for i in range(60)] + [(60, "a line that very many share\nand one of its own pair only"), (61, "and one of its own pair only"), (62, None), (63, "short")]
     got = {r.doc_id: (r.class_id, r.n_links) for r in graphs.line_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
