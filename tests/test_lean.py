@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from topicharvest.operators import baselines, weights
+from topicharvest.operators import baselines, svm, weights
 from topicharvest.session import kept
 
 
@@ -27,3 +27,25 @@ def test_unit_vectors(spark):
         got = {(r.doc_id, r.feature): r.w for r in weights.unit_vectors(kept(p), 3, most=most).collect()}
         assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k]) for k in want)
         assert np.allclose([sum(w * w for (d, _), w in got.items() if d == k) for k in (1, 2, 3)], 1)
+
+
+def test_subgradient_writes_no_rows_of_single_features(spark, monkeypatch):
+    """Examples are packed into a row each; what is checkpointed is the model, and it equals plain steps."""
+    rng = np.random.default_rng(3)
+    rows = [("a", "t", d, 1 if d % 3 else -1, f, float(rng.random())) for d in range(40) for f in ("u", "v", "w", svm.BIAS)]
+    rows = [(*r[:5], 1.0 if r[4] == svm.BIAS else r[5]) for r in rows]
+    x, written, cut = spark.createDataFrame(rows, "topic string, space string, doc_id long, y int, feature string, w double"), [], svm.cut
+    monkeypatch.setattr(svm, "cut", lambda df: written.append(df.count()) or cut(df))
+    got = svm.train_subgradient(x, 0.05, 4)
+    assert all(n < 40 for n in written)
+    names = ["u", "v", "w", svm.BIAS]
+    m = np.array([[r[5] for r in rows[4 * d : 4 * d + 4]] for d in range(40)])
+    y = np.array([1 if d % 3 else -1 for d in range(40)])
+    k = np.where(y == 1, 40 / (2 * (y == 1).sum()), 40 / (2 * (y == -1).sum()))
+    w = 0.05 * (k * y) @ m
+    for t in range(2, 5):
+        near = y * (m @ w) < 1
+        w = (1 - 1 / t) * w + 0.05 / t * (k * y * near) @ m
+    assert {r.feature: r.w for r in got.model.collect()} == pytest.approx(dict(zip(names[:3], w[:3], strict=True)))
+    meta = got.meta.first()
+    assert (meta.b, meta.n, meta.epochs) == (pytest.approx(w[3]), 40, 4) and meta.r2 == pytest.approx((m * m).sum(1).max())
