@@ -5,6 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from topicharvest.operators import baselines, svm, weights
+from topicharvest.plans import registry, workloads
 from topicharvest.session import kept
 
 
@@ -49,3 +50,12 @@ def test_subgradient_writes_no_rows_of_single_features(spark, monkeypatch):
     assert {r.feature: r.w for r in got.model.collect()} == pytest.approx(dict(zip(names[:3], w[:3], strict=True)))
     meta = got.meta.first()
     assert (meta.b, meta.n, meta.epochs) == (pytest.approx(w[3]), 40, 4) and meta.r2 == pytest.approx((m * m).sum(1).max())
+
+
+def test_archetype_gate_prepares_the_corpus_once(spark, small, monkeypatch):
+    """Postings, vectors and the copy graph are the same with and without the gate."""
+    made, shared = [], []
+    monkeypatch.setattr(workloads.graphs, "copy_links", lambda docs: made.append(1) or spark.createDataFrame([], "src long, dst long"))
+    monkeypatch.setattr(workloads, "drift", lambda t, gate, tables=None: shared.append(tables or workloads.drift_tables(t)) or tables[3].withColumn("epoch", F.lit(0)))
+    registry.queries()["workload_archetype_gate"](spark, small).collect()
+    assert len(made) == 1 and shared[0] is shared[1]
