@@ -4,8 +4,9 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from topicharvest.operators import baselines, svm, weights
-from topicharvest.plans import registry, workloads
+from topicharvest.operators import baselines, features, svm, weights
+from topicharvest.plans import classification, registry, workloads
+from topicharvest.plans.registry import Tables
 from topicharvest.session import kept
 
 
@@ -59,3 +60,46 @@ def test_archetype_gate_prepares_the_corpus_once(spark, small, monkeypatch):
     monkeypatch.setattr(workloads, "drift", lambda t, gate, tables=None: shared.append(tables or workloads.drift_tables(t)) or tables[3].withColumn("epoch", F.lit(0)))
     registry.queries()["workload_archetype_gate"](spark, small).collect()
     assert len(made) == 1 and shared[0] is shared[1]
+
+
+def test_pairs_are_counted_in_the_row(spark):
+    """Pairs of a document are counted before any shuffle, also where its words are more than are taken at a time."""
+    texts = [(1, "b a b  Ä a"), (2, None), (3, "one"), (4, "x x x"), (5, "a b " * 30)]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    want = {}
+    for d, text in texts:
+        ws = (text or "").lower().split()
+        for i, x in enumerate(ws):
+            for y in ws[i + 1 : i + 3]:
+                if x != y:
+                    k = (d, f"p:{min(x, y)}_{max(x, y)}")
+                    want[k] = want.get(k, 0) + 1
+    got = features.space_pairs(docs, 3)
+    assert {(r.doc_id, r.feature): r.w for r in got.collect()} == want
+    assert "Exchange" not in got._jdf.queryExecution().executedPlan().toString()
+
+
+def test_spaces_make_vectors_of_the_documents_asked_for(spark, small):
+    """Estimates need training documents alone: vectors are made of no others, with the frequencies of the whole corpus."""
+    t = Tables(spark, small)
+    some = classification.rated(t)
+    vs, xs, _ = classification.spaces(t, some)
+    whole, ys, _ = classification.spaces(t)
+    ids = {r.doc_id for r in some.collect()}
+    for k in "tpsc":
+        assert {r.doc_id for r in vs[k].select("doc_id").distinct().collect()} <= ids
+        rows = {(r.doc_id, r.feature): r.w for r in whole[k].collect() if r.doc_id in ids}
+        assert {(r.doc_id, r.feature): r.w for r in vs[k].collect()} == pytest.approx(rows)
+        assert xs[k].count() == ys[k].count()
+
+
+def test_frequent_information(spark, small):
+    """The selection from counts of buckets equals that from all terms, also where buckets mislead and few terms are there."""
+    t = Tables(spark, small)
+    p, trn = kept(weights.term_freq(t("documents"))), kept(classification.training_toxic(t))
+    mi = kept(features.mutual_information(p, trn))
+    for k, buckets, more in ((20, 1 << 20, 8), (20, 64, 1), (50, 7, 1), (100_000, 512, 1)):
+        want = features.select_features(mi, 10, pre=k)
+        got = features.select_features(features.frequent_information(p, trn, k, buckets, more), 10, pre=k)
+        rows = lambda df: {(r.topic, r.term, r["rank"], round(r.mi, 12)) for r in df.collect()}
+        assert rows(got) == rows(want)
