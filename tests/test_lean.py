@@ -103,3 +103,17 @@ def test_frequent_information(spark, small):
         got = features.select_features(features.frequent_information(p, trn, k, buckets, more), 10, pre=k)
         rows = lambda df: {(r.topic, r.term, r["rank"], round(r.mi, 12)) for r in df.collect()}
         assert rows(got) == rows(want)
+
+
+def test_meta_vs_single_asks_for_labelled_documents(spark, small, monkeypatch):
+    """Vectors are asked for of the labelled documents alone: votes are cast on the held-out ones, the others train."""
+    asked = []
+
+    def spaces(t, only=None):
+        asked.append(only)
+        raise KeyError("asked")
+
+    monkeypatch.setattr(workloads, "spaces", spaces)
+    with pytest.raises(KeyError, match="asked"):
+        registry.queries()["workload_meta_vs_single"](spark, small)
+    assert {r.doc_id for r in asked[0].collect()} == {r.doc_id for r in Tables(spark, small)("labels").where("toxic is not null").collect()}
