@@ -434,3 +434,19 @@ def test_common_lines_link_through_their_least_document(spark):
     whole = {(r.src, r.dst) for r in graphs.copy_links(docs, most=50).collect()}
     assert got < whole and len(whole) == 10 * 9 + 2
     assert graphs.copy_links(docs.where("false")).count() == 0
+
+
+def test_descent_over_known_scores(spark):
+    """Two levels from known scores: a yes goes down, a document without any stays at its node's catch-all class."""
+    from topicharvest.operators import svm, tree
+
+    topics = spark.createDataFrame([("a", "ROOT"), ("b", "ROOT"), ("a/x", "a"), ("a/y", "a")], "topic string, parent string")
+    words = [(1, "u", 3.0), (1, "v", 4.0), (2, "u", 1.0), (3, "v", 2.0), (4, "z", 1.0)]
+    raw = spark.createDataFrame(words, "doc_id long, feature string, w double")
+    model = spark.createDataFrame([("a", "t", "u", 1.0), ("b", "t", "v", 1.0), ("a/x", "t", "v", 1.0), ("a/y", "t", "v", -1.0)], "topic string, space string, feature string, w double")
+    meta = spark.createDataFrame([(x, "t", -0.1, 1.0) for x in ("a", "b", "a/x", "a/y")], "topic string, space string, b double, norm_w double")
+    docs, trained = spark.createDataFrame([(i,) for i in range(1, 6)], "doc_id long"), svm.Trained(model, meta)
+    got = tree.descend(svm.score_all(raw, trained, docs), topics)
+    want = tree.classify_tree(weights.unit(raw), trained, topics, docs)
+    rows = lambda df: {(r.doc_id, r.topic, round(r.confidence, 9), r.level) for r in df.collect()}
+    assert rows(got) == rows(want) and {r[1] for r in rows(got)} == {"a/OTHERS", "b", "ROOT/OTHERS"}

@@ -75,3 +75,15 @@ def test_limits_hold_in_every_slot(both):
     assert log.groupBy("round", "slot", "host").count().agg(F.max("count")).first()[0] <= 2
     assert log.groupBy("round", "slot", urls.domain(F.col("host")).alias("d")).count().agg(F.max("count")).first()[0] <= 5
     assert {r.outcome for r in p.state.visited.select("outcome").distinct().collect()} <= {"stored", "duplicate", "failed", "type"}
+
+
+def test_pages_are_judged_in_one_pass_for_a_model(both, monkeypatch):
+    """The crawl's classes are those of the model by the tree's descent, and no round reads the postings again."""
+    from topicharvest.operators import tree
+
+    _, p, _ = both
+    model, docs = p.learned.model, p.state.visited.where("outcome = 'stored'").select("node")
+    ids = docs.withColumnRenamed("node", "doc_id")
+    want = {r.doc_id: (r.topic, round(r.confidence, 9)) for r in tree.classify_tree(model.vectors(ids), model.trained, model.topics, ids).collect()}
+    monkeypatch.setattr(model, "postings", None)
+    assert {r.node: (r.topic, round(r.confidence, 9)) for r in model.classify(docs).collect()} == want
