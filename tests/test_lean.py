@@ -117,3 +117,60 @@ def test_meta_vs_single_asks_for_labelled_documents(spark, small, monkeypatch):
     with pytest.raises(KeyError, match="asked"):
         registry.queries()["workload_meta_vs_single"](spark, small)
     assert {r.doc_id for r in asked[0].collect()} == {r.doc_id for r in Tables(spark, small)("labels").where("toxic is not null").collect()}
+
+
+def test_tuning_tries_counts_up_to_the_selection_of_all_preselected(spark, small, monkeypatch):
+    """The grid reaches the usual selection, and every count is taken from as many preselected terms as anywhere else."""
+    asked, tried = [], []
+    select, count = features.select_features, svm.by_count
+    monkeypatch.setattr(features, "select_features", lambda mi, k, **o: asked.append((k, o.get("pre"))) or select(mi, k, **o))
+
+    def by_count(x, chosen, counts):
+        tried.extend(counts)
+        got = count(x, chosen, counts).where("feature <> '(bias)'").groupBy("topic", "space").count().collect()
+        most = {r.topic: r.n for r in x.where("feature <> '(bias)'").groupBy("topic").count().withColumnRenamed("count", "n").collect()}
+        assert {(r.topic, r.space): r["count"] for r in got if r.space == str(max(counts))} == {(k, str(max(counts))): n for k, n in most.items()}
+        raise KeyError("asked")
+
+    monkeypatch.setattr(svm, "by_count", by_count)
+    with pytest.raises(KeyError, match="asked"):
+        registry.queries()["tune_feature_count"](spark, small)
+    assert asked == [(features.SELECT, features.PRESELECT)] and set(tried) >= {50, 100, 200, 400, features.SELECT}
+
+
+@pytest.mark.parametrize("name", ["tune_feature_count", "workload_feature_counts"])
+def test_counts_ask_for_labelled_documents(spark, small, monkeypatch, name):
+    """Vectors of labelled documents alone: of training documents for the estimates, of held-out ones too for the precision."""
+    asked = []
+
+    def terms(t, only=None):
+        asked.append({r.doc_id for r in only.collect()})
+        raise KeyError("asked")
+
+    for module in (classification, workloads):
+        monkeypatch.setattr(module, "toxic_terms", terms, raising=False)
+    with pytest.raises(KeyError, match="asked"):
+        registry.queries()[name](spark, small)
+    rated = {r.doc_id for r in Tables(spark, small)("labels").where("toxic is not null").collect()}
+    assert asked == [{d for d in rated if d % 5} if name == "tune_feature_count" else rated]
+
+
+def test_dual_solver_passes_over_settled_examples(monkeypatch):
+    """Examples far beyond the margin aren't asked in every pass, and the optimum is that of all of them."""
+    rng, passes, deal = np.random.default_rng(3), [], np.random.default_rng
+
+    class Dealer:
+        def __init__(self, seed):
+            self.rng = deal(seed)
+
+        def permutation(self, some):
+            passes.append(some if isinstance(some, int) else len(some))
+            return self.rng.permutation(some)
+
+    y = np.where(np.arange(300) % 2 == 0, 1, -1)
+    x = np.hstack([rng.normal(size=(300, 2)) + y[:, None] * 1.5, np.ones((300, 1))])
+    monkeypatch.setattr(np.random, "default_rng", Dealer)
+    w, alpha, epochs = svm.solve_dual([(np.arange(3), r) for r in x], y, 3, max_epochs=5000)
+    primal = w @ w / 2 + np.maximum(0, 1 - y * (x @ w)).sum()
+    assert primal - (alpha.sum() - w @ w / 2) < 1e-2 and np.allclose(w, (alpha * y) @ x)
+    assert len(passes) == epochs < 5000 and passes[-1] == 300 and sum(passes) < 0.5 * 300 * epochs
