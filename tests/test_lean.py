@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from topicharvest.functions.text import tokens
 from topicharvest.operators import baselines, features, svm, weights
 from topicharvest.plans import classification, registry, workloads
 from topicharvest.plans.registry import Tables
@@ -174,3 +175,20 @@ def test_dual_solver_passes_over_settled_examples(monkeypatch):
     primal = w @ w / 2 + np.maximum(0, 1 - y * (x @ w)).sum()
     assert primal - (alpha.sum() - w @ w / 2) < 1e-2 and np.allclose(w, (alpha * y) @ x)
     assert len(passes) == epochs < 5000 and passes[-1] == 300 and sum(passes) < 0.5 * 300 * epochs
+
+
+def test_frequent_pairs(spark, small):
+    """Pairs counted by task give the selection of all pairs, also where buckets mislead; pairs asked for by name are whole."""
+    t = Tables(spark, small)
+    docs = t("documents").select("doc_id", "text").unionByName(spark.createDataFrame([(-1, ""), (-2, None), (-3, "one")], "doc_id long, text string"))
+    words, trn = kept(docs.select("doc_id", tokens(F.col("text")).alias("ws"))), kept(classification.training_toxic(t))
+    p = kept(features.space_pairs(docs))
+    mi = kept(features.mutual_information(p.select("doc_id", F.col("feature").alias("term"), F.col("w").alias("tf")), trn))
+    rows = lambda df: {(r.topic, r.term, r["rank"], round(r.mi, 12)) for r in df.collect()}
+    for k, buckets, more in ((50, 1 << 20, 8), (20, 64, 1), (1_000_000, 512, 1)):
+        want = features.select_features(mi, 10, pre=k)
+        assert rows(features.select_features(features.frequent_pairs(words, trn, k, 5, buckets, more), 10, pre=k)) == rows(want)
+    names = [r.feature for r in p.select("feature").distinct().orderBy("feature").limit(500).collect()]
+    some = features.space_pairs(words, only=names)
+    whole = {tuple(r) for r in p.where(F.col("feature").isin(names)).collect()}
+    assert {tuple(r) for r in some.where(F.col("feature").isin(names)).collect()} == whole and some.count() < p.count() / 2
