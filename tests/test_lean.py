@@ -192,3 +192,13 @@ def test_frequent_pairs(spark, small):
     some = features.space_pairs(words, only=names)
     whole = {tuple(r) for r in p.where(F.col("feature").isin(names)).collect()}
     assert {tuple(r) for r in some.where(F.col("feature").isin(names)).collect()} == whole and some.count() < p.count() / 2
+
+
+def test_spaces_write_no_pair_that_was_not_selected(spark, small, monkeypatch):
+    """Pairs are asked for by name: the vectors of a query's documents never hold all of them."""
+    asked, pairs = [], features.space_pairs
+    monkeypatch.setattr(features, "space_pairs", lambda docs, *a, **o: asked.append(o.get("only")) or pairs(docs, *a, **o))
+    t = Tables(spark, small)
+    vs, _, trn = classification.spaces(t, classification.rated(t))
+    assert len(asked) == 1 and 0 < len(asked[0]) <= features.SELECT * trn.select("topic").distinct().count()
+    assert {r.feature for r in vs["p"].select("feature").distinct().collect()} == set(asked[0])
